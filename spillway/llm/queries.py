@@ -7,8 +7,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from spillway.llm import bpe, decontaminate, fingerprint, langid, url_filter, warc
-from spillway.llm.shared import cut, fresh_path
+from spillway.llm import bpe, decontaminate, fingerprint, langid, line_dedup, pii, secret_scan, url_filter, warc
+from spillway.llm.native_spans import told
+from spillway.llm.shared import cut, fresh_path, stored
 
 #: The URL rules that the contract states.
 URL_RULES = [("allow", "org", "/"), ("block", "example.org", "/es/"), ("block", "example.org", "/en/1"), ("allow", "com", "/fr/"), ("block", "com", "/de/")]
@@ -28,12 +29,27 @@ def held_out(doc_id: str = "doc_id"):
     return F.crc32(F.col(doc_id).cast("string")) % 4 == 2
 
 
+def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Personal data in every document: base spans, and all spans with those that bootstrapped patterns add."""
+    found = pii.spans(table(spark, sf_dir, "documents"))
+    count = lambda k: F.size(F.filter("base", lambda s: s["kind"] == k)).cast("bigint").alias(f"n_{k}")
+    return found.select("doc_id", *map(count, pii.KINDS), F.sha2(told(F.col("base")), 256).alias("base_sha256"), told(F.concat("base", "added")).alias("spans"))
+
+
 def op3_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Host, path, rule and verdict of every page's URL."""
     judged = url_filter.judge(table(spark, sf_dir, "pages").select("page_id", "url"), URL_RULES, url_filter.train())
     return judged.select("page_id", "judged.host", "judged.path", "judged.rule", "judged.verdict", "judged.probability")
 
 
+def op4_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Secrets in every document: base spans, and all spans with those of further token formats."""
+    found = secret_scan.spans(table(spark, sf_dir, "documents"))
+    base = F.filter("found", lambda s: s["kind"].isin(*secret_scan.KINDS))
+    count = lambda k: F.size(F.filter("found", lambda s: s["kind"] == k)).cast("bigint").alias(f"n_{k}")
+    return found.select("doc_id", *map(count, secret_scan.KINDS), F.sha2(told(base), 256).alias("base_sha256"), told(F.col("found")).alias("spans"))
+
+
 def op5_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Exact fingerprints of every text and its edited text, and their likeness to each other and to the next document."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
@@ -73,6 +89,14 @@ def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lines of each document and what is left without those that other documents share."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    marked = line_dedup.with_bitmaps(docs, stored(line_dedup.keep_bitmaps(docs), "keep"))
+    kept = marked.select("doc_id", F.size(line_dedup.lines_of(F.col("text"))).cast("bigint").alias("n_lines"), line_dedup.kept_lines(F.col("text"), F.col("_keep")).alias("kept"))
+    return kept.select("doc_id", "n_lines", (F.col("n_lines") - F.size("kept")).cast("bigint").alias("n_dropped"), F.sha2(F.array_join("kept", "\n"), 256).alias("kept_sha256"))
+
+
 def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Token ids of every text and the text decoded from them."""
     path = vocabulary_path()
@@ -83,6 +107,14 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 WORDS_SQL = r"""regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"""
 
 ORACLE: dict[str, str] = {
+    "op9_line_dedup": r"""
+with l as (select doc_id, i, x, translate(trim(x, ' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') as k
+           from (select doc_id, generate_subscripts(s, 1) as i, unnest(s) as x from (select doc_id, string_split(coalesce(text, ''), chr(10)) as s from documents))),
+g as (select k, max(doc_id) as keeper from l where length(k) >= 20 group by k having count(distinct doc_id) >= 3),
+m as (select l.doc_id, i, x, g.k is not null and l.doc_id <> keeper as lost from l left join g using (k))
+select doc_id, count(*)::bigint as n_lines, count(*) filter (lost)::bigint as n_dropped,
+       sha256(coalesce(string_agg(x, chr(10) order by i) filter (not lost), '')) as kept_sha256
+from m group by doc_id""",
     "op6_decontaminate": rf"""
 with d as (select doc_id, {WORDS_SQL} as w from documents),
 b as (select item_id, {WORDS_SQL} as w from benchmark),
@@ -98,4 +130,4 @@ select doc_id, len(w)::bigint as n_words, coalesce(n_hit, 0)::bigint as n_hit, c
 from d left join pos using (doc_id) left join its using (doc_id)""",
 }
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op3_url_filter, op5_fingerprint, op6_decontaminate, op7_language, op8_warc, op10_bpe)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_pii, op3_url_filter, op4_secrets, op5_fingerprint, op6_decontaminate, op7_language, op8_warc, op9_line_dedup, op10_bpe)}

@@ -145,3 +145,15 @@ def lists(values: np.ndarray, counts: np.ndarray, kind: pa.DataType) -> pa.Array
 
 def text_bytes(column: Column) -> Column:
     return F.coalesce(F.octet_length(column), F.lit(0))
+
+
+def stored(df: DataFrame, what: str) -> DataFrame:
+    """``df`` written as Parquet in the shared checkpoint folder and read back.
+
+    The read plan knows its true size, so the planner broadcasts it in later
+    joins exactly if it is below ``spark.sql.autoBroadcastJoinThreshold``.
+    """
+    spark = df.sparkSession
+    path = fresh_path(spark, what)
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
