@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from spillway.llm.native_spans import let
+
 SEGMENT_BYTES, CHUNK_BYTES = 256 << 10, 8 << 10
 #: Bounds a file: records are at most a segment and its headers.
 RECORDS_PER_FILE = 4_096
@@ -33,13 +35,15 @@ PARSED = "record_id string, page_id string, url string, record_type string, refe
 
 def base32_sha1(payload: Column) -> Column:
     """The bare upper-case base32 SHA-1 digest: 40 hex digits as 32 characters of 5 bits."""
-    digits = F.sha1(payload)
 
-    def char(i: Column) -> Column:
-        group = F.conv(F.substring(digits, F.floor(i / 4).cast("int") * 5 + 1, F.lit(5)), 16, 10).cast("int")
-        return F.substring(F.lit(ALPHABET), F.floor(group / F.pow(F.lit(2), (3 - i % 4) * 5)).cast("int") % 32 + 1, F.lit(1))
+    def text_of(digits: Column) -> Column:
+        def group_text(g: Column) -> Column:  # 5 hex digits, 20 bits, 4 characters
+            bits = F.conv(F.substring(digits, g * 5 + 1, F.lit(5)), 16, 10).cast("int")
+            return let(bits, lambda b: F.concat(*(F.substring(F.lit(ALPHABET), F.shiftright(b, k).bitwiseAND(31) + 1, F.lit(1)) for k in (15, 10, 5, 0))))
+
+        return F.array_join(F.transform(F.sequence(F.lit(0), F.lit(7)), group_text), "")
 
-    return F.array_join(F.transform(F.sequence(F.lit(0), F.lit(31)), char), "")
+    return let(F.sha1(payload), text_of)
 
 
 def with_roles(pages: DataFrame, *, page_id: str, url: str, html: str, least_bytes: int) -> DataFrame:
