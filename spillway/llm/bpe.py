@@ -1,8 +1,9 @@
 """Byte-level BPE encoding and decoding, exact to the tokenizers library.
 
-Texts of moderate length go to the library as they are. A text that holds a
-long stretch without a split point, or that is long itself, takes the tree
-path: its halves are encoded apart (all leaves of a batch in one parallel
+Texts of plain Latin letters, ASCII signs and white space, on which all Unicode
+versions agree, are encoded by tiktoken over the same ranks, which is faster;
+texts with other characters or special tokens by the tokenizers library. A text
+that holds a long stretch without a split point takes the tree path: its halves are encoded apart (all leaves of a batch in one parallel
 call), and around each join a growing window is encoded again until its first
 token agrees with the left side and its last with the right. Inside one
 pre-token this is exact, because a BPE sequence is the library's own if and
@@ -12,28 +13,37 @@ sequences the library made.
 
 from __future__ import annotations
 
+import json
+import os
 import re
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import tiktoken
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from spillway.llm.shared import plain
+from spillway.llm.shared import in_slices, plain
 
 #: Pre-tokens of more symbols than this are encoded as a tree with leaves of at most that many.
 LEAF = 2_048
 #: Only a text with a run of this many characters without white space, or of white space, can hold such a pre-token.
-LONG_RUN = re.compile(r"\S{512}|\s{512}")
-#: Texts of a batch that the library encodes in one call, in characters.
-CALL_CHARS = 4 << 20
+RUN = 512
+#: Bytes of text in a result batch.
+RESULT_BYTES = 1 << 20
+DECODE_ROWS = 256
+#: Texts in which letters, numbers and white space are the same for every splitter.
+PLAIN = re.compile(r"[\t\n\r -~\u00c0-\u024f]*")
+#: Fixed value: the pattern that splits text before byte-level merges.
+SPLIT = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 
 
 class Codec:
     """One vocabulary file, opened where it is used."""
 
     def __init__(self, path: str, leaf: int = LEAF):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         self.leaf = leaf
         self.whole = Tokenizer.from_file(path)
         self.whole.no_truncation()
@@ -48,26 +58,34 @@ class Codec:
         self.bytes_of = [b""] * n
         for token, i in self.whole.get_vocab().items():
             self.bytes_of[i] = token.encode() if token in self.special else bytes(byte_of[c] for c in token)
+        self.fast = self._ranked(path)
 
-    def encode_all(self, texts: list[str]) -> list[np.ndarray]:
+    def encode_all(self, texts: list[str]) -> list[bytes]:
+        """The ids of each text as little-endian unsigned 32-bit integers."""
         out: list = [None] * len(texts)
-        easy: list[int] = []
-        size = 0
+        rest = []
         for i, t in enumerate(texts):
-            if len(t) >= 512 and LONG_RUN.search(t):
-                out[i] = self.by_pieces(t)
-                continue
-            easy.append(i)
-            size += len(t)
-            if size >= CALL_CHARS:
-                self._call(texts, easy, out)
-                easy, size = [], 0
-        self._call(texts, easy, out)
+            if has_long_run(t):
+                out[i] = self.by_pieces(t).tobytes()
+            elif self.fast and PLAIN.fullmatch(t) and not self.marks.search(t):
+                out[i] = self.fast.encode_to_numpy(t, disallowed_special=()).astype("<u4").tobytes()
+            else:
+                rest.append(i)
+        for i, e in zip(rest, self.whole.encode_batch_fast([texts[i] for i in rest], add_special_tokens=False), strict=True):
+            out[i] = np.array(e.ids, "<u4").tobytes()
         return out
 
-    def _call(self, texts: list[str], which: list[int], out: list) -> None:
-        for i, e in zip(which, self.whole.encode_batch_fast([texts[i] for i in which], add_special_tokens=False), strict=True):
-            out[i] = np.array(e.ids, "<u4")
+    def _ranked(self, path: str) -> tiktoken.Encoding | None:
+        """The same vocabulary for tiktoken, if its ids follow the order of merges and its splitter is the usual one."""
+        with open(path, encoding="utf-8") as f:
+            told = json.load(f)
+        model, split = told["model"], told.get("pre_tokenizer") or {}
+        merges = [m if isinstance(m, list) else m.split(" ") for m in model.get("merges", [])]
+        usual = told.get("normalizer") is None and split.get("type") == "ByteLevel" and not split.get("add_prefix_space") and split.get("use_regex", True)
+        if not usual or any(model["vocab"].get(a + b) != 256 + i for i, (a, b) in enumerate(merges)):
+            return None
+        ranks = {b: i for i, b in enumerate(self.bytes_of) if i not in self.special.values()}
+        return tiktoken.Encoding("plain", pat_str=SPLIT, mergeable_ranks=ranks, special_tokens={})
 
     def by_pieces(self, text: str) -> np.ndarray:
         """The ids of a text with long pre-tokens: special tokens first, then pre-tokens, each by itself."""
@@ -109,6 +127,15 @@ class Codec:
         return b"".join([get[i] for i in ids.tolist()]).decode("utf-8", "replace")
 
 
+def has_long_run(text: str) -> bool:
+    if len(text) < RUN:
+        return False
+    words = text.split()
+    if max(map(len, words), default=0) >= RUN:
+        return True
+    return len(text) - sum(map(len, words)) >= RUN + len(words) - 2 and re.search(r"\s{%d}" % RUN, text) is not None
+
+
 def byte_symbols() -> list[str]:
     """The printable character that stands for each byte in byte-level vocabularies."""
     shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
@@ -129,7 +156,8 @@ def encoder(path: str, leaf: int = LEAF):
     def encode(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         codec = Codec(path, leaf)
         for batch in batches:
-            yield pa.array([x.tobytes() for x in codec.encode_all(plain(batch).to_pylist())], pa.binary())
+            for part in in_slices(plain(batch), RESULT_BYTES):
+                yield pa.array(codec.encode_all(part.to_pylist()), pa.binary())
 
     return encode
 
@@ -141,6 +169,7 @@ def decoder(path: str):
     def decode(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         codec = Codec(path)
         for batch in batches:
-            yield pa.array([None if x is None else codec.decode(np.frombuffer(x, "<u4")) for x in (v.as_py() for v in batch)], pa.string())
+            for at in range(0, len(batch), DECODE_ROWS):
+                yield pa.array([None if x is None else codec.decode(np.frombuffer(x, "<u4")) for x in batch.slice(at, DECODE_ROWS).to_pylist()], pa.string())
 
     return decode
