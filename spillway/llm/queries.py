@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from spillway.llm import bpe, decontaminate, fingerprint, langid, line_dedup, pii, secret_scan, url_filter, warc
+from spillway.llm import bpe, decontaminate, fingerprint, langid, line_dedup, near_dup, pii, secret_scan, url_filter, warc
 from spillway.llm.native_spans import told
 from spillway.llm.shared import cut, fresh_path, stored
 
@@ -36,6 +36,11 @@ def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", *map(count, pii.KINDS), F.sha2(told(F.col("base")), 256).alias("base_sha256"), told(F.concat("base", "added")).alias("spans"))
 
 
+def op2_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Components of documents whose 3-word shingle sets have a similarity of 0.85 or more."""
+    return near_dup.near_components(table(spark, sf_dir, "documents"), percent=85, size=3).drop("t")
+
+
 def op3_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Host, path, rule and verdict of every page's URL."""
     judged = url_filter.judge(table(spark, sf_dir, "pages").select("page_id", "url"), URL_RULES, url_filter.train())
@@ -107,6 +112,16 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 WORDS_SQL = r"""regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"""
 
 ORACLE: dict[str, str] = {
+    "op2_near_dup": r"""
+with recursive w as (select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^ \t\n\x0B\f\r]+') as w from documents),
+s as (select distinct doc_id, array_to_string(w[i : i + least(len(w), 3) - 1], ' ') as s from w, unnest(range(1, greatest(len(w) - 2, 1) + 1)) as t(i) where len(w) > 0),
+n as (select doc_id, count(*) as n from s group by doc_id),
+p as (select x.doc_id as a, y.doc_id as b, count(*) as k from s x join s y using (s) where x.doc_id <> y.doc_id group by 1, 2),
+e as (select a, b from p join n x on x.doc_id = a join n y on y.doc_id = b where 100 * k >= 85 * (x.n + y.n - k)),
+r as (select doc_id as a, doc_id as c from documents union select r.a, e.b from r join e on r.c = e.a),
+c as (select a, min(c) as component_id from r group by a)
+select doc_id, coalesce(n, 0)::bigint as n_shingles, component_id, doc_id = component_id as kept
+from documents left join n using (doc_id) join c on doc_id = a""",
     "op9_line_dedup": r"""
 with l as (select doc_id, i, x, translate(trim(x, ' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') as k
            from (select doc_id, generate_subscripts(s, 1) as i, unnest(s) as x from (select doc_id, string_split(coalesce(text, ''), chr(10)) as s from documents))),
@@ -130,4 +145,4 @@ select doc_id, len(w)::bigint as n_words, coalesce(n_hit, 0)::bigint as n_hit, c
 from d left join pos using (doc_id) left join its using (doc_id)""",
 }
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_pii, op3_url_filter, op4_secrets, op5_fingerprint, op6_decontaminate, op7_language, op8_warc, op9_line_dedup, op10_bpe)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_pii, op2_near_dup, op3_url_filter, op4_secrets, op5_fingerprint, op6_decontaminate, op7_language, op8_warc, op9_line_dedup, op10_bpe)}
