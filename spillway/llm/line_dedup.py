@@ -13,6 +13,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from spillway.llm.native_spans import let
 from spillway.llm.shared import stored
 
 LEAST_CHARS, LEAST_DOCS = 20, 3
@@ -28,8 +29,7 @@ def lines_of(text: Column) -> Column:
 
 def line_key(line: Column) -> Column:
     """The line without blanks at both ends, A-Z lower-cased (others stay as they are)."""
-    bare = F.trim(line, F.lit(BLANKS))
-    return F.when(F.octet_length(bare) == F.length(bare), F.lower(bare)).otherwise(F.translate(bare, UPPER, LOWER))
+    return let(F.trim(line, F.lit(BLANKS)), lambda bare: F.when(F.octet_length(bare) == F.length(bare), F.lower(bare)).otherwise(F.translate(bare, UPPER, LOWER)))
 
 
 def occurrences(docs: DataFrame, *, doc_id: str, text: str, least_chars: int) -> DataFrame:
@@ -60,20 +60,30 @@ def keep_bitmaps(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text",
     Each row counts as a document; all rows with the largest id keep a line; a
     null id is less than any other. Null text is one empty line.
     """
-    rows = occurrences(docs, doc_id=doc_id, text=text, least_chars=least_chars)
+    rows = stored(occurrences(docs, doc_id=doc_id, text=text, least_chars=least_chars), "occurrences")
     shared = stored(shared_keys(rows, least_docs=least_docs), "lines")
     lost = rows.join(shared, ["a", "b"]).where(~F.col("doc_id").eqNullSafe(F.col("keeper")))
     words = lost.groupBy("doc_id", "t", F.floor(F.col("line") / 64).cast("int").alias("word")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("bigint"), (F.col("line") % 64).cast("int"))).alias("lost"))
     return words.groupBy("doc_id", "t").agg(F.array_sort(F.collect_list(F.struct("word", F.bitwise_not("lost").alias("bits")))).alias("keep"))
 
 
-def kept_lines(text: Column, keep: Column) -> Column:
-    """The lines of ``text`` that a bitmap keeps (null: all)."""
-    lines = lines_of(text)
-    words = F.map_from_entries(keep)
-    dense = F.transform(F.sequence(F.lit(0), F.floor((F.size(lines) - 1) / 64).cast("int")), lambda w: F.coalesce(F.try_element_at(words, w), F.lit(-1).cast("bigint")))
-    bit = lambda i: F.call_function("shiftrightunsigned", F.get(dense, F.floor(i / 64).cast("int")), (i % 64).cast("int")).bitwiseAND(1) == 1
-    return F.when(keep.isNull(), lines).otherwise(F.filter(lines, lambda _, i: bit(i)))
+def kept_text(text: Column, keep: Column) -> Column:
+    """``text`` without the lines that its bitmap drops (null: none)."""
+
+    def by_words(words: Column, lines: Column) -> Column:
+        bit = lambda i: F.call_function("shiftrightunsigned", F.get(words, F.floor(i / 64).cast("int")), (i % 64).cast("int")).bitwiseAND(1) == 1
+        return F.array_join(F.filter(lines, lambda _, i: bit(i)), "\n")
+
+    def dense(lines: Column) -> Column:
+        words = let(F.map_from_entries(keep), lambda m: F.transform(F.sequence(F.lit(0), F.floor((F.size(lines) - 1) / 64).cast("int")), lambda w: F.coalesce(F.try_element_at(m, w), F.lit(-1).cast("bigint"))))
+        return let(words, lambda ws: by_words(ws, lines))
+
+    return F.when(keep.isNull(), F.coalesce(text, F.lit(""))).otherwise(let(lines_of(text), dense))
+
+
+def n_lost(keep: Column) -> Column:
+    """How many lines a bitmap drops."""
+    return F.coalesce(F.aggregate(keep, F.lit(0).cast("bigint"), lambda n, w: n + F.bit_count(F.bitwise_not(w["bits"]))), F.lit(0).cast("bigint"))
 
 
 def with_bitmaps(docs: DataFrame, bitmaps: DataFrame, *, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -85,5 +95,5 @@ def with_bitmaps(docs: DataFrame, bitmaps: DataFrame, *, doc_id: str = "doc_id",
 def drop_shared_lines(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", **limits) -> DataFrame:
     """``docs`` with shared lines taken out of ``text``; a null text stays null; other columns and all rows stay."""
     marked = with_bitmaps(docs, stored(keep_bitmaps(docs, doc_id=doc_id, text=text, **limits), "keep"), doc_id=doc_id, text=text)
-    new = F.when(F.col("_keep").isNull(), F.col(text)).otherwise(F.array_join(kept_lines(F.col(text), F.col("_keep")), "\n"))
+    new = F.when(F.col("_keep").isNull(), F.col(text)).otherwise(kept_text(F.col(text), F.col("_keep")))
     return marked.withColumn(text, new).select(*docs.columns)

@@ -98,8 +98,8 @@ def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Lines of each document and what is left without those that other documents share."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     marked = line_dedup.with_bitmaps(docs, stored(line_dedup.keep_bitmaps(docs), "keep"))
-    kept = marked.select("doc_id", F.size(line_dedup.lines_of(F.col("text"))).cast("bigint").alias("n_lines"), line_dedup.kept_lines(F.col("text"), F.col("_keep")).alias("kept"))
-    return kept.select("doc_id", "n_lines", (F.col("n_lines") - F.size("kept")).cast("bigint").alias("n_dropped"), F.sha2(F.array_join("kept", "\n"), 256).alias("kept_sha256"))
+    n_lines = F.size(line_dedup.lines_of(F.col("text"))).cast("bigint")
+    return marked.select("doc_id", n_lines.alias("n_lines"), line_dedup.n_lost(F.col("_keep")).alias("n_dropped"), F.sha2(line_dedup.kept_text(F.col("text"), F.col("_keep")), 256).alias("kept_sha256"))
 
 
 def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
