@@ -130,8 +130,9 @@ def trusted_patterns(texts: DataFrame, edges: DataFrame, text: str) -> list[tupl
     uses = edges.groupBy("words").agg(F.sum("n").alias("used"))
     words = F.filter(F.split(F.lower(F.coalesce(F.col(text), F.lit(""))), r"\s+"), lambda w: w != "")
     pairs = F.zip_with(F.slice(F.col("w"), 1, F.greatest(F.size("w") - 1, F.lit(0))), F.slice(F.col("w"), 2, F.greatest(F.size("w") - 1, F.lit(0))), lambda a, b: F.concat_ws(" ", a, b))
-    # at most len(KINDS) * PATTERNS_PER_KIND rows of two words are broadcast
-    stands = texts.select(words.alias("w")).select(F.explode(pairs).alias("words")).join(F.broadcast(near.select("words").distinct()), "words").groupBy("words").agg(F.count("*").alias("stands"))
+    # at most len(KINDS) * PATTERNS_PER_KIND pairs of words
+    named = [r["words"] for r in near.select("words").distinct().collect()]
+    stands = texts.select(words.alias("w")).select(F.explode(pairs).alias("words")).where(F.col("words").isin(named)).groupBy("words").agg(F.count("*").alias("stands"))
     share = near.join(uses, "words").join(stands, "words").where(F.col("used") >= LEAST_SHARE * F.col("stands"))
     return sorted((r["words"], r["shape"], r["kind"]) for r in share.select("words", "shape", "kind").collect())
 
