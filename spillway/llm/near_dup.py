@@ -27,6 +27,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from spillway.llm.shared import SPACE_WORDS, WordHasher, in_slices, mixed, plain, stored
 
@@ -183,7 +184,7 @@ def estimator(layout: Layout):
     return estimate
 
 
-@F.arrow_udf("bigint")
+@F.arrow_udf(T.LongType())
 def shared(a: pa.Array, b: pa.Array) -> pa.Array:
     """How many members two sorted sets share."""
     out = []

@@ -21,6 +21,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from spillway.llm.native_spans import let
 
@@ -188,7 +189,7 @@ def read_records(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.format("binaryFile").load(path).select("content").mapInArrow(parse, PARSED)
 
 
-@F.arrow_udf("binary")
+@F.arrow_udf(T.BinaryType())
 def http_payload(message: pa.Array) -> pa.Array:
     """Payloads of HTTP messages; null stays null."""
     return pa.array([None if m is None else payload_of(m) for m in message.to_pylist()], pa.binary())
