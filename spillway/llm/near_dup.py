@@ -41,6 +41,8 @@ SIGMAS = 6.0
 LEADERS = (8, 64, 512)
 #: Bitmap that tells which documents' sets are wanted: 16 MB.
 FILTER_BITS = 1 << 27
+#: Rows that reach a Python worker at once: texts, sketches, pairs of whole sets.
+TEXT_ROWS, SKETCH_ROWS, PAIR_ROWS = 1_000, 2_000, 200
 
 
 @dataclass(frozen=True)
@@ -238,17 +240,17 @@ def confirmed(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, layout: Layo
     s = layout.percent / 100
     least = s - SIGMAS * math.sqrt(s * (1 - s) / layout.registers)
     close = pairs.join(side("a"), "a").join(side("b"), "b").where(F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * layout.percent)
-    close = stored(close.where(estimator(layout)(F.col("r_a"), F.col("r_b"), F.col("n_a"), F.col("n_b")) >= least).select("a", "b"), "close")
+    close = stored(close.where(estimator(layout)(F.col("r_a"), F.col("r_b"), F.col("n_a"), F.col("n_b")) >= least).select("a", "b"), "close", SKETCH_ROWS)
     if close.isEmpty():
         return close
     used = close.select(F.col("a").alias("node")).unionByName(close.select(F.col("b").alias("node"))).distinct()
     named = stored(nodes.join(used, "node").select("node", "digest", "first"), "used")
     wanted = wanted_filter(named.select("first"))
     made = texts.where(wanted(F.col("doc_id"))).select("doc_id", set_maker(layout.size)(F.col("text")).alias("s")).select("doc_id", "s.*")
-    sets = stored(made.join(named, (made.digest == named.digest) & made.doc_id.eqNullSafe(named["first"])).select("node", "shingles"), "sets")
+    sets = stored(made.join(named, (made.digest == named.digest) & made.doc_id.eqNullSafe(named["first"])).select("node", "shingles"), "sets", TEXT_ROWS)
     of = lambda x: sets.select(F.col("node").alias(x), F.col("shingles").alias(f"s_{x}"))
     both = close.join(of("a"), "a").join(of("b"), "b").select("a", "b", (F.octet_length("s_a") / 8 + F.octet_length("s_b") / 8).cast("bigint").alias("n"), shared("s_a", "s_b").alias("both"))
-    return stored(both.where(F.col("both") * 100 >= (F.col("n") - F.col("both")) * layout.percent).select("a", "b").distinct(), "links")
+    return stored(both.where(F.col("both") * 100 >= (F.col("n") - F.col("both")) * layout.percent).select("a", "b").distinct(), "links", PAIR_ROWS)
 
 
 def relabelled(labels: DataFrame, links: DataFrame) -> DataFrame:
@@ -263,7 +265,7 @@ def linked_nodes(nodes: DataFrame, texts: DataFrame, layout: Layout) -> DataFram
     """(node, comp) of all nodes that share a bucket with another."""
     keyed = nodes.select("node", F.explode(band_keys(layout)(F.col("registers"))).alias("key"))
     groups = keyed.groupBy("key").agg(F.min("node").alias("leader"), F.max("node").alias("last")).where("leader <> last").select("key", "leader")
-    buckets = stored(keyed.join(groups, "key").select("key", "node", "leader"), "buckets")
+    buckets = stored(keyed.join(groups, "key").select("key", "node", "leader"), "buckets", SKETCH_ROWS)
     votes = buckets.where("node <> leader").groupBy("node", "leader").agg(F.count("*").alias("n"))
     pairs = votes.groupBy("node").agg(F.max_by("leader", F.struct("n", -F.col("leader"))).alias("b")).select(F.col("node").alias("a"), "b")
     labels = stored(buckets.select("node", F.col("node").alias("comp")).distinct(), "labels")
@@ -298,7 +300,7 @@ def near_components(docs: DataFrame, *, percent: int = 80, size: int = 5, doc_id
     """
     layout = Layout.of(percent, size)
     texts = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).alias("text"))
-    rows = stored(texts.select("doc_id", F.xxhash64("text").alias("t"), sketcher(layout)(F.col("text")).alias("s")).select("doc_id", "t", "s.*"), "sketches")
+    rows = stored(texts.select("doc_id", F.xxhash64("text").alias("t"), sketcher(layout)(F.col("text")).alias("s")).select("doc_id", "t", "s.*"), "sketches", TEXT_ROWS)
     some = rows.where("n > 0")
     nodes = some.groupBy("digest").agg(F.min("doc_id").alias("first"), F.max("n").alias("n"), F.first("registers").alias("registers"))
     nodes = stored(nodes.select(F.monotonically_increasing_id().alias("node"), "*"), "nodes")

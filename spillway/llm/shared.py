@@ -147,13 +147,25 @@ def text_bytes(column: Column) -> Column:
     return F.coalesce(F.octet_length(column), F.lit(0))
 
 
-def stored(df: DataFrame, what: str) -> DataFrame:
+BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+def stored(df: DataFrame, what: str, batch_rows: int | None = None) -> DataFrame:
     """``df`` written as Parquet in the shared checkpoint folder and read back.
 
+    ``batch_rows`` bounds the rows that reach Python workers at once while it
+    is computed, for rows that are wide; the session's own value comes back after.
+
     The read plan knows its true size, so the planner broadcasts it in later
     joins exactly if it is below ``spark.sql.autoBroadcastJoinThreshold``.
     """
     spark = df.sparkSession
     path = fresh_path(spark, what)
-    df.write.parquet(path)
+    before = spark.conf.get(BATCH_ROWS)
+    try:
+        if batch_rows:
+            spark.conf.set(BATCH_ROWS, str(batch_rows))
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(BATCH_ROWS, before)
     return spark.read.schema(df.schema).parquet(path)
