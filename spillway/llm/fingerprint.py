@@ -42,8 +42,12 @@ def hasher():
     @F.arrow_udf("struct<digest:string,sha:string>")
     def hashed(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         for batch in batches:
-            canon = [canonical(t.as_py() or "").encode() for t in batch]
-            yield pa.StructArray.from_arrays([pa.array([digest(c) for c in canon], pa.string()), pa.array([hashlib.sha256(c).hexdigest() for c in canon], pa.string())], ["digest", "sha"])
+            one, two = [], []
+            for t in batch:
+                canon = canonical(t.as_py() or "").encode()
+                one.append(digest(canon))
+                two.append(hashlib.sha256(canon).hexdigest())
+            yield pa.StructArray.from_arrays([pa.array(one, pa.string()), pa.array(two, pa.string())], ["digest", "sha"])
 
     return hashed
 
