@@ -11,6 +11,7 @@ import math
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: Keys drawn per destination, before the logarithmic factor, and how uneven destinations may be.
 OVERSAMPLE, SLACK = 64, 0.2
@@ -44,6 +45,13 @@ def even_steps(drawn: DataFrame, by: list[str], p_count: int) -> DataFrame:
     return lasts.where(F.col("part") < p_count - 1).select("part", "splitter")
 
 
+def constant(value, kind) -> Column:
+    """A literal of any type that rows can be ordered by, structs included."""
+    if isinstance(kind, T.StructType) and value is not None:
+        return F.struct(*(constant(v, f.dataType).alias(f.name) for v, f in zip(value, kind.fields, strict=True)))
+    return F.lit(value).cast(kind)
+
+
 def range_destination(df: DataFrame, by: list[str], splitters: DataFrame, name: str = "dest") -> DataFrame:
     """Each row's destination: the number of splitters below its key.
 
@@ -53,8 +61,7 @@ def range_destination(df: DataFrame, by: list[str], splitters: DataFrame, name:
     rows = [r["splitter"] for r in splitters.orderBy("splitter").collect()]
     if not rows:
         return df.withColumn(name, F.lit(0))
-    fields = splitters.schema["splitter"].dataType.fields
-    array = F.array(*(F.struct(*(F.lit(v).cast(f.dataType).alias(f.name) for v, f in zip(r, fields, strict=True))) for r in rows))
+    array = F.array(*(constant(r, splitters.schema["splitter"].dataType) for r in rows))
     joined = df.withColumn("_splitters", array)
     key = row_key(by)
     steps = [1 << i for i in reversed(range(len(rows).bit_length()))]
