@@ -9,11 +9,12 @@ estimate of their similarity, then confirmed on the full sets, and links
 become components by alternating stars.
 
 No bucket is ever expanded into all of its pairs at once. First each node is
-tried against the leader it shares most buckets with. Then, in rounds, the few
-smallest nodes of each bucket that still spans several components are tried
-against the nodes of other components there, and leave the bucket. A bucket
-that has become one component is done, so copies cost about one pair each,
-while no pair that shares a bucket and might join two components is skipped.
+tried against the leader it shares most buckets with. While that brings links,
+in each bucket that spans several components one node of each is tried against
+one of the largest. Only then, in rounds, a few nodes of each such bucket are
+tried against all nodes of other components there, and leave the bucket. A
+bucket that has become one component is done, so copies cost about one pair
+each, while no pair that might join two components of a bucket is skipped.
 """
 
 from __future__ import annotations
@@ -37,12 +38,14 @@ BASE, RATE, TOP = 1.001, 20.0, 65_535
 MISS, MOST_REGISTERS = 1e-6, 360
 #: An estimate may fall short of the threshold by this many standard deviations.
 SIGMAS = 6.0
-#: Leaders that a bucket tries in the rounds.
-LEADERS = (8, 64, 512)
-#: Bitmap that tells which documents' sets are wanted: 16 MB.
-FILTER_BITS = 1 << 27
+#: In round t a bucket of n nodes tries FIRST_ROUND * GROWTH**t / n of them, at least one and at most MOST_LEADERS.
+FIRST_ROUND, GROWTH, MOST_LEADERS = 64, 4, 512
+#: Bitmap that tells which documents' sets are wanted: bits for each of them, and in all (16 MB).
+BITS_EACH, MOST_BITS = 16, 1 << 27
 #: Rows that reach a Python worker at once: texts, sketches, pairs of whole sets.
-TEXT_ROWS, SKETCH_ROWS, PAIR_ROWS = 1_000, 2_000, 200
+TEXT_ROWS, SKETCH_ROWS, PAIR_ROWS = 500, 1_000, 200
+#: Bytes of text whose words are hashed at once.
+SLICE_BYTES = 1 << 20
 
 
 @dataclass(frozen=True)
@@ -110,7 +113,7 @@ def sketcher(layout: Layout):
     def sketch(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         hasher, (a, b) = WordHasher(SPACE_WORDS), multipliers(layout.registers)
         for batch in batches:
-            for part in in_slices(plain(batch)):
+            for part in in_slices(plain(batch), SLICE_BYTES):
                 n, digest, regs = [], [], []
                 for s in shingle_sets(part, hasher, layout.size):
                     n.append(len(s))
@@ -128,7 +131,7 @@ def set_maker(size: int):
     def make(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         hasher = WordHasher(SPACE_WORDS)
         for batch in batches:
-            for part in in_slices(plain(batch)):
+            for part in in_slices(plain(batch), SLICE_BYTES):
                 sets = [s.tobytes() for s in shingle_sets(part, hasher, size)]
                 yield pa.StructArray.from_arrays([pa.array([xxhash.xxh3_128_digest(s) if s else None for s in sets], pa.binary()), pa.array(sets, pa.binary())], ["digest", "shingles"])
 
@@ -217,11 +220,13 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def wanted_filter(ids: DataFrame):
-    """An Arrow UDF on ids that holds for all in ``ids`` (one column) and few others, from a bitmap of fixed size."""
+    """An Arrow UDF on ids that holds for all in ``ids`` (one column) and few others, from a bitmap of bounded size."""
     (name,) = ids.columns
-    bit = F.pmod(F.xxhash64(name), F.lit(FILTER_BITS))
+    n = min(MOST_BITS, max(1 << 16, 1 << (BITS_EACH * ids.count()).bit_length()))
+    place = lambda column: F.pmod(F.xxhash64(column), F.lit(n))
+    bit = place(F.col(name))
     rows = ids.groupBy(F.bitmap_bucket_number(bit).alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(bit)).alias("bits"))
-    bits = bytearray(FILTER_BITS // 8 + 4096)
+    bits = bytearray(n // 8 + 4096)
     for r in rows.toLocalIterator():  # 4 KB for each 32768 numbers; number 0 stands in bucket 0, 1 to 32768 in bucket 1
         bits[r["b"] * 4096 : r["b"] * 4096 + 4096] = r["bits"]
     held = ids.sparkSession.sparkContext.broadcast(bytes(bits))
@@ -231,7 +236,7 @@ def wanted_filter(ids: DataFrame):
         at = bucket.to_numpy(zero_copy_only=False) * 32768 + position.to_numpy(zero_copy_only=False)
         return pa.array((np.frombuffer(held.value, np.uint8)[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1)
 
-    return lambda column: wanted(F.bitmap_bucket_number(F.pmod(F.xxhash64(column), F.lit(FILTER_BITS))), F.bitmap_bit_position(F.pmod(F.xxhash64(column), F.lit(FILTER_BITS))))
+    return lambda column: wanted(F.bitmap_bucket_number(place(column)), F.bitmap_bit_position(place(column)))
 
 
 def confirmed(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, layout: Layout) -> DataFrame:
@@ -269,25 +274,44 @@ def linked_nodes(nodes: DataFrame, texts: DataFrame, layout: Layout) -> DataFram
     votes = buckets.where("node <> leader").groupBy("node", "leader").agg(F.count("*").alias("n"))
     pairs = votes.groupBy("node").agg(F.max_by("leader", F.struct("n", -F.col("leader"))).alias("b")).select(F.col("node").alias("a"), "b")
     labels = stored(buckets.select("node", F.col("node").alias("comp")).distinct(), "labels")
-    buckets, turn = buckets.select("key", "node"), 0
+    buckets, turn, linked = buckets.select("key", "node"), 0, True
     while not pairs.isEmpty():
         links = confirmed(pairs, nodes, texts, layout)
-        if not links.isEmpty():
+        linked = not links.isEmpty()
+        if linked:
             labels = relabelled(labels, links)
         placed = buckets.join(labels, "node")
-        mixed_keys = placed.groupBy("key").agg(F.min("comp").alias("x"), F.max("comp").alias("y")).where("x <> y").select("key")
-        placed = stored(placed.join(mixed_keys, "key"), "buckets")
-        rank = F.row_number().over(Window.partitionBy("key").orderBy("node"))
-        lead = placed.withColumn("r", rank).where(F.col("r") <= LEADERS[min(turn, len(LEADERS) - 1)])
-        lead = stored(lead.select("key", F.col("node").alias("a"), F.col("comp").alias("c")), "leaders")
-        # a leader meets each node of another component once: leaders among themselves from the greater one only
-        met = placed.join(lead, "key").where("node > a and comp <> c")
-        pairs = stored(met.select(F.col("node").alias("a"), F.col("a").alias("b")).distinct(), "pairs")
-        buckets = placed.join(lead.select("key", F.col("a").alias("node")), ["key", "node"], "left_anti").select("key", "node")
-        turn += 1
+        spread = placed.groupBy("key").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("size")).where("x <> y").select("key", "size")
+        placed = stored(placed.join(spread, "key"), "placed")
+        buckets = placed.select("key", "node")
+        pairs = stored(across_components(placed).select("a", "b").distinct(), "pairs") if linked else None
+        if not linked:
+            pairs, buckets = by_leaders(placed, turn)
+            turn += 1
     return labels
 
 
+def across_components(placed: DataFrame) -> DataFrame:
+    """In each bucket one node of each component against one of the component with most nodes there."""
+    ends = placed.groupBy("key", "comp").agg(F.min("node").alias("end"), F.count("*").alias("n"))
+    most = ends.groupBy("key").agg(F.max_by(F.struct("comp", "end"), F.struct("n", -F.col("end"))).alias("most"))
+    met = ends.join(most, "key").where(F.col("comp") != F.col("most.comp"))
+    return met.select(F.greatest("end", "most.end").alias("a"), F.least("end", "most.end").alias("b"))
+
+
+def by_leaders(placed: DataFrame, turn: int) -> tuple[DataFrame, DataFrame]:
+    """Each bucket's leaders of this round against its nodes of other components, and the buckets without these leaders."""
+    rank = F.row_number().over(Window.partitionBy("key").orderBy("node"))
+    share = F.greatest(F.floor(F.lit(FIRST_ROUND * GROWTH**turn) / F.col("size")), F.lit(1))
+    lead = placed.withColumn("r", rank).where(F.col("r") <= MOST_LEADERS).where(F.col("r") <= share)
+    lead = stored(lead.select("key", F.col("node").alias("a"), F.col("comp").alias("c")), "leaders")
+    # a leader meets each node of another component once: leaders among themselves from the greater one only
+    met = placed.join(lead, "key").where("node > a and comp <> c")
+    pairs = stored(met.select(F.col("node").alias("a"), F.col("a").alias("b")).distinct(), "pairs")
+    rest = placed.join(lead.select("key", F.col("a").alias("node")), ["key", "node"], "left_anti").select("key", "node")
+    return pairs, rest
+
+
 def near_components(docs: DataFrame, *, percent: int = 80, size: int = 5, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """One row per document row: ``doc_id, t, n_shingles, component_id, kept``.
 
