@@ -31,7 +31,7 @@ ADDED_RULES = (
     ("google", r"AIza[A-Za-z0-9_-]++", 0, 39),
     ("stripe", r"sk_live_[A-Za-z0-9]++", 0, 24),
     ("jwt", r"eyJ[A-Za-z0-9_-]++\.eyJ[A-Za-z0-9_-]++\.[A-Za-z0-9_-]++", 0, 40),
-    ("private", r"-----BEGIN (?:[A-Z]++ )*+PRIVATE KEY-----", 0, 0),
+    ("private", r"-----BEGIN (?:[A-Z]++ ){0,4}?PRIVATE KEY-----", 0, 0),
 )
 KINDS = tuple(r[0] for r in BASE_RULES)
 
