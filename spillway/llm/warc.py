@@ -135,7 +135,7 @@ def write_archive(pages: DataFrame, path: str, *, page_id: str = "page_id", url:
             yield pa.RecordBatch.from_arrays([pa.array(rows, pa.binary())], schema=schema)
 
     lines = with_roles(pages, page_id=page_id, url=url, html=html, least_bytes=least_bytes).mapInArrow(build, "value binary")
-    lines.select(F.col("value").cast("string")).write.options(compression="gzip", lineSep="\n", maxRecordsPerFile=RECORDS_PER_FILE).mode("overwrite").text(path)
+    lines.select(F.col("value").cast("string")).write.options(**{"compression": "gzip", "zlib.compress.level": "BEST_SPEED", "lineSep": "\n", "maxRecordsPerFile": RECORDS_PER_FILE}).mode("overwrite").text(path)
 
 
 def parsed(stream) -> Iterator[tuple]:
