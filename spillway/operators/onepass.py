@@ -22,9 +22,12 @@ def addressed(df: DataFrame, p_count: int, b: int = 4) -> DataFrame:
     return df.withColumns({"dest": dest, "bucket": bucket, "prefix32": prefix})
 
 
-def one_pass_local(df: DataFrame, ties: tuple[str, ...], *, kernel: str = "bucket", b: int = 4) -> DataFrame:
-    """All rows in one partition: the building block for tests and small tables."""
-    return one_pass_parallel(df, ties, 1, kernel=kernel, b=b)
+def one_pass_local(df: DataFrame, ties: tuple[str, ...], *, kernel: str = "bucket", b: int = 4, overlap: str = "distribute") -> DataFrame:
+    """All rows in one partition: the building block for tests and small tables.
+
+    ``distribute`` addresses rows while they are read, ``none`` puts each step's result down first.
+    """
+    return one_pass_parallel(df, ties, 1, kernel=kernel, b=b, mode="synchronous" if overlap == "none" else "interleaved")
 
 
 def one_pass_parallel(df: DataFrame, ties: tuple[str, ...], p_count: int, *, b: int = 4, mode: str = "interleaved", kernel: str = "global", layout: StripeLayout | None = None, ranked: bool = True) -> DataFrame:

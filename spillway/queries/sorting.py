@@ -11,8 +11,10 @@ from spillway.functions import keys
 from spillway.operators import exchange, kernels, merge, runs, splitters, validate
 from spillway.operators.onepass import addressed, one_pass_local, one_pass_parallel, range_builtin, scan_plan
 from spillway.operators.twopass import sliced, two_pass_local, two_pass_parallel
+from spillway.plans.sortplan import SortPlan
 from spillway.plans.stripes import StripeLayout, read_striped, write_striped
 from spillway.sources.store import fresh
+from spillway.sources.striped import StripedSource
 from spillway.sources.tables import INPUTS, LINEITEM, load, sort_input
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -181,6 +183,11 @@ def one_pass_local_query(spark, sf_dir):
     return shown(one_pass_local(lineitem(spark, sf_dir), LINEITEM))
 
 
+@query("one_pass_local_steps", LINE_RANK)
+def one_pass_local_steps(spark, sf_dir):
+    return shown(one_pass_local(lineitem(spark, sf_dir), LINEITEM, overlap="none"))
+
+
 for _io in ("buffered_rows", "rows", "columnar_stream"):
 
     def _scanned(spark, sf_dir, io=_io):
@@ -421,6 +428,30 @@ def stripe_roundtrip(spark, sf_dir):
     return read_striped(spark, layout)
 
 
+@query("stripe_datasource", ranked_sql("orders"))
+def stripe_datasource(spark, sf_dir):
+    """The striped rows through a Python data source that opens each member's files."""
+    layout = four_roots(fresh(spark, "stripes"))
+    rows = shown(one_pass_parallel(sort_input(spark, sf_dir, "orders"), ("o_orderkey",), P), "orders")
+    write_striped(rows, layout)
+    spark.dataSource.register(StripedSource)
+    return spark.read.format("striped").schema(rows.schema).option("roots", ",".join(r for r, _ in layout.members)).load()
+
+
+@query("sort_plan_uniform", LINE_RANK)
+def sort_plan_uniform(spark, sf_dir):
+    """A plan chosen from sizes under a budget so small that two passes are needed."""
+    df = lineitem(spark, sf_dir)
+    plan = SortPlan.choose(df, ["key"], list(LINEITEM), budget=200_000, p_count=4, uniform=True)
+    return shown(plan.run(df))
+
+
+@query("sort_plan_typed", "select o_orderkey, row_number() over (order by o_orderdate, o_orderkey)::bigint as rank from orders")
+def sort_plan_typed(spark, sf_dir):
+    df = load(spark, sf_dir, "orders").select("o_orderkey", "o_orderdate")
+    return SortPlan.choose(df, ["o_orderdate"], ["o_orderkey"], p_count=P).run(df).select("o_orderkey", "rank")
+
+
 def sorted_orders(spark, sf_dir):
     return one_pass_parallel(sort_input(spark, sf_dir, "orders"), ("o_orderkey",), P)
 

@@ -77,3 +77,9 @@ def op_stream_join(spark, sf_dir):
     customers = load(spark, sf_dir, "customer").select("c_custkey", "c_mktsegment")
     stream = streams.event_stream(spark, sf_dir)
     return streams.to_table(stream.join(customers, stream.user_id == customers.c_custkey).select("event_id", "c_mktsegment"), "join", "append")
+
+
+@query("op_stream_state", "select user_id, count(*)::bigint as n from events group by user_id")
+def op_stream_state(spark, sf_dir):
+    counts = streams.running_counts(streams.event_stream(spark, sf_dir).select("user_id"), "user_id")
+    return streams.to_table(counts, "state", "update").groupBy("user_id").agg(F.max("n").alias("n"))

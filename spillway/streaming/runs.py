@@ -84,3 +84,17 @@ def sliding(stream: DataFrame, width: str, step: str) -> DataFrame:
 
 def sessions(stream: DataFrame, gap: str) -> DataFrame:
     return stream.groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("start"), "n")
+
+
+def running_counts(stream: DataFrame, key: str) -> DataFrame:
+    """How many rows of each key have come so far, kept as state between micro-batches."""
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    def count(group, frames, state):
+        import pandas as pd
+
+        n = (state.get[0] if state.exists else 0) + sum(len(f) for f in frames)
+        state.update((n,))
+        yield pd.DataFrame({key: [group[0]], "n": [n]})
+
+    return stream.groupBy(key).applyInPandasWithState(count, f"{key} bigint, n bigint", "n bigint", "update", GroupStateTimeout.NoTimeout)
