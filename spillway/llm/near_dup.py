@@ -9,12 +9,13 @@ estimate of their similarity, then confirmed on the full sets, and links
 become components by alternating stars.
 
 No bucket is ever expanded into all of its pairs at once. First each node is
-tried against the leader it shares most buckets with. While that brings links,
-in each bucket that spans several components one node of each is tried against
-one of the largest. Only then, in rounds, a few nodes of each such bucket are
-tried against all nodes of other components there, and leave the bucket. A
-bucket that has become one component is done, so copies cost about one pair
-each, while no pair that might join two components of a bucket is skipped.
+tried against the leader it shares most buckets with, then one node of each
+component in a bucket against one of the bucket's largest. A bucket that has
+become one component is done, so copies cost about one pair each. Of the rest,
+small buckets give their pairs across components; large ones are dealt into
+blocks of bounded size, and each pair of blocks is compared inside one task,
+which returns only links that join components. So no pair that might join two
+components of a bucket is skipped.
 """
 
 from __future__ import annotations
@@ -26,7 +27,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -38,8 +39,10 @@ BASE, RATE, TOP = 1.001, 20.0, 65_535
 MISS, MOST_REGISTERS = 1e-6, 360
 #: An estimate may fall short of the threshold by this many standard deviations.
 SIGMAS = 6.0
-#: In round t a bucket of n nodes tries FIRST_ROUND * GROWTH**t / n of them, at least one and at most MOST_LEADERS.
-FIRST_ROUND, GROWTH, MOST_LEADERS = 64, 4, 512
+#: Buckets of at most this many nodes give pairs; others give blocks of at most so many nodes and bytes of sets on average.
+SMALL_BUCKET, BLOCK_NODES, BLOCK_BYTES = 16, 640, 8 << 20
+#: Shingles that a block compares at once.
+COLUMNS = 2_048
 #: Bitmap that tells which documents' sets are wanted: bits for each of them, and in all (16 MB).
 BITS_EACH, MOST_BITS = 16, 1 << 27
 #: Rows that reach a Python worker at once: texts, sketches, pairs of whole sets.
@@ -239,6 +242,14 @@ def wanted_filter(ids: DataFrame):
     return lambda column: wanted(F.bitmap_bucket_number(place(column)), F.bitmap_bit_position(place(column)))
 
 
+def whole_sets(named: DataFrame, texts: DataFrame, layout: Layout) -> DataFrame:
+    """(node, shingles) of the nodes ``named`` (node, digest, first), stored; made from texts again, as sketches don't hold them."""
+    wanted = wanted_filter(named.select("first"))
+    made = texts.where(wanted(F.col("doc_id"))).select("doc_id", set_maker(layout.size)(F.col("text")).alias("s")).select("doc_id", "s.*")
+    sets = made.join(named, (made.digest == named.digest) & made.doc_id.eqNullSafe(named["first"])).select("node", "shingles")
+    return stored(sets, "sets", TEXT_ROWS)
+
+
 def confirmed(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, layout: Layout) -> DataFrame:
     """Of the ``pairs`` (a, b) of nodes those whose full sets are similar enough, stored."""
     side = lambda x: nodes.select(F.col("node").alias(x), F.col("n").alias(f"n_{x}"), F.col("registers").alias(f"r_{x}"))
@@ -249,17 +260,91 @@ def confirmed(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, layout: Layo
     if close.isEmpty():
         return close
     used = close.select(F.col("a").alias("node")).unionByName(close.select(F.col("b").alias("node"))).distinct()
-    named = stored(nodes.join(used, "node").select("node", "digest", "first"), "used")
-    wanted = wanted_filter(named.select("first"))
-    made = texts.where(wanted(F.col("doc_id"))).select("doc_id", set_maker(layout.size)(F.col("text")).alias("s")).select("doc_id", "s.*")
-    sets = stored(made.join(named, (made.digest == named.digest) & made.doc_id.eqNullSafe(named["first"])).select("node", "shingles"), "sets", TEXT_ROWS)
+    sets = whole_sets(stored(nodes.join(used, "node").select("node", "digest", "first"), "used"), texts, layout)
     of = lambda x: sets.select(F.col("node").alias(x), F.col("shingles").alias(f"s_{x}"))
     both = close.join(of("a"), "a").join(of("b"), "b").select("a", "b", (F.octet_length("s_a") / 8 + F.octet_length("s_b") / 8).cast("bigint").alias("n"), shared("s_a", "s_b").alias("both"))
     return stored(both.where(F.col("both") * 100 >= (F.col("n") - F.col("both")) * layout.percent).select("a", "b").distinct(), "links", PAIR_ROWS)
 
 
+def shared_counts(rows: list[np.ndarray], columns: list[np.ndarray]) -> np.ndarray:
+    """How many members each set of ``rows`` shares with each of ``columns``."""
+    parts = [*rows, *columns]
+    owner = np.repeat(np.arange(len(parts)), [len(p) for p in parts])
+    names, place, times = np.unique(np.concatenate(parts), return_inverse=True, return_counts=True)
+    again = times[place] > 1  # what stands in one set only is shared by none
+    owner, place = owner[again], np.unique(place[again], return_inverse=True)[1]
+    out = np.zeros((len(rows), len(columns)), np.float32)
+    order = np.argsort(place, kind="stable")
+    owner, place = owner[order], place[order]
+    for low in range(0, int(place[-1]) + 1 if len(place) else 0, COLUMNS):
+        a, b = np.searchsorted(place, (low, low + COLUMNS))
+        held = np.zeros((len(parts), COLUMNS), np.float32)
+        held[owner[a:b], place[a:b] - low] = 1
+        out += held[: len(rows)] @ held[len(rows) :].T
+    return out.astype(np.int64)
+
+
+def block_links(comp: np.ndarray, side: np.ndarray, sets: list[np.ndarray], percent: int, one_block: bool) -> list[tuple[int, int]]:
+    """Pairs of positions whose sets are similar enough, at most one for each two components that they join."""
+    left = np.flatnonzero(side == 0) if not one_block else np.arange(len(side))
+    right = np.flatnonzero(side == 1) if not one_block else left
+    if not len(left) or not len(right):
+        return []
+    size = np.array([len(s) for s in sets])
+    both = shared_counts([sets[i] for i in left], [sets[i] for i in right])
+    union = size[left][:, None] + size[right][None, :] - both
+    fits = (both * 100 >= percent * union) & (comp[left][:, None] != comp[right][None, :])
+    root: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        while root.setdefault(x, x) != x:
+            x = root[x]
+        return x
+
+    out = []
+    for i, j in zip(*np.nonzero(fits), strict=True):
+        x, y = find(int(comp[left[i]])), find(int(comp[right[j]]))
+        if x != y:
+            root[y] = x
+            out.append((int(left[i]), int(right[j])))
+    return out
+
+
+def block_comparer(percent: int):
+    """For a group (key, low, high) of rows (node, comp, block, shingles): the links (a, b) that join components."""
+
+    def compare(table: pa.Table) -> pa.Table:
+        low, high = table.column("low")[0].as_py(), table.column("high")[0].as_py()
+        sets = [np.frombuffer(s.as_py(), np.uint64) for s in table.column("shingles")]
+        side = (table.column("block").to_numpy() == high).astype(int) if low != high else np.zeros(len(sets), int)
+        node = table.column("node").to_numpy()
+        found = block_links(table.column("comp").to_numpy(), side, sets, percent, low == high)
+        ends = [np.array([node[p[k]] for p in found], np.int64) for k in (0, 1)]
+        return pa.table({"a": ends[0], "b": ends[1]})
+
+    return compare
+
+
+def compared_blocks(placed: DataFrame, nodes: DataFrame, texts: DataFrame, layout: Layout) -> DataFrame:
+    """Links that join components inside large buckets ``placed`` (key, node, comp, size), stored.
+
+    A bucket of k blocks sends each node to k groups, one for each pair of
+    blocks that its own is in; a group holds two blocks at most.
+    """
+    used = stored(nodes.join(placed.select("node").distinct(), "node").select("node", "digest", "first", "n"), "used")
+    sets = whole_sets(used.drop("n"), texts, layout)
+    sized = placed.join(used.select("node", "n"), "node")
+    blocks = sized.groupBy("key").agg(F.ceil(F.greatest(F.count("*") / BLOCK_NODES, F.sum("n") * 8 / BLOCK_BYTES)).cast("int").alias("blocks"))
+    block = F.pmod(F.xxhash64("node"), F.col("blocks").cast("bigint")).cast("int")
+    dealt = sized.join(blocks, "key").withColumn("block", block).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    dealt = dealt.select("key", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "node", "comp", "block")
+    return stored(dealt.join(sets, "node").groupBy("key", "low", "high").applyInArrow(block_comparer(layout.percent), "a bigint, b bigint").distinct(), "links")
+
+
 def relabelled(labels: DataFrame, links: DataFrame) -> DataFrame:
     """``labels`` (node, comp) after joining the components that ``links`` (a, b) connect."""
+    if links.isEmpty():
+        return labels
     end = lambda x: labels.select(F.col("node").alias(x), F.col("comp").alias(f"c_{x}"))
     edges = links.join(end("a"), "a").join(end("b"), "b").select(F.col("c_a").alias("a"), F.col("c_b").alias("b"))
     roots = components(edges).select(F.col("node").alias("comp"), "root")
@@ -274,42 +359,33 @@ def linked_nodes(nodes: DataFrame, texts: DataFrame, layout: Layout) -> DataFram
     votes = buckets.where("node <> leader").groupBy("node", "leader").agg(F.count("*").alias("n"))
     pairs = votes.groupBy("node").agg(F.max_by("leader", F.struct("n", -F.col("leader"))).alias("b")).select(F.col("node").alias("a"), "b")
     labels = stored(buckets.select("node", F.col("node").alias("comp")).distinct(), "labels")
-    buckets, turn, linked = buckets.select("key", "node"), 0, True
-    while not pairs.isEmpty():
-        links = confirmed(pairs, nodes, texts, layout)
-        linked = not links.isEmpty()
-        if linked:
-            labels = relabelled(labels, links)
-        placed = buckets.join(labels, "node")
-        spread = placed.groupBy("key").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("size")).where("x <> y").select("key", "size")
-        placed = stored(placed.join(spread, "key"), "placed")
-        buckets = placed.select("key", "node")
-        pairs = stored(across_components(placed).select("a", "b").distinct(), "pairs") if linked else None
-        if not linked:
-            pairs, buckets = by_leaders(placed, turn)
-            turn += 1
+    buckets = buckets.select("key", "node")
+    labels = relabelled(labels, confirmed(pairs, nodes, texts, layout))
+    placed = spread_buckets(buckets, labels)
+    labels = relabelled(labels, confirmed(across_components(placed), nodes, texts, layout))
+    placed = spread_buckets(placed.select("key", "node"), labels)
+    small = placed.where(F.col("size") <= SMALL_BUCKET).select("key", F.col("node").alias("a"), F.col("comp").alias("c"))
+    met = placed.join(small, "key").where("node > a and comp <> c").select(F.col("node").alias("a"), F.col("a").alias("b")).distinct()
+    labels = relabelled(labels, confirmed(stored(met, "pairs"), nodes, texts, layout))
+    placed = spread_buckets(placed.where(F.col("size") > SMALL_BUCKET).select("key", "node"), labels)
+    if not placed.isEmpty():
+        labels = relabelled(labels, compared_blocks(placed, nodes, texts, layout))
     return labels
 
 
+def spread_buckets(buckets: DataFrame, labels: DataFrame) -> DataFrame:
+    """(key, node, comp, size) of the buckets whose nodes are in several components, stored."""
+    placed = buckets.join(labels, "node")
+    spread = placed.groupBy("key").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("size")).where("x <> y").select("key", "size")
+    return stored(placed.join(spread, "key"), "placed")
+
+
 def across_components(placed: DataFrame) -> DataFrame:
     """In each bucket one node of each component against one of the component with most nodes there."""
     ends = placed.groupBy("key", "comp").agg(F.min("node").alias("end"), F.count("*").alias("n"))
     most = ends.groupBy("key").agg(F.max_by(F.struct("comp", "end"), F.struct("n", -F.col("end"))).alias("most"))
     met = ends.join(most, "key").where(F.col("comp") != F.col("most.comp"))
-    return met.select(F.greatest("end", "most.end").alias("a"), F.least("end", "most.end").alias("b"))
-
-
-def by_leaders(placed: DataFrame, turn: int) -> tuple[DataFrame, DataFrame]:
-    """Each bucket's leaders of this round against its nodes of other components, and the buckets without these leaders."""
-    rank = F.row_number().over(Window.partitionBy("key").orderBy("node"))
-    share = F.greatest(F.floor(F.lit(FIRST_ROUND * GROWTH**turn) / F.col("size")), F.lit(1))
-    lead = placed.withColumn("r", rank).where(F.col("r") <= MOST_LEADERS).where(F.col("r") <= share)
-    lead = stored(lead.select("key", F.col("node").alias("a"), F.col("comp").alias("c")), "leaders")
-    # a leader meets each node of another component once: leaders among themselves from the greater one only
-    met = placed.join(lead, "key").where("node > a and comp <> c")
-    pairs = stored(met.select(F.col("node").alias("a"), F.col("a").alias("b")).distinct(), "pairs")
-    rest = placed.join(lead.select("key", F.col("a").alias("node")), ["key", "node"], "left_anti").select("key", "node")
-    return pairs, rest
+    return stored(met.select(F.greatest("end", "most.end").alias("a"), F.least("end", "most.end").alias("b")).distinct(), "pairs")
 
 
 def near_components(docs: DataFrame, *, percent: int = 80, size: int = 5, doc_id: str = "doc_id", text: str = "text") -> DataFrame:

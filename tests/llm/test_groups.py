@@ -284,3 +284,27 @@ def test_pipeline(spark, sf):
         else:
             assert len(rows) > 0.9 * len(before)
         now = spark.createDataFrame(out.collect(), out.schema)
+
+
+def test_blocks_of_large_buckets(docs, monkeypatch):
+    """All buckets as blocks of a few nodes: the components stay the same."""
+    monkeypatch.setattr(near_dup, "SMALL_BUCKET", 1)
+    monkeypatch.setattr(near_dup, "BLOCK_NODES", 7)
+    r = random.Random(11)
+    base = [r.choice(WORDS) for _ in range(100)]
+    rows = []
+    for i in range(120):
+        words = list(base)
+        for _ in range(r.randint(0, 9)):
+            words[r.randrange(100)] = f"x{i}"
+        rows.append((i, " ".join(words)))
+    out = near_dup.near_components(docs(rows + corpus(12)[:8]), percent=85, size=3).collect()
+    assert {x.doc_id: (x.n_shingles, x.component_id) for x in out} == brute_components(rows + corpus(12)[:8], 85, 3)
+
+
+def test_shared_counts():
+    r = np.random.default_rng(5)
+    sets = [np.unique(r.integers(0, 90, r.integers(0, 60)).astype(np.uint64)) for _ in range(9)]
+    got = near_dup.shared_counts(sets[:4], sets[4:])
+    assert got.tolist() == [[len(np.intersect1d(a, b)) for b in sets[4:]] for a in sets[:4]]
+    assert near_dup.shared_counts(sets[:1], [sets[0][:0]]).tolist() == [[0]]
