@@ -2,38 +2,18 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import Column, DataFrame, SparkSession
-from pyspark.sql import functions as F
+from pyspark.sql import DataFrame
+
+from spillway.sources.store import fresh as fresh_path
+from spillway.sources.store import root as checkpoint_root
 
 #: Bytes of text that a Python worker handles at once; a longer text is a slice of its own.
 SLICE_BYTES = 2 << 20
 
 
-def checkpoint_root(spark: SparkSession) -> str:
-    """The shared folder for checkpoints and run files.
-
-    ``spark.checkpoint.dir`` names it on a cluster. Only where that is unset
-    (tests, local runs) a temporary folder of this machine is used.
-    """
-    sc = spark.sparkContext
-    now = sc._jsc.sc().getCheckpointDir()
-    if now.isDefined():
-        return now.get()
-    root = sc.getConf().get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="spillway-")
-    sc.setCheckpointDir(root)
-    return sc._jsc.sc().getCheckpointDir().get()
-
-
-def fresh_path(spark: SparkSession, what: str) -> str:
-    return f"{checkpoint_root(spark)}/{what}-{uuid.uuid4().hex}"
-
-
 def cut(df: DataFrame) -> DataFrame:
     """``df`` computed once and stored in the shared checkpoint folder."""
     checkpoint_root(df.sparkSession)
@@ -136,17 +116,6 @@ ALNUM_WORDS = byte_class((0x00, 0x2F), (0x3A, 0x60), (0x7B, 0x7F))
 ALNUM_WORDS[0x41:0x5B] = True  # A-Z count as the lower-case letters they become
 
 
-def lists(values: np.ndarray, counts: np.ndarray, kind: pa.DataType) -> pa.Array:
-    """A list array from flat values and the length of each list."""
-    offsets = np.zeros(len(counts) + 1, np.int32)
-    np.cumsum(counts, out=offsets[1:])
-    return pa.ListArray.from_arrays(pa.array(offsets), pa.array(values, kind))
-
-
-def text_bytes(column: Column) -> Column:
-    return F.coalesce(F.octet_length(column), F.lit(0))
-
-
 BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
 
 
