@@ -24,7 +24,7 @@ import tiktoken
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from spillway.llm.shared import in_slices, plain
+from spillway.llm.shared import bounded_batches, in_slices, plain
 
 #: Pre-tokens of more symbols than this are encoded as a tree with leaves of at most that many.
 LEAF = 2_048
@@ -152,6 +152,8 @@ def byte_symbols() -> list[str]:
 def encoder(path: str, leaf: int = LEAF):
     """An Arrow UDF text -> ids as little-endian unsigned 32-bit integers. Null reads as empty: no ids."""
 
+    bounded_batches()
+
     @F.arrow_udf("binary")
     def encode(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         codec = Codec(path, leaf)
@@ -165,6 +167,8 @@ def encoder(path: str, leaf: int = LEAF):
 def decoder(path: str):
     """An Arrow UDF ids -> text, special tokens kept; bytes that aren't UTF-8 become replacement characters. Null stays null."""
 
+    bounded_batches()
+
     @F.arrow_udf("string")
     def decode(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         codec = Codec(path)

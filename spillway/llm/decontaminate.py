@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from spillway.llm.shared import ALNUM_WORDS, WordHasher, in_slices, plain
+from spillway.llm.shared import ALNUM_WORDS, WordHasher, bounded_batches, in_slices, plain
 
 BLOCK_BYTES = 32 << 20
 
@@ -152,6 +152,7 @@ def matches_of(text: pa.Array, hasher: WordHasher, tests: TestSuffixes) -> pa.Ar
 
 def searcher(held):
     """An Arrow UDF that searches texts for the test suffixes in the broadcast ``held``."""
+    bounded_batches()
 
     @F.arrow_udf(MATCHES)
     def search(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:

@@ -21,6 +21,8 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from spillway.llm.shared import bounded_batches
+
 FRAME_LEVEL = 3
 #: Size of the bitmap that tells which digests repeat: 2 MB.
 FILTER_BITS = 1 << 24
@@ -39,6 +41,8 @@ def digest(canon: bytes) -> str:
 def hasher():
     """An Arrow UDF text (null: empty) -> digest and SHA-256 of the canonical text."""
 
+    bounded_batches()
+
     @F.arrow_udf("struct<digest:string,sha:string>")
     def hashed(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         for batch in batches:
@@ -95,6 +99,8 @@ def collided(texts: DataFrame) -> DataFrame:
 def packer():
     """An Arrow UDF (text, whether to make it canonical first) -> zstandard frame."""
 
+    bounded_batches()
+
     @F.arrow_udf("binary")
     def pack(text: pa.Array, canon: pa.Array) -> pa.Array:
         code = zstandard.ZstdCompressor(level=FRAME_LEVEL).compress

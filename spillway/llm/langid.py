@@ -19,6 +19,8 @@ import zstandard
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from spillway.llm.shared import bounded_batches
+
 #: Training bounds: texts per language, characters of each, dictionary bytes, languages.
 SAMPLE_TEXTS, SAMPLE_CHARS, DICTIONARY_BYTES, MOST_LANGUAGES = 256, 2_000, 64 << 10, 400
 LEVEL, PIECE_BYTES = 6, 2_048
@@ -67,6 +69,7 @@ def classifier(spark, dictionaries: dict[str, bytes]):
     have no letter, or if nothing was learned. Equal sizes go to the language
     first in order. ``margin`` is 1 - smallest/second size (1 with one language).
     """
+    bounded_batches(spark)
     held = spark.sparkContext.broadcast(sorted(dictionaries.items()))
 
     @F.arrow_udf(PREDICTION)

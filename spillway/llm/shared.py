@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 from spillway.sources.store import fresh as fresh_path
 from spillway.sources.store import root as checkpoint_root
@@ -116,6 +116,8 @@ ALNUM_WORDS = byte_class((0x00, 0x2F), (0x3A, 0x60), (0x7B, 0x7F))
 ALNUM_WORDS[0x41:0x5B] = True  # A-Z count as the lower-case letters they become
 
 
+#: Texts that reach a Python worker at once.
+TEXT_ROWS = 1_000
 BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch"
 
 
@@ -138,3 +140,15 @@ def stored(df: DataFrame, what: str, batch_rows: int | None = None) -> DataFrame
     finally:
         spark.conf.set(BATCH_ROWS, before)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def bounded_batches(spark: SparkSession | None = None, rows: int = TEXT_ROWS) -> None:
+    """Lowers the session's Arrow batches to ``rows`` rows where they are larger.
+
+    Lazy plans read this runtime setting when they are executed, so it stays;
+    rows here are whole texts, and the default of 10,000 of them is tens of
+    megabytes in the JVM and again in the worker.
+    """
+    spark = spark or SparkSession.active()
+    if not 0 < int(spark.conf.get(BATCH_ROWS)) <= rows:
+        spark.conf.set(BATCH_ROWS, str(rows))

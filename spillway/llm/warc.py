@@ -24,6 +24,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from spillway.llm.native_spans import let
+from spillway.llm.shared import bounded_batches
 
 SEGMENT_BYTES, CHUNK_BYTES = 256 << 10, 8 << 10
 #: Bounds a file: records are at most a segment and its headers.
@@ -134,6 +135,7 @@ def write_archive(pages: DataFrame, path: str, *, page_id: str = "page_id", url:
                         rows, size = [], 0
             yield pa.RecordBatch.from_arrays([pa.array(rows, pa.binary())], schema=schema)
 
+    bounded_batches(pages.sparkSession)
     lines = with_roles(pages, page_id=page_id, url=url, html=html, least_bytes=least_bytes).mapInArrow(build, "value binary")
     lines.select(F.col("value").cast("string")).write.options(**{"compression": "gzip", "zlib.compress.level": "BEST_SPEED", "lineSep": "\n", "maxRecordsPerFile": RECORDS_PER_FILE}).mode("overwrite").text(path)
 
@@ -223,6 +225,7 @@ def read_archive(spark: SparkSession, path: str) -> DataFrame:
 
     Columns: record_id, page_id, url, record_type, refers_to, declared_digest, complete, payload, digest.
     """
+    bounded_batches(spark)
     whole = reassembled(read_records(spark, path)).where(F.col("record_type").isin("response", "revisit"))
     whole = whole.withColumn("payload", http_payload(F.when(F.col("record_type") == "response", F.col("block")))).drop("block")
     return whole.withColumn("digest", base32_sha1(F.col("payload")))
