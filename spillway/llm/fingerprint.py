@@ -21,11 +21,9 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from spillway.llm.shared import bounded_batches
+from spillway.llm.shared import bitmap_of, bounded_batches, in_bitmap, stored
 
 FRAME_LEVEL = 3
-#: Size of the bitmap that tells which digests repeat: 2 MB.
-FILTER_BITS = 1 << 24
 
 
 def canonical(text: str) -> str:
@@ -56,21 +54,6 @@ def hasher():
     return hashed
 
 
-def bit_of(fp: Column) -> Column:
-    return F.pmod(F.xxhash64(fp), F.lit(FILTER_BITS))
-
-
-def repeated_filter(digests: DataFrame) -> bytes:
-    """A bitmap of ``FILTER_BITS`` with a bit for each digest that stands in several rows."""
-    repeated = digests.groupBy("digest").agg(F.count("*").alias("n")).where(F.col("n") > 1)
-    bit = bit_of(F.col("digest"))
-    rows = repeated.groupBy(F.bitmap_bucket_number(bit).alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(bit)).alias("bits")).collect()
-    out = bytearray(FILTER_BITS // 8 + 4096)
-    for r in rows:  # bucket 1 holds numbers 1..32768, so number 0 stands in bucket 0
-        out[r["b"] * 4096 : r["b"] * 4096 + 4096] = r["bits"]
-    return bytes(out)
-
-
 def collided(texts: DataFrame) -> DataFrame:
     """The digests of ``texts`` (text) under which different canonical texts stand, byte for byte: ``clash``.
 
@@ -78,21 +61,11 @@ def collided(texts: DataFrame) -> DataFrame:
     the side of comparing) send their frames, and of those a map task sends
     the least and greatest per digest, so copies don't meet in one task.
     """
-    spark = texts.sparkSession
     digests = texts.select(hasher()(F.col("text"))["digest"].alias("digest"))
-    held = spark.sparkContext.broadcast(repeated_filter(digests))
-    pack = packer()
-    rows = texts.select("text", hasher()(F.col("text"))["digest"].alias("digest"))
-    bit = bit_of(F.col("digest"))
-    position, bucket = F.bitmap_bit_position(bit), F.bitmap_bucket_number(bit)
-
-    @F.arrow_udf("boolean")
-    def set_in(bucket: pa.Array, position: pa.Array) -> pa.Array:
-        at = bucket.to_numpy(zero_copy_only=False) * 32768 + position.to_numpy(zero_copy_only=False)
-        bits = np.frombuffer(held.value, np.uint8)
-        return pa.array((bits[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1)
-
-    frames = rows.where(set_in(bucket, position)).select("digest", pack(F.col("text"), F.lit(True)).alias("frame"))
+    repeated = digests.groupBy("digest").agg(F.count("*").alias("n")).where(F.col("n") > 1)
+    bitmap = stored(bitmap_of(repeated, "digest"), "bitmap")
+    rows = in_bitmap(texts.select("text", hasher()(F.col("text"))["digest"].alias("digest")), "digest", bitmap)
+    frames = rows.select("digest", packer()(F.col("text"), F.lit(True)).alias("frame"))
     return frames.groupBy("digest").agg(F.min("frame").alias("a"), F.max("frame").alias("z")).where(F.col("a") != F.col("z")).select(F.col("digest").alias("clash"))
 
 

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from spillway.llm.shared import SPACE_WORDS, WordHasher, in_slices, mixed, plain, stored
+from spillway.llm.shared import SPACE_WORDS, WordHasher, bitmap_of, in_bitmap, in_slices, mixed, plain, stored
 
 #: Sketch: logarithm base, rate and number of register values.
 BASE, RATE, TOP = 1.001, 20.0, 65_535
@@ -43,12 +43,10 @@ SIGMAS = 6.0
 SMALL_BUCKET, BLOCK_NODES, BLOCK_BYTES = 16, 640, 8 << 20
 #: Shingles that a block compares at once.
 COLUMNS = 2_048
-#: Bitmap that tells which documents' sets are wanted: bits for each of them, and in all (16 MB).
-BITS_EACH, MOST_BITS = 16, 1 << 27
 #: Rows that reach a Python worker at once: texts, sketches, pairs of whole sets.
 TEXT_ROWS, SKETCH_ROWS, PAIR_ROWS = 500, 1_000, 200
 #: Bytes of text whose words are hashed at once.
-SLICE_BYTES = 1 << 20
+SLICE_BYTES = 1 << 18
 
 
 @dataclass(frozen=True)
@@ -222,30 +220,10 @@ def components(edges: DataFrame) -> DataFrame:
         mark = seen
 
 
-def wanted_filter(ids: DataFrame):
-    """An Arrow UDF on ids that holds for all in ``ids`` (one column) and few others, from a bitmap of bounded size."""
-    (name,) = ids.columns
-    n = min(MOST_BITS, max(1 << 16, 1 << (BITS_EACH * ids.count()).bit_length()))
-    place = lambda column: F.pmod(F.xxhash64(column), F.lit(n))
-    bit = place(F.col(name))
-    rows = ids.groupBy(F.bitmap_bucket_number(bit).alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(bit)).alias("bits"))
-    bits = bytearray(n // 8 + 4096)
-    for r in rows.toLocalIterator():  # 4 KB for each 32768 numbers; number 0 stands in bucket 0, 1 to 32768 in bucket 1
-        bits[r["b"] * 4096 : r["b"] * 4096 + 4096] = r["bits"]
-    held = ids.sparkSession.sparkContext.broadcast(bytes(bits))
-
-    @F.arrow_udf("boolean")
-    def wanted(bucket: pa.Array, position: pa.Array) -> pa.Array:
-        at = bucket.to_numpy(zero_copy_only=False) * 32768 + position.to_numpy(zero_copy_only=False)
-        return pa.array((np.frombuffer(held.value, np.uint8)[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1)
-
-    return lambda column: wanted(F.bitmap_bucket_number(place(column)), F.bitmap_bit_position(place(column)))
-
-
 def whole_sets(named: DataFrame, texts: DataFrame, layout: Layout) -> DataFrame:
     """(node, shingles) of the nodes ``named`` (node, digest, first), stored; made from texts again, as sketches don't hold them."""
-    wanted = wanted_filter(named.select("first"))
-    made = texts.where(wanted(F.col("doc_id"))).select("doc_id", set_maker(layout.size)(F.col("text")).alias("s")).select("doc_id", "s.*")
+    some = in_bitmap(texts, "doc_id", stored(bitmap_of(named, "first"), "bitmap"))
+    made = some.select("doc_id", set_maker(layout.size)(F.col("text")).alias("s")).select("doc_id", "s.*")
     sets = made.join(named, (made.digest == named.digest) & made.doc_id.eqNullSafe(named["first"])).select("node", "shingles")
     return stored(sets, "sets", TEXT_ROWS)
 

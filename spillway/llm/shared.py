@@ -6,12 +6,15 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from spillway.sources.store import fresh as fresh_path
 from spillway.sources.store import root as checkpoint_root
 
 #: Bytes of text that a Python worker handles at once; a longer text is a slice of its own.
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = 1 << 19
+#: Bits of a bitmap that stands for a set of values, 2 MB: its one broadcast has this bound whatever the input.
+BITMAP_BITS = 1 << 24
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -152,3 +155,23 @@ def bounded_batches(spark: SparkSession | None = None, rows: int = TEXT_ROWS) ->
     spark = spark or SparkSession.active()
     if not 0 < int(spark.conf.get(BATCH_ROWS)) <= rows:
         spark.conf.set(BATCH_ROWS, str(rows))
+
+
+def bitmap_of(df: DataFrame, column: str) -> DataFrame:
+    """(bucket, bits): a bitmap of ``BITMAP_BITS`` in rows of 4 KB, with a bit for each value of ``column``."""
+    bit = F.pmod(F.xxhash64(column), F.lit(BITMAP_BITS))
+    return df.groupBy(F.bitmap_bucket_number(bit).alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(bit)).alias("bits"))
+
+
+def in_bitmap(df: DataFrame, column: str, bitmap: DataFrame) -> DataFrame:
+    """The rows of ``df`` whose ``column`` may be in the bitmap: all that are, and few others while it is sparse.
+
+    The bitmap has a fixed greatest size, which is what allows its broadcast.
+    """
+    bit = F.pmod(F.xxhash64(column), F.lit(BITMAP_BITS))
+    place = F.bitmap_bit_position(bit)
+    small = F.broadcast(bitmap.select(F.col("bucket").alias("_bucket"), F.col("bits").alias("_bits")))
+    byte = F.conv(F.hex(F.substring("_bits", (F.floor(place / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    joined = df.withColumn("_place", place).join(small, F.bitmap_bucket_number(bit) == F.col("_bucket"))
+    found = joined.where(F.call_function("shiftright", byte, (F.col("_place") % 8).cast("int")).bitwiseAND(1) == 1)
+    return found.select(*df.columns)
