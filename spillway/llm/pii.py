@@ -8,17 +8,17 @@ and the two are computed in turns. A pattern is trusted if several different
 seeds support it, its confidence is high and its words mostly announce
 identifiers in the corpus at large. Tokens under trusted patterns join the spans.
 
-All of this is DataFrame work; texts are never shuffled. What reaches the
-driver are the trusted patterns, at most ``PATTERNS_PER_KIND`` of each kind.
+All of this is DataFrame work; texts are never shuffled. Patterns stay in
+stored tables of any size; none reach the driver.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from spillway.llm.native_spans import FOUND, SPAN, as_kind, found_in, let
-from spillway.llm.shared import stored
+from spillway.llm.shared import BITMAP_BITS, bitmap_of, stored
 
 KINDS = ("email", "ip", "card", "phone")
 
@@ -31,7 +31,10 @@ PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 
 #: Bootstrapping: turns, different seeds that a pattern needs, least confidence, least share of its words' uses.
 TURNS, LEAST_SEEDS, LEAST_CONFIDENCE, LEAST_SHARE = 3, 4, 0.8, 0.5
-PATTERNS_PER_KIND = 256
+#: Parts into which the candidates of one pattern are dealt when patterns are joined to them.
+SALTS = 16
+#: Bits in a row that Spark's bitmap functions make.
+BUCKET_BITS = 1 << 15
 #: The part of an identifier-like token from its first digit or @ on, and how far its head and context reach (characters).
 TOKEN = r"[0-9@]\S*+"
 CONTEXT = 64
@@ -119,22 +122,60 @@ def scored(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
     return patterns, scores
 
 
-def trusted_patterns(texts: DataFrame, edges: DataFrame, text: str) -> list[tuple[str, str, str]]:
-    """(words, shape, kind) of the patterns that may discover identifiers, the best-supported of each kind."""
-    patterns, _ = scored(edges)
-    best = Window.partitionBy("kind").orderBy(F.desc("seeds"), "words", "shape")
-    near = patterns.where(F.col("confidence") >= LEAST_CONFIDENCE).withColumn("r", F.row_number().over(best)).where(F.col("r") <= PATTERNS_PER_KIND).drop("r")
-    near = stored(near, "near")
-    if near.isEmpty():
-        return []
+def sieve(names: DataFrame, column: str) -> Column:
+    """The bitmap of ``column`` as one constant of at most 2 MB: an array of its buckets, whatever the number of names."""
+    held = F.map_from_entries(F.collect_list(F.struct("bucket", "bits")))
+    buckets = F.sequence(F.lit(1), F.lit(BITMAP_BITS // BUCKET_BITS))
+    return bitmap_of(names, column).agg(F.transform(buckets, lambda b: F.try_element_at(held, b.cast("bigint")))).scalar()
+
+
+def passes(column: str, through: Column) -> Column:
+    """Whether a value may be among the sieve's names: true for all that are."""
+    bit = F.pmod(F.xxhash64(column), F.lit(BITMAP_BITS))
+    place = F.bitmap_bit_position(bit)
+    bits = F.get(through, (F.bitmap_bucket_number(bit) - 1).cast("int"))
+    byte = F.conv(F.hex(F.substring(bits, (F.floor(place / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    return F.coalesce(F.call_function("shiftright", byte, (place % 8).cast("int")).bitwiseAND(1) == 1, F.lit(False))
+
+
+def announcing(texts: DataFrame, edges: DataFrame, words: DataFrame, text: str) -> DataFrame:
+    """Those of ``words`` (one row each) whose places in the corpus are mostly followed by a candidate.
+
+    The words pass as a bitmap of fixed size over the pairs of each text, so only few pairs are aggregated and joined.
+    """
     uses = edges.groupBy("words").agg(F.sum("n").alias("used"))
-    words = F.filter(F.split(F.lower(F.coalesce(F.col(text), F.lit(""))), r"\s+"), lambda w: w != "")
+    split = F.filter(F.split(F.lower(F.coalesce(F.col(text), F.lit(""))), r"\s+"), lambda w: w != "")
     pairs = F.zip_with(F.slice(F.col("w"), 1, F.greatest(F.size("w") - 1, F.lit(0))), F.slice(F.col("w"), 2, F.greatest(F.size("w") - 1, F.lit(0))), lambda a, b: F.concat_ws(" ", a, b))
-    # at most len(KINDS) * PATTERNS_PER_KIND pairs of words
-    named = [r["words"] for r in near.select("words").distinct().collect()]
-    stands = texts.select(words.alias("w")).select(F.explode(pairs).alias("words")).where(F.col("words").isin(named)).groupBy("words").agg(F.count("*").alias("stands"))
-    share = near.join(uses, "words").join(stands, "words").where(F.col("used") >= LEAST_SHARE * F.col("stands"))
-    return sorted((r["words"], r["shape"], r["kind"]) for r in share.select("words", "shape", "kind").collect())
+    met = texts.select(split.alias("w")).select(F.explode(pairs).alias("words")).where(passes("words", sieve(words, "words")))
+    stands = met.groupBy("words").agg(F.count("*").alias("stands"))
+    return words.join(uses, "words").join(stands, "words").where(F.col("used") >= LEAST_SHARE * F.col("stands")).select("words")
+
+
+def trusted_patterns(texts: DataFrame, edges: DataFrame, text: str) -> DataFrame | None:
+    """(words, shape, kind) of all patterns that may discover identifiers, one kind each, as a stored table; None if there are none."""
+    patterns, _ = scored(edges)
+    near = stored(patterns.where(F.col("confidence") >= LEAST_CONFIDENCE), "near")
+    if near.isEmpty():
+        return None
+    sure = near.join(announcing(texts, edges, near.select("words").distinct(), text), "words")
+    best = F.max(F.struct("confidence", "seeds", "kind"))["kind"].alias("kind")
+    return stored(sure.groupBy("words", "shape").agg(best), "trusted")
+
+
+def added_spans(held: DataFrame, trusted: DataFrame) -> DataFrame:
+    """(row, added): the candidates under trusted patterns as spans, for rows that have any.
+
+    A bitmap of the patterns leaves few candidates to explode and shuffle; the
+    join is salted, as one pattern may announce a large share of them.
+    """
+    name = F.concat_ws("\x00", "words", "shape")
+    named = trusted.withColumn("name", name)
+    fresh = held.select("row", F.explode(F.filter("c", lambda c: c["kind"].isNull())).alias("c")).select("row", "c.start", "c.end", "c.words", "c.shape").withColumn("name", name)
+    met = fresh.where(passes("name", sieve(named, "name"))).withColumn("salt", F.pmod(F.xxhash64("row", "start"), F.lit(SALTS)).cast("int"))
+    spread = named.select("name", "kind", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    order = F.array_position(F.array(*map(F.lit, KINDS)), F.col("kind")).cast("int") - 1
+    span = F.struct(F.col("start"), order.alias("order"), F.col("end"), F.col("kind"))
+    return met.join(spread, ["name", "salt"]).groupBy("row").agg(F.array_sort(F.collect_list(span)).cast(SPAN).alias("added"))
 
 
 def spans(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -145,21 +186,15 @@ def spans(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text") -> Dat
     without trusted patterns it is empty. Other columns are not read.
     """
     texts = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("t"))
-    held = texts.withColumn("base", base_spans(F.col("t"))).withColumn("c", candidates(F.col("t"), F.col("base"))).select("doc_id", "base", "c")
+    held = texts.withColumn("base", base_spans(F.col("t"))).withColumn("c", candidates(F.col("t"), F.col("base"))).select(F.monotonically_increasing_id().alias("row"), "doc_id", "base", "c")
     held = stored(held, "pii")
     edges = held.select(F.explode("c").alias("c")).groupBy("c.words", "c.shape", "c.value").agg(F.max("c.kind").alias("kind"), F.count("*").alias("n"))
-    known = trusted_patterns(texts, stored(edges, "edges"), "t")
-    if not known:
-        return held.select("doc_id", "base", F.array().cast(SPAN).alias("added"))
-    kind_of = F.create_map(*(x for w, s, k in known for x in (F.lit(f"{w}\x00{s}"), F.lit(k))))
-    fresh = F.filter("c", lambda c: c["kind"].isNull() & F.try_element_at(kind_of, F.concat_ws("\x00", c["words"], c["shape"])).isNotNull())
-    order = F.create_map(*(x for i, k in enumerate(KINDS) for x in (F.lit(k), F.lit(i))))
-
-    def span(c: Column) -> Column:
-        kind = F.try_element_at(kind_of, F.concat_ws("\x00", c["words"], c["shape"]))
-        return F.struct(c["start"].alias("start"), F.try_element_at(order, kind).alias("order"), c["end"].alias("end"), kind.alias("kind"))
-
-    return held.select("doc_id", "base", F.transform(fresh, span).alias("added"))
+    trusted = trusted_patterns(texts, stored(edges, "edges"), "t")
+    none = F.array().cast(SPAN)
+    if trusted is None or trusted.isEmpty():
+        return held.select("doc_id", "base", none.alias("added"))
+    added = stored(added_spans(held, trusted), "added")
+    return held.select("row", "doc_id", "base").join(added, "row", "left").select("doc_id", "base", F.coalesce("added", none).alias("added"))
 
 
 def redacted(text: Column, found: Column) -> Column:

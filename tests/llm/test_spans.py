@@ -90,6 +90,15 @@ def test_bootstrapped_patterns_find_unseen_identifiers(docs):
     assert not out[101].added and not out[102].added and not out[0].added
 
 
+def test_more_patterns_than_any_bound_find_identifiers(docs):
+    letters = lambda n: "".join(chr(97 + int(c)) for c in f"{n:03}")
+    seeds = [(p * 10 + i, f"near host{letters(p)} 10.0.{i}.7 end") for p in range(300) for i in range(5)]
+    others = [(p * 10 + 9, f"near host{letters(p)} 10.0.300.999 end") for p in range(300)]
+    added = {r.doc_id: r.added for r in pii.spans(docs(seeds + others)).collect()}
+    assert all([(s["kind"], s["start"], s["end"]) for s in added[i]] == [("ip", 13, 25)] for i, _ in others)
+    assert not any(added[i] for i, _ in seeds)
+
+
 def test_redaction(spark):
     row = spark.createDataFrame([("write to ann@x.org now",)], "t string").select(pii.redacted(F.col("t"), pii.base_spans(F.col("t"))).alias("r")).first()
     assert row.r == "write to <email> now"
