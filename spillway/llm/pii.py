@@ -1,7 +1,8 @@
 """Personal data: base patterns, and identifiers found through the contexts of known ones.
 
 Bootstrapping: base spans are the seeds. A lexical pattern is the two words to
-the left of an identifier-like token plus the token's shape. Patterns and
+the left of an identifier plus its shape; an identifier is a base span or an
+identifier-like token, whose groups of digits signs and blanks may join. Patterns and
 token values form a graph; a pattern's confidence is the share of its
 instances' scores, an instance's score grows with its patterns' confidences,
 and the two are computed in turns. A pattern is trusted if several different
@@ -17,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from spillway.llm.native_spans import FOUND, SPAN, as_kind, found_in, let
+from spillway.llm.native_spans import FOUND, SPAN, found_in, let
 from spillway.llm.shared import BITMAP_BITS, bitmap_of, stored
 
 KINDS = ("email", "ip", "card", "phone")
@@ -35,9 +36,14 @@ TURNS, LEAST_SEEDS, LEAST_CONFIDENCE, LEAST_SHARE = 3, 4, 0.8, 0.5
 SALTS = 16
 #: Bits in a row that Spark's bitmap functions make.
 BUCKET_BITS = 1 << 15
-#: The part of an identifier-like token from its first digit or @ on, and how far its head and context reach (characters).
-TOKEN = r"[0-9@]\S*+"
+#: An identifier-like token from its first digit or @ on: groups of digits that signs and blanks join (a dotted quad stands
+#: alone), else the rest of the word. And how far its head and context reach (characters).
+QUAD = r"[0-9]++\.[0-9]++\.[0-9]++\.[0-9]"
+GROUPS = rf"(?!{QUAD})[0-9]++(?:[()./-]++[0-9]++)*+(?![\p{{L}}\p{{N}}@_])"
+TOKEN = rf"{GROUPS}(?:[()./-]*+\x20[\x20()./-]*+{GROUPS})++|[0-9@]\S*+"
 CONTEXT = 64
+#: Code points in a piece of text that contexts are cut from.
+PIECE = 1024
 
 
 def digits(v: Column) -> Column:
@@ -68,42 +74,67 @@ def valid_card(v: Column) -> Column:
     return F.when(F.length(v) > 2 * 19, False).when(F.length(d).between(14, 19), luhn(d)).otherwise(False)
 
 
-def base_spans(text: Column) -> Column:
-    """All base spans of a text, unsorted."""
+def base_found(text: Column) -> Column:
+    """All base spans of a text with their values, unsorted."""
     none = F.array().cast(FOUND)
     email = F.when(F.contains(text, F.lit("@")), found_in(text, EMAIL)).otherwise(none)
     ip = F.filter(found_in(text, IP), lambda s: small_parts(s["value"]))
     card = F.filter(found_in(text, CARD), lambda s: valid_card(s["value"]))
     phone = F.when(F.contains(text, F.lit("+")), F.filter(found_in(text, PHONE), lambda s: F.length(digits(s["value"])).between(10, 15))).otherwise(none)
-    return F.concat(*(as_kind(s, k, i) for i, (k, s) in enumerate(zip(KINDS, (email, ip, card, phone), strict=True))))
+
+    def named(found: Column, kind: str, order: int) -> Column:
+        return F.transform(found, lambda s: F.struct(s["start"].alias("start"), F.lit(order).alias("order"), s["end"].alias("end"), F.lit(kind).alias("kind"), s["value"].alias("value")))
+
+    return F.concat(*(named(s, k, i) for i, (k, s) in enumerate(zip(KINDS, (email, ip, card, phone), strict=True))))
+
+
+def bare_spans(found: Column) -> Column:
+    return F.transform(found, lambda s: F.struct(s["start"].alias("start"), s["order"].alias("order"), s["end"].alias("end"), s["kind"].alias("kind")))
+
+
+def base_spans(text: Column) -> Column:
+    """All base spans of a text, unsorted."""
+    return bare_spans(base_found(text))
 
 
 def shape(token: Column) -> Column:
     return F.regexp_replace(F.regexp_replace(token, "[0-9]+", "9"), "[A-Za-z]+", "a")
 
 
-def left_words(before: Column) -> Column:
-    """The last two words of what stands before a token, lower-cased; null if there are fewer."""
-    words = F.filter(F.split(F.lower(before), r"\s+"), lambda w: w != "")
-    return F.when(F.size(words) >= 2, F.array_join(F.slice(words, -2, 2), " "))
+def words_of(text: Column) -> Column:
+    """Lower-cased words after two empty ones, which stand for the text's start."""
+    return F.concat(F.array(F.lit(""), F.lit("")), F.filter(F.split(F.lower(text), r"\s+"), lambda w: w != ""))
+
+
+def left_words(pieces: Column, start: Column) -> Column:
+    """The last two words before the one in which ``start`` lies, whatever they are; null if the context is too short to hold them."""
+    at = F.floor(start / PIECE).cast("int")
+    left = F.right(F.concat(F.coalesce(F.get(pieces, at - 1), F.lit("")), F.coalesce(F.substring(F.get(pieces, at), F.lit(1), start % PIECE), F.lit(""))), F.lit(CONTEXT))
+    words = words_of(F.regexp_extract(left, r"(?s)^(.*\s)?", 0))
+    return F.when((F.size(words) >= 4) | (start <= CONTEXT), F.array_join(F.slice(words, -2, 2), " "))
 
 
 def candidates(text: Column, base: Column) -> Column:
-    """Identifier-like tokens: ``array<struct<start, end, value, words, shape, kind>>``; kind is that of the base span they overlap, else null."""
+    """Base spans and the identifier-like tokens outside them: ``array<struct<start, end, value, words, shape, kind>>``; a token's kind is null."""
 
-    def told(t: Column) -> Column:
+    def core(t: Column) -> Column:
         head = F.regexp_extract(t["before"], r"(\S*)$", 1)
         whole = F.concat(head, t["value"])
         lead = F.length(F.regexp_extract(whole, r"^([^A-Za-z0-9+]*)", 1))
-        core = F.regexp_replace(F.substring(whole, lead + 1, F.length(whole)), r"[^A-Za-z0-9]++$", "")
-        return let(F.struct((t["start"] - F.length(head) + lead).alias("start"), core.alias("value"), left_words(F.substring(t["before"], F.lit(1), F.length(t["before"]) - F.length(head))).alias("words")), placed)
+        value = F.regexp_replace(F.substring(whole, lead + 1, F.length(whole)), r"[^A-Za-z0-9]++$", "")
+        start = t["start"] - F.length(head) + lead
+        return F.struct(start.alias("start"), (start + F.length(value)).alias("end"), value.alias("value"), F.lit(None).cast("string").alias("kind"))
+
+    def outside(c: Column) -> Column:
+        return (F.length(c["value"]) >= 5) & ~F.exists(base, lambda b: (b["start"] < c["end"]) & (b["end"] > c["start"]))
 
-    def placed(c: Column) -> Column:
-        end = c["start"] + F.length(c["value"])
-        seed = F.filter(base, lambda b: (b["start"] < end) & (b["end"] > c["start"]))
-        return F.struct(c["start"].alias("start"), end.alias("end"), c["value"].alias("value"), c["words"].alias("words"), shape(c["value"]).alias("shape"), F.try_element_at(seed, F.lit(1))["kind"].alias("kind"))
+    def placed(pieces: Column) -> Column:
+        seeds = F.transform(base, lambda b: F.struct(b["start"].alias("start"), b["end"].alias("end"), b["value"].alias("value"), b["kind"].alias("kind")))
+        tokens = F.filter(F.transform(found_in(text, TOKEN, context=CONTEXT), core), outside)
+        return F.transform(F.concat(seeds, tokens), lambda c: F.struct(c["start"].alias("start"), c["end"].alias("end"), c["value"].alias("value"), left_words(pieces, c["start"]).alias("words"), shape(c["value"]).alias("shape"), c["kind"].alias("kind")))
 
-    return F.filter(F.transform(found_in(text, TOKEN, context=CONTEXT), told), lambda c: (F.length(c["value"]) >= 5) & c["words"].isNotNull())
+    pieces = F.regexp_extract_all(text, F.lit(rf"(?s).{{1,{PIECE}}}+"), F.lit(0))
+    return F.filter(let(pieces, placed), lambda c: c["words"].isNotNull())
 
 
 def scored(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -144,8 +175,8 @@ def announcing(texts: DataFrame, edges: DataFrame, words: DataFrame, text: str)
     The words pass as a bitmap of fixed size over the pairs of each text, so only few pairs are aggregated and joined.
     """
     uses = edges.groupBy("words").agg(F.sum("n").alias("used"))
-    split = F.filter(F.split(F.lower(F.coalesce(F.col(text), F.lit(""))), r"\s+"), lambda w: w != "")
-    pairs = F.zip_with(F.slice(F.col("w"), 1, F.greatest(F.size("w") - 1, F.lit(0))), F.slice(F.col("w"), 2, F.greatest(F.size("w") - 1, F.lit(0))), lambda a, b: F.concat_ws(" ", a, b))
+    split = words_of(F.coalesce(F.col(text), F.lit("")))
+    pairs = F.zip_with(F.slice(F.col("w"), F.lit(1), F.size("w") - 1), F.slice(F.col("w"), F.lit(2), F.size("w") - 1), lambda a, b: F.concat_ws(" ", a, b))
     met = texts.select(split.alias("w")).select(F.explode(pairs).alias("words")).where(passes("words", sieve(words, "words")))
     stands = met.groupBy("words").agg(F.count("*").alias("stands"))
     return words.join(uses, "words").join(stands, "words").where(F.col("used") >= LEAST_SHARE * F.col("stands")).select("words")
@@ -186,7 +217,7 @@ def spans(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text") -> Dat
     without trusted patterns it is empty. Other columns are not read.
     """
     texts = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("t"))
-    held = texts.withColumn("base", base_spans(F.col("t"))).withColumn("c", candidates(F.col("t"), F.col("base"))).select(F.monotonically_increasing_id().alias("row"), "doc_id", "base", "c")
+    held = texts.withColumn("b", base_found(F.col("t"))).withColumn("c", candidates(F.col("t"), F.col("b"))).select(F.monotonically_increasing_id().alias("row"), "doc_id", bare_spans(F.col("b")).alias("base"), "c")
     held = stored(held, "pii")
     edges = held.select(F.explode("c").alias("c")).groupBy("c.words", "c.shape", "c.value").agg(F.max("c.kind").alias("kind"), F.count("*").alias("n"))
     trusted = trusted_patterns(texts, stored(edges, "edges"), "t")

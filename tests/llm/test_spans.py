@@ -99,6 +99,19 @@ def test_more_patterns_than_any_bound_find_identifiers(docs):
     assert not any(added[i] for i, _ in seeds)
 
 
+def test_grouped_identifiers_are_seeds_and_candidates(docs):
+    cards = ["4111 1111 1111 1111", "5500 0000 0000 0004", "3400 0000 0000 0000 00", "6011 0000 0000 0004", "4012 8888 8888 1881", "4222 2222 2222 2220", "5105 1051 0510 5100"]
+    valid = [c for c in cards if luhn(re.sub(" ", "", c))]
+    assert len(valid) >= 5
+    rows = [(i, f"room 12 has card number {c} on it") for i, c in enumerate(valid)] + [(50, "room 12 has card number 4111 1111 1111 1112 on it")]
+    rows += [(100 + i, f"7 calls: dial +1 (743) 555-382{i} now") for i in range(6)] + [(150, "7 calls: dial +1 (743) 555-38 now"), (151, "see 1 (743) 555-38 now")]
+    rows += [(200 + i, f"server 10.1.1.{i} is up") for i in range(6)] + [(250, "server 10.1.1.256 is up"), (251, "x server 10.1.1.257 is up")]
+    out = {r.doc_id: [(s["kind"], s["start"], s["end"]) for s in r.added] for r in pii.spans(docs(rows)).collect()}
+    assert out[50] == [("card", 24, 43)] and out[250] == [("ip", 7, 17)]
+    assert out[150] == [("phone", 14, 29)]
+    assert not any(v for i, v in out.items() if i not in (50, 150, 250))
+
+
 def test_redaction(spark):
     row = spark.createDataFrame([("write to ann@x.org now",)], "t string").select(pii.redacted(F.col("t"), pii.base_spans(F.col("t"))).alias("r")).first()
     assert row.r == "write to <email> now"
