@@ -1,13 +1,14 @@
 """Personal data: base patterns, and identifiers found through the contexts of known ones.
 
 Bootstrapping: base spans are the seeds. A lexical pattern is the two words to
-the left of an identifier plus its shape; an identifier is a base span or an
+the left of an identifier plus its loose shape; an identifier is a base span or an
 identifier-like token, whose groups of digits signs and blanks may join. Patterns and
 token values form a graph; a pattern's confidence is the share of its
 instances' scores, an instance's score grows with its patterns' confidences,
 and the two are computed in turns. A pattern is trusted if several different
 seeds support it, its confidence is high and its words mostly announce
-identifiers in the corpus at large. Tokens under trusted patterns join the spans.
+identifiers in the corpus at large. Tokens under trusted patterns join the spans
+and support further patterns, in rounds until no pattern is added.
 
 All of this is DataFrame work; texts are never shuffled. Patterns stay in
 stored tables of any size; none reach the driver.
@@ -98,7 +99,8 @@ def base_spans(text: Column) -> Column:
 
 
 def shape(token: Column) -> Column:
-    return F.regexp_replace(F.regexp_replace(token, "[0-9]+", "9"), "[A-Za-z]+", "a")
+    """A loose class, so that a context can bring in forms that no seed has: with @, digits and signs alone, or others."""
+    return F.when(F.contains(token, F.lit("@")), "@").when(token.rlike(r"\p{L}"), "a9").otherwise("9")
 
 
 def words_of(text: Column) -> Column:
@@ -137,20 +139,25 @@ def candidates(text: Column, base: Column) -> Column:
     return F.filter(let(pieces, placed), lambda c: c["words"].isNotNull())
 
 
-def scored(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Pattern confidences and instance scores after ``TURNS`` turns on the graph ``edges`` (words, shape, value, kind)."""
-    key = ["words", "shape"]
-    seeds = edges.where(F.col("kind").isNotNull()).select("value", "kind", F.lit(1.0).alias("score")).distinct()
-    degree = edges.groupBy(*key).agg(F.count_distinct("value").alias("degree"))
-    support = edges.where(F.col("kind").isNotNull()).groupBy(*key, "kind").agg(F.count_distinct("value").alias("seeds")).where(F.col("seeds") >= LEAST_SEEDS)
-    links = edges.select(*key, "value").distinct()
-    scores, patterns = seeds, None
+KEY = ["words", "shape"]
+
+
+def reached(links: DataFrame, patterns: DataFrame) -> DataFrame:
+    """(value, kind, score) of the instances of patterns."""
+    miss = F.log(F.greatest(1 - F.col("confidence"), F.lit(1e-6)))
+    return links.join(patterns, KEY).groupBy("value", "kind").agg((1 - F.exp(F.sum(miss))).alias("score"))
+
+
+def scored(links: DataFrame, degree: DataFrame, known: DataFrame) -> DataFrame:
+    """(words, shape, kind, seeds, confidence) of the patterns that ``known`` values support, after ``TURNS`` turns on the graph."""
+    support = links.join(known, "value").groupBy(*KEY, "kind").agg(F.count_distinct("value").alias("seeds")).where(F.col("seeds") >= LEAST_SEEDS)
+    support = stored(support, "support")
+    scores, patterns = known, None
     for _ in range(TURNS):
-        mass = links.join(scores, "value").groupBy(*key, "kind").agg(F.sum("score").alias("mass"))
-        patterns = stored(mass.join(degree, key).join(support, [*key, "kind"]).select(*key, "kind", "seeds", (F.col("mass") / F.col("degree")).alias("confidence")), "patterns")
-        reached = links.join(patterns, key).groupBy("value", "kind").agg((1 - F.exp(F.sum(F.log(F.greatest(1 - F.col("confidence"), F.lit(1e-6)))))).alias("score"))
-        scores = seeds.unionByName(reached.join(seeds, ["value", "kind"], "left_anti"))
-    return patterns, scores
+        mass = links.join(scores, "value").groupBy(*KEY, "kind").agg(F.sum("score").alias("mass"))
+        patterns = stored(mass.join(degree, KEY).join(support, [*KEY, "kind"]).select(*KEY, "kind", "seeds", (F.col("mass") / F.col("degree")).alias("confidence")), "patterns")
+        scores = known.unionByName(reached(links, patterns).join(known, ["value", "kind"], "left_anti"))
+    return patterns
 
 
 def sieve(names: DataFrame, column: str) -> Column:
@@ -183,14 +190,31 @@ def announcing(texts: DataFrame, edges: DataFrame, words: DataFrame, text: str)
 
 
 def trusted_patterns(texts: DataFrame, edges: DataFrame, text: str) -> DataFrame | None:
-    """(words, shape, kind) of all patterns that may discover identifiers, one kind each, as a stored table; None if there are none."""
-    patterns, _ = scored(edges)
-    near = stored(patterns.where(F.col("confidence") >= LEAST_CONFIDENCE), "near")
-    if near.isEmpty():
-        return None
-    sure = near.join(announcing(texts, edges, near.select("words").distinct(), text), "words")
-    best = F.max(F.struct("confidence", "seeds", "kind"))["kind"].alias("kind")
-    return stored(sure.groupBy("words", "shape").agg(best), "trusted")
+    """(words, shape, kind, confidence) of all patterns that may discover identifiers, one kind each, as a stored table; None if there are none.
+
+    What trusted patterns discover supports further patterns, in rounds until none is added.
+    """
+    links = edges.select(*KEY, "value")
+    degree = stored(edges.groupBy(*KEY).agg(F.count("*").alias("degree")), "degree")
+    seeds = stored(edges.where(F.col("kind").isNotNull()).select("value", "kind", F.lit(1.0).alias("score")).distinct(), "seeds")
+    known, trusted, sure, n = seeds, None, None, 0
+    while True:
+        near = stored(scored(links, degree, known).where(F.col("confidence") >= LEAST_CONFIDENCE), "near")
+        if near.isEmpty():
+            return trusted
+        if sure is None:
+            likely = edges.groupBy("words").agg(F.count_distinct("value").alias("values")).where(F.col("values") >= LEAST_SEEDS)
+            sure = stored(announcing(texts, edges, stored(likely.select("words"), "likely"), text), "sure")
+        best = F.max(F.struct("confidence", "seeds", "kind"))
+        found = near.join(sure, "words", "left_semi").groupBy(*KEY).agg(best.alias("best")).select(*KEY, "best.kind", "best.confidence")
+        trusted = stored(found if trusted is None else trusted.unionByName(found.join(trusted, KEY, "left_anti")), "trusted")
+        before, n = n, trusted.count()
+        if n == before:
+            return trusted
+        fresh = stored(reached(links, trusted).join(seeds, "value", "left_anti"), "accepted")
+        if fresh.isEmpty():
+            return trusted
+        known = seeds.unionByName(fresh)
 
 
 def added_spans(held: DataFrame, trusted: DataFrame) -> DataFrame:

@@ -112,6 +112,16 @@ def test_grouped_identifiers_are_seeds_and_candidates(docs):
     assert not any(v for i, v in out.items() if i not in (50, 150, 250))
 
 
+def test_discovered_identifiers_bring_in_patterns_and_unseen_forms(docs):
+    rows = [(i, f"contact address ann{i}@mail.org today") for i in range(8)] + [(20 + i, f"contact address user{i}@localhost today") for i in range(4)]
+    rows += [(30 + i, f"login name user{i}@localhost today") for i in range(4)] + [(34, "login name other@intranet today"), (40, "lone more@intranet today")]
+    rows += [(50 + i, f"dial number +1 (743) 555-382{i} now") for i in range(6)] + [(60, "dial number 743 555-3829 now")]
+    out = {r.doc_id: [(s["kind"], s["start"], s["end"]) for s in r.added] for r in pii.spans(docs(rows)).collect()}
+    assert all(out[20 + i] == [("email", 16, 31)] and out[30 + i] == [("email", 11, 26)] for i in range(4))
+    assert out[34] == [("email", 11, 25)] and out[60] == [("phone", 12, 24)]
+    assert not out[40] and not any(out[i] for i in (*range(8), *range(50, 56)))
+
+
 def test_redaction(spark):
     row = spark.createDataFrame([("write to ann@x.org now",)], "t string").select(pii.redacted(F.col("t"), pii.base_spans(F.col("t"))).alias("r")).first()
     assert row.r == "write to <email> now"
