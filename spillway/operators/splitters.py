@@ -13,6 +13,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from spillway.operators import exchange
+
 #: Keys drawn per destination, before the logarithmic factor, and how uneven destinations may be.
 OVERSAMPLE, SLACK = 64, 0.2
 
@@ -75,6 +77,11 @@ def range_destination(df: DataFrame, by: list[str], splitters: DataFrame, name:
 
 
 def exact_splitters(df: DataFrame, by: str, p_count: int) -> DataFrame:
-    """The keys at ranks ceil(i * n / P), for checks on small tables."""
-    q = df.agg(F.percentile_approx(by, [i / p_count for i in range(1, p_count)], 1_000_000).alias("q"))
-    return q.select(F.posexplode("q").alias("part", "splitter"))
+    """The keys at ranks ceil(i * n / P), from the global ranks of a sample sort: exact at every size. Null keys don't count."""
+    keys_ = df.select(by).where(F.col(by).isNotNull())
+    placed = range_destination(keys_, [by], sample_splitters(keys_, [by], p_count))
+    counts = exchange.dest_counts(placed)
+    n = counts.agg(F.sum("n")).first()[0] or 0
+    ranked = exchange.global_rank(exchange.send(placed, p_count).sortWithinPartitions(by), counts)
+    wanted = df.sparkSession.createDataFrame([(i - 1, -(-i * n // p_count)) for i in range(1, p_count)], "part int, wanted bigint")
+    return ranked.join(F.broadcast(wanted), F.col("rank") == F.col("wanted")).select("part", F.col(by).alias("splitter"))

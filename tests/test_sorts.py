@@ -271,3 +271,10 @@ def test_inputs_have_unique_orders(spark, sf):
     for name, what in INPUTS.items():
         df = sort_input(spark, sf, name)
         assert df.select(*what.ties).distinct().count() == df.count()
+
+
+def test_exact_splitters_above_a_million_rows(spark):
+    n, p = 5_000_011, 7  # a prime, so that the keys are a permutation of 0..n-1
+    df = spark.range(n).select(((F.col("id") * 2_654_435) % n).alias("k"))
+    got = {r.part: r.splitter for r in splitters.exact_splitters(df, "k", p).collect()}
+    assert got == {i - 1: -(-i * n // p) - 1 for i in range(1, p)}
