@@ -31,16 +31,30 @@ def odd_texts():
 def test_tokens_are_the_librarys(codec):
     for t in odd_texts():
         want = codec.whole.encode(t, add_special_tokens=False).ids
-        assert codec.by_pieces(t).tolist() == want
         assert np.frombuffer(codec.encode_all([t])[0], "<u4").tolist() == want
         assert codec.decode(np.array(want)) == codec.whole.decode(want, skip_special_tokens=False)
 
 
-def test_joins_agree_for_any_cut(codec):
-    s = "abcdeftionthe" * 40
-    want = codec.symbols(s)
-    for mid in range(1, len(s), 37):
-        assert codec.join(s, codec.symbols(s[:mid]), 0, mid, codec.symbols(s[mid:]), mid, len(s)) == want
+PIECES = ["a", "b", "the", "'s", "'re", "'", "s", "re", " ", "  ", "\n", "\t", "1", "23", "!", "...", "é", "ß", "日", "😀", "\u3000", "\u00a0", "½", "٣", "<|endoftext|>", "<", "|>", "x" * 70, " " * 80, "!" * 90, "1" * 75, "'" * 66, "日" * 50, "e\u0301", "\r\n", "\x00", "\u0085", "ǅ"]
+
+
+@pytest.mark.parametrize("leaf", [1, 2, 7, 64])
+def test_any_cuts_give_the_librarys_tokens(leaf):
+    r = random.Random(leaf)
+    small = bpe.Codec(PATH, leaf=leaf, threads=2)
+    texts = ["".join(r.choice(PIECES) for _ in range(r.randint(0, 60))) for _ in range(300)]
+    for t, got, want in zip(texts, small.encode_all(texts), small.whole.encode_batch(texts, add_special_tokens=False), strict=True):
+        assert np.frombuffer(got, "<u4").tolist() == want.ids, t
+
+
+def test_every_text_passes_the_tree(spark, sf):
+    """Each text of the table is cut into its leaves, and each cut is joined."""
+    texts = [r.text or "" for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    codec = bpe.Codec(PATH)
+    got = codec.encode_all(texts)
+    assert codec.joins == sum(max(0, -(-len(t) // bpe.LEAF) - 1) for t in texts) > len(texts)
+    assert sum(len(t) > bpe.LEAF for t in texts) > 0.8 * len(texts)
+    assert [np.frombuffer(x, "<u4").tolist() for x in got] == [e.ids for e in codec.whole.encode_batch(texts, add_special_tokens=False)]
 
 
 def test_op10_on_the_table(spark, sf, codec):
