@@ -85,13 +85,13 @@ def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     warc.write_archive(table(spark, sf_dir, "pages"), path)
     records = warc.read_archive(spark, path)
     read = cut(records.select(F.col("page_id").cast("bigint").alias("page_id"), "record_type", F.col("refers_to").cast("bigint").alias("refers_to"), "declared_digest", "digest", F.octet_length("payload").cast("bigint").alias("n")))
-    own = read.where("record_type = 'response'")
-    stored = own.select(F.col("page_id").alias("stored"), F.col("digest").alias("stored_digest"), F.col("n").alias("stored_n")).distinct()
-    again = read.where("record_type = 'revisit'").join(stored, (F.col("refers_to") == F.col("stored")) & (F.col("declared_digest") == F.col("stored_digest")), "left")
-    columns = ["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"]
-    return own.select("page_id", F.col("n").alias("payload_bytes"), F.col("digest").alias("payload_digest"), "record_type", "refers_to").unionByName(
-        again.select("page_id", F.col("stored_n").alias("payload_bytes"), F.col("stored_digest").alias("payload_digest"), "record_type", "refers_to").select(columns)
-    )
+    own, again = read.where("record_type = 'response'"), read.where("record_type = 'revisit'")
+    named = again.select("refers_to", F.col("declared_digest").alias("digest")).distinct()
+    held = named.join(own.select(F.col("page_id").alias("refers_to"), "digest", "n").distinct(), ["refers_to", "digest"])
+    revisits = again.select("page_id", F.col("declared_digest").alias("digest"), "record_type", "refers_to")
+    told = warc.dealt_join(revisits, held, ["refers_to", "digest"], F.xxhash64("page_id"), "left")
+    columns = ["page_id", F.col("n").alias("payload_bytes"), F.col("digest").alias("payload_digest"), "record_type", "refers_to"]
+    return own.select(columns).unionByName(told.select(columns))
 
 
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

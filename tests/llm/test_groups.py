@@ -1,10 +1,14 @@
 """Near copies, shared lines, benchmark passages, archives and the pipeline."""
 
 import base64
+import datetime
+import glob
 import hashlib
 import random
 import re
+import zlib
 from collections import defaultdict
+from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
@@ -246,10 +250,57 @@ def test_missing_segments_are_reported(spark, tmp_path):
     (r,) = warc.reassembled(records.where("segment <> 2")).collect()
     assert not r.complete and r.block is None
     assert warc.unchunked(warc.chunked(b"abc" * 9_999)) == b"abc" * 9_999
+    shorter = records.where("segment <= 2").withColumn("total_length", F.lit(9_999).cast("bigint"))
+    assert not warc.reassembled(shorter).first().complete  # the numbers run on, the total length doesn't agree
     with pytest.raises(ValueError):
         warc.unchunked(b"5\r\nab\r\n0\r\n\r\n")
 
 
+def test_records_are_members_with_the_required_headers(spark, tmp_path):
+    path, when = str(tmp_path / "members"), datetime.datetime(2020, 1, 2, 3, 4, 5, tzinfo=datetime.UTC)
+    rows = [(i, f"http://a/{i}", "x" * n) for i, n in enumerate((0, 10, 3_000, 3_000, 70_000))] + [(9, "http://a/9", "x" * 3_000), (9, "http://a/9", "other")]
+    warc.write_archive(spark.createDataFrame(rows, "page_id bigint, url string, html string"), path, date=when)
+    members = []
+    for name in sorted(glob.glob(f"{path}/part-*")):
+        data = Path(name).read_bytes()
+        while data:
+            code = zlib.decompressobj(31)
+            members.append(code.decompress(data))
+            data = code.unused_data
+            assert code.eof
+    assert len(members) == warc.read_records(spark, path).count() > len(rows)
+    for m in members:
+        head, _, block = m.partition(b"\r\n\r\n")
+        named = dict(line.split(": ", 1) for line in head.decode().split("\r\n")[1:])
+        assert head.startswith(b"WARC/1.1\r\n") and named["WARC-Date"] == "2020-01-02T03:04:05Z" and named["WARC-Record-ID"].startswith("<urn:uuid:")
+        assert len(block) == int(named["Content-Length"]) + 4 and block.endswith(b"\r\n\r\n")
+        assert (named.get("Content-Type") == "application/http;msgtype=response") == (named["WARC-Type"] != "continuation")
+    got = warc.read_archive(spark, path).collect()
+    assert sorted((int(r.page_id), r.record_type, r.complete) for r in got) == sorted((i, "revisit" if i in (3, 9) and len(h) == 3_000 else "response", True) for i, _, h in rows)
+    plain = str(tmp_path / "plain.warc")
+    Path(plain).write_bytes(b"".join(members))
+    assert warc.read_records(spark, plain).count() == len(members)
+    Path(plain).write_bytes(Path(sorted(glob.glob(f"{path}/part-*"))[0]).read_bytes()[:-9])
+    with pytest.raises(Exception, match="ends inside|shorter"):
+        warc.read_records(spark, plain).collect()
+
+
+def test_empty_archive(spark, tmp_path):
+    warc.write_archive(spark.createDataFrame([], "page_id bigint, url string, html string"), str(tmp_path / "none"))
+    assert warc.read_archive(spark, str(tmp_path / "none")).count() == 0
+
+
+def test_most_pages_are_segmented(spark, tmp_path):
+    """With the query's own segment size most pages have continuation records, and each is whole after reassembly."""
+    pages, path = spark.read.parquet("/root/testdata/sf0.01/pages.parquet"), str(tmp_path / "all")
+    warc.write_archive(pages, path)
+    records = warc.read_records(spark, path).where("record_type <> 'revisit'")
+    per = [r.n for r in records.groupBy("page_id").agg(F.max(F.coalesce("segment", F.lit(1))).alias("n")).collect()]
+    assert sum(n > 1 for n in per) > 0.8 * len(per) and max(per) > 10
+    assert records.where("total_length is not null").count() == sum(n > 1 for n in per)
+    assert warc.read_archive(spark, path).where("not complete or (payload is not null and digest <> declared_digest)").count() == 0
+
+
 def test_op8_on_the_table(spark, sf):
     pages = {r.page_id: (r.html or "").encode() for r in spark.read.parquet(f"{sf}/pages.parquet").collect()}
     first = {}
