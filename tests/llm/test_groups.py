@@ -6,6 +6,7 @@ import glob
 import hashlib
 import random
 import re
+import tracemalloc
 import zlib
 from collections import defaultdict
 from pathlib import Path
@@ -216,6 +217,49 @@ def test_longest_match_and_empty_tables(docs, spark):
     assert decontaminate.decontaminate(docs([(1, passage)]), bench.limit(0)).count() == 1
 
 
+def test_suffix_arrays_are_in_full_order():
+    r = np.random.default_rng(1)
+    for kinds, n in ((2, 60), (3, 200), (1, 50)):
+        code = r.integers(0, kinds + 1, n).astype(np.uint32)
+        code[-1] = 0
+        s = decontaminate.Sequence(code)
+        suffix = lambda i: code[i : i + s.run[i]].tolist()  # noqa: B023, E731
+        for least in (1, 3):
+            runs = [i for i in range(n) if code[i] and len(max((suffix(j) for j in range(i + 1) if code[j : i + 1].all()), key=len)) >= least]
+            got = s.suffix_array(least, 2).tolist()
+            assert sorted(got) == runs and [suffix(i) for i in got] == sorted(suffix(i) for i in runs)
+
+
+def test_longest_matches_equal_brute_force(docs, spark):
+    r = random.Random(6)
+    items = [(i, " ".join(r.choice("abc") for _ in range(r.randint(4, 40)))) for i in range(6)]
+    rows = [(i, " ".join(r.choice("abcd") for _ in range(60)) + f" {items[i][1]} " * (i % 2)) for i in range(6)]
+    bench = spark.createDataFrame(items, "item_id bigint, text string")
+    for block_bytes in (1 << 20, 60):
+        for row in decontaminate.contamination(docs(rows), bench, window=4, block_bytes=block_bytes).collect():
+            words, end, want = rows[row.doc_id][1].split(), 0, []
+            for i in range(len(words)):
+                best = max((k for _, t in items for j in range(len(t.split())) for k in range(len(t.split()) - j + 1) if words[i : i + k] == t.split()[j : j + k]), default=0)
+                if best >= 4 and i + best > end:
+                    end = i + best
+                    want.append((i, best))
+            assert [(m.doc_word, m.n_words) for m in row.matches] == want
+            for m in row.matches:
+                assert dict(items)[int(m["item"])].split()[m.item_word : m.item_word + m.n_words] == words[m.doc_word : m.doc_word + m.n_words]
+
+
+def test_repetitive_texts_stay_small():
+    """A text of one word against an item of the same word: places are never multiplied by windows."""
+    tests = decontaminate.TestSuffixes.build([("1", "ha " * 10_000), ("2", "ha " * 9)], 10)
+    tracemalloc.start()
+    out = decontaminate.matches_of(pa.array(["ha " * 100_000, "x ha"]), WordHasher(decontaminate.ALNUM_WORDS), tests, decontaminate.Sequence(tests.code)).to_pylist()
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 300 << 20, peak
+    assert out[0]["items"] == ["1", "2"] and out[0]["hits"] == [{"first": 0, "after": 100_000}] and out[1]["items"] == []
+    assert [(m["doc_word"], m["n_words"]) for m in out[0]["matches"]] == [(i, 10_000) for i in range(90_001)]
+
+
 def html_pages():
     big = "<p>" + "é😀x" * 3_000
     return [(0, "http://a/", "<p>one"), (1, "http://b/", "<p>one"), (2, "http://c/\r\nX: y", None), (3, None, ""), (4, "http://d/", big), (5, "http://e/", big), (6, "http://f/", "WARC/1.1\r\n\r\n0\r\n\r\n"), (7, "u", "a\r\n\r\n"), (7, "u", "a\r\n\r\n")]
