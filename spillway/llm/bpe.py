@@ -26,6 +26,7 @@ import os
 import re
 from collections.abc import Iterator
 from concurrent.futures import ThreadPoolExecutor
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -74,7 +75,7 @@ class Codec:
 
     def __init__(self, path: str, leaf: int = LEAF, threads: int = THREADS):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # threads are this class's own
-        self.leaf, self.threads, self.joins = leaf, threads, 0
+        self.leaf, self.threads, self.joins, self.pool = leaf, threads, 0, None
         self.whole = Tokenizer.from_file(path)
         self.whole.no_truncation()
         self.whole.no_padding()
@@ -82,11 +83,7 @@ class Codec:
         self.special = {t.content: i for i, t in self.whole.get_added_tokens_decoder().items()}
         self.marks = re.compile("|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) or r"(?!)")
         self.symbol_of = byte_symbols()
-        byte_of = {c: b for b, c in enumerate(self.symbol_of)}
-        n = self.whole.get_vocab_size()
-        self.bytes_of = [b""] * n
-        for token, i in self.whole.get_vocab().items():
-            self.bytes_of[i] = token.encode() if token in self.special else bytes(byte_of[c] for c in token)
+        self.bytes_of = token_bytes(self.whole.get_vocab(), set(self.special))
         self.classes = Classes(self.whole.pre_tokenizer)
         self.fast = self._ranked(path)
 
@@ -133,9 +130,9 @@ class Codec:
         share = -(-len(leaves) // self.threads)
         if self.threads < 2 or share < 64:
             return [self.ids(s) for s in leaves]
-        with ThreadPoolExecutor(self.threads) as pool:
-            shares = pool.map(lambda k: [self.ids(s) for s in leaves[k * share : (k + 1) * share]], range(self.threads))
-            return [ids for part in shares for ids in part]
+        self.pool = self.pool or ThreadPoolExecutor(self.threads)  # the same threads for all batches: encoders keep caches by thread
+        shares = self.pool.map(lambda k: [self.ids(s) for s in leaves[k * share : (k + 1) * share]], range(self.threads))
+        return [ids for part in shares for ids in part]
 
     def ids(self, s: str) -> list[int]:
         """The ids of a text without special tokens, in one go."""
@@ -222,8 +219,35 @@ class Codec:
         return kinds == {"N"} or kinds <= {"S", "A"}
 
     def decode(self, ids: np.ndarray) -> str:
-        get = self.bytes_of
-        return b"".join([get[i] for i in ids.tolist()]).decode("utf-8", "replace")
+        return decoded(self.bytes_of, ids)
+
+
+def decoded(bytes_of: list[bytes], ids: np.ndarray) -> str:
+    return b"".join([bytes_of[i] for i in ids.tolist()]).decode("utf-8", "replace")
+
+
+def token_bytes(vocabulary: dict[str, int], special: set[str]) -> list[bytes]:
+    """The bytes of each id."""
+    byte_of = {c: b for b, c in enumerate(byte_symbols())}
+    out = [b""] * (max(vocabulary.values(), default=-1) + 1)
+    for token, i in vocabulary.items():
+        out[i] = token.encode() if token in special else bytes(byte_of[c] for c in token)
+    return out
+
+
+@lru_cache(2)
+def opened(path: str, leaf: int, threads: int) -> Codec:
+    """A worker process serves many tasks; it opens a vocabulary once."""
+    return Codec(path, leaf, threads)
+
+
+@lru_cache(2)
+def bytes_by_id(path: str) -> list[bytes]:
+    """What decoding needs of a vocabulary file."""
+    with open(path, encoding="utf-8") as f:
+        told = json.load(f)
+    added = {t["content"]: t["id"] for t in told.get("added_tokens", [])}
+    return token_bytes(told["model"]["vocab"] | added, set(added))
 
 
 def byte_symbols() -> list[str]:
@@ -249,7 +273,7 @@ def encoder(path: str, leaf: int = LEAF, threads: int = THREADS):
 
     @F.arrow_udf("binary")
     def encode(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        codec = Codec(path, leaf, threads)
+        codec = opened(path, leaf, threads)
         for batch in batches:
             for part in in_slices(plain(batch), RESULT_BYTES):
                 yield pa.array(codec.encode_all(part.to_pylist()), pa.binary())
@@ -267,9 +291,9 @@ def decoder(path: str):
 
     @F.arrow_udf("string")
     def decode(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
-        codec = Codec(path)
+        bytes_of = bytes_by_id(path)
         for batch in batches:
             for at in range(0, len(batch), DECODE_ROWS):
-                yield pa.array([None if x is None else codec.decode(np.frombuffer(x, "<u4")) for x in batch.slice(at, DECODE_ROWS).to_pylist()], pa.string())
+                yield pa.array([None if x is None else decoded(bytes_of, np.frombuffer(x, "<u4")) for x in batch.slice(at, DECODE_ROWS).to_pylist()], pa.string())
 
     return decode
