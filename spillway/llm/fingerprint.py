@@ -21,7 +21,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from spillway.llm.shared import bitmap_of, bounded_batches, in_bitmap, stored
+from spillway.llm.shared import bitmap_of, bounded_batches, free_names, in_bitmap, stored
 
 FRAME_LEVEL = 3
 
@@ -69,6 +69,16 @@ def collided(texts: DataFrame) -> DataFrame:
     return frames.groupBy("digest").agg(F.min("frame").alias("a"), F.max("frame").alias("z")).where(F.col("a") != F.col("z")).select(F.col("digest").alias("clash"))
 
 
+def all_clashes(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """The digests (``clash``) under which different canonical texts stand among ``texts`` and the edited texts of ``pairs``.
+
+    Texts are compared byte for byte; edited texts, which stand nowhere, by SHA-256.
+    """
+    edited = pairs.select(F.col("edited_digest").alias("clash"), F.col("edited_sha").alias("sha"))
+    both = pairs.select(F.col("digest").alias("clash"), "sha").unionByName(edited).groupBy("clash").agg(F.min("sha").alias("a"), F.max("sha").alias("z"))
+    return both.where("a <> z").select("clash").unionByName(collided(texts)).distinct()
+
+
 def packer():
     """An Arrow UDF (text, whether to make it canonical first) -> zstandard frame."""
 
@@ -89,11 +99,13 @@ def named(fp: Column, sha: Column, clash: Column) -> Column:
 def fingerprints(docs: DataFrame, *, text: str = "text") -> DataFrame:
     """``docs`` with a column ``fingerprint`` (one of that name is replaced); equal exactly for equal canonical texts.
 
-    Null reads as empty. All other columns and rows stay.
+    Null reads as empty. All other columns and rows stay, whatever their names.
     """
-    clashes = collided(docs.select(F.col(text).alias("text")))
-    out = docs.drop("fingerprint").withColumn("_h", hasher()(F.col(text))).join(clashes, F.col("_h.digest") == F.col("clash"), "left")
-    return out.withColumn("fingerprint", named(F.col("_h.digest"), F.col("_h.sha"), F.col("clash"))).drop("_h", "clash")
+    h, clash = free_names(docs, "h", "clash")
+    clashes = collided(docs.select(F.col(text).alias("text"))).withColumnRenamed("clash", clash)
+    out = docs.drop("fingerprint").withColumn(h, hasher()(F.col(text)))
+    out = out.join(clashes, F.col(h)["digest"] == F.col(clash), "left")
+    return out.withColumn("fingerprint", named(F.col(h)["digest"], F.col(h)["sha"], F.col(clash))).drop(h, clash)
 
 
 def copy_groups(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text") -> DataFrame:

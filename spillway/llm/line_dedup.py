@@ -1,10 +1,11 @@
 """Lines that many documents share, dropped from all but one of them.
 
 Line hashes are range-partitioned and sorted by hash, then by document from
-the largest down, so each group's first row names the document that keeps the
-line. Before that shuffle the rows of a hash are summed up in a fixed number
-of salted parts, so a line that a third of the documents hold is no larger a
-group than any other. The result is a sparse bitmap of kept lines for each
+the largest down and by position, so each group's first row names the document
+that keeps the line and where it first stands there. Before that shuffle the
+rows of a hash are summed up in a fixed number of salted parts, so a line that
+a third of the documents hold is no larger a group than any other; where lines
+meet the shared hashes, the rows of such a line are dealt into parts. The result is a sparse bitmap of kept lines for each
 document that loses some; texts are touched only when it is applied.
 """
 
@@ -14,7 +15,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from spillway.llm.native_spans import let
-from spillway.llm.shared import stored
+from spillway.llm.shared import HOT_ROWS, dealt_join, free_names, stored
 
 LEAST_CHARS, LEAST_DOCS = 20, 3
 SALTS = 32
@@ -42,13 +43,15 @@ def occurrences(docs: DataFrame, *, doc_id: str, text: str, least_chars: int) ->
 
 
 def shared_keys(rows: DataFrame, *, least_docs: int) -> DataFrame:
-    """(a, b, keeper): the hashes that at least ``least_docs`` documents hold, and the largest id among them."""
+    """(a, b, keeper, first_line, docs): the hashes that at least ``least_docs`` documents hold, the largest id among them, where the line first stands there, and how many hold it."""
     salt = F.pmod(F.coalesce(F.xxhash64("doc_id"), F.lit(0)), F.lit(SALTS))
-    parts = rows.select("a", "b", "doc_id", "t").distinct().groupBy("a", "b", salt.alias("salt")).agg(F.count("*").alias("n"), F.max("doc_id").alias("top"))
-    dealt = parts.repartitionByRange("a").sortWithinPartitions("a", "b", F.desc_nulls_last("top"))
-    group = Window.partitionBy("a", "b").orderBy(F.desc_nulls_last("top"))
-    first = dealt.withColumn("docs", F.sum("n").over(Window.partitionBy("a", "b"))).withColumn("at", F.row_number().over(group))
-    return first.where((F.col("at") == 1) & (F.col("docs") >= least_docs)).select("a", "b", F.col("top").alias("keeper"))
+    once = rows.groupBy("a", "b", "doc_id", "t").agg(F.min("line").alias("line"))
+    parts = once.groupBy("a", "b", salt.alias("salt")).agg(F.count("*").alias("n"), F.max(F.struct("doc_id", (-F.col("line")).alias("back"))).alias("last"))
+    parts = parts.select("a", "b", "n", F.col("last.doc_id").alias("top"), (-F.col("last.back")).alias("line"))
+    order = [F.desc_nulls_last("top"), F.asc("line")]
+    dealt = parts.repartitionByRange("a").sortWithinPartitions("a", "b", *order)
+    first = dealt.withColumn("docs", F.sum("n").over(Window.partitionBy("a", "b"))).withColumn("at", F.row_number().over(Window.partitionBy("a", "b").orderBy(*order)))
+    return first.where((F.col("at") == 1) & (F.col("docs") >= least_docs)).select("a", "b", F.col("top").alias("keeper"), F.col("line").alias("first_line"), "docs")
 
 
 def keep_bitmaps(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", least_chars: int = LEAST_CHARS, least_docs: int = LEAST_DOCS) -> DataFrame:
@@ -62,7 +65,8 @@ def keep_bitmaps(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text",
     """
     rows = stored(occurrences(docs, doc_id=doc_id, text=text, least_chars=least_chars), "occurrences")
     shared = stored(shared_keys(rows, least_docs=least_docs), "lines")
-    lost = rows.join(shared, ["a", "b"]).where(~F.col("doc_id").eqNullSafe(F.col("keeper")))
+    hot = shared.where(F.col("docs") >= HOT_ROWS)
+    lost = dealt_join(rows, shared.drop("first_line", "docs"), ["a", "b"], F.xxhash64("doc_id", "line"), hot).where(~F.col("doc_id").eqNullSafe(F.col("keeper")))
     words = lost.groupBy("doc_id", "t", F.floor(F.col("line") / 64).cast("int").alias("word")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("bigint"), (F.col("line") % 64).cast("int"))).alias("lost"))
     return words.groupBy("doc_id", "t").agg(F.array_sort(F.collect_list(F.struct("word", F.bitwise_not("lost").alias("bits")))).alias("keep"))
 
@@ -86,14 +90,16 @@ def n_lost(keep: Column) -> Column:
     return F.coalesce(F.aggregate(keep, F.lit(0).cast("bigint"), lambda n, w: n + F.bit_count(F.bitwise_not(w["bits"]))), F.lit(0).cast("bigint"))
 
 
-def with_bitmaps(docs: DataFrame, bitmaps: DataFrame, *, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``docs`` with a column ``_keep``: its bitmap, or null if it loses nothing."""
-    small = bitmaps.select(F.col("doc_id").alias("_id"), F.col("t").alias("_t"), F.col("keep").alias("_keep"))
-    return docs.join(small, F.col(doc_id).eqNullSafe(F.col("_id")) & (F.xxhash64(F.col(text)) == F.col("_t")), "left").drop("_id", "_t")
+def with_bitmaps(docs: DataFrame, bitmaps: DataFrame, keep: str, *, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """``docs`` with a new column ``keep``: its bitmap, or null if it loses nothing. All names of other columns are allowed."""
+    one, two = free_names(docs.withColumn(keep, F.lit(0)), "id", "t")
+    small = bitmaps.select(F.col("doc_id").alias(one), F.col("t").alias(two), F.col("keep").alias(keep))
+    return docs.join(small, F.col(doc_id).eqNullSafe(F.col(one)) & (F.xxhash64(F.col(text)) == F.col(two)), "left").drop(one, two)
 
 
 def drop_shared_lines(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", **limits) -> DataFrame:
     """``docs`` with shared lines taken out of ``text``; a null text stays null; other columns and all rows stay."""
-    marked = with_bitmaps(docs, stored(keep_bitmaps(docs, doc_id=doc_id, text=text, **limits), "keep"), doc_id=doc_id, text=text)
-    new = F.when(F.col("_keep").isNull(), F.col(text)).otherwise(kept_text(F.col(text), F.col("_keep")))
+    (keep,) = free_names(docs, "keep")
+    marked = with_bitmaps(docs, stored(keep_bitmaps(docs, doc_id=doc_id, text=text, **limits), "keep"), keep, doc_id=doc_id, text=text)
+    new = F.when(F.col(keep).isNull(), F.col(text)).otherwise(kept_text(F.col(text), F.col(keep)))
     return marked.withColumn(text, new).select(*docs.columns)

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from spillway.llm.shared import SPACE_WORDS, WordHasher, bitmap_of, in_bitmap, in_slices, mixed, plain, stored
+from spillway.llm.shared import HOT_ROWS, SPACE_WORDS, WordHasher, bitmap_of, dealt_join, free_names, in_bitmap, in_slices, mixed, plain, stored
 
 #: Sketch: logarithm base, rate and number of register values.
 BASE, RATE, TOP = 1.001, 20.0, 65_535
@@ -228,19 +228,25 @@ def whole_sets(named: DataFrame, texts: DataFrame, layout: Layout) -> DataFrame:
     return stored(sets, "sets", TEXT_ROWS)
 
 
+def hot_ends(pairs: DataFrame, end: str) -> DataFrame:
+    """The nodes at which so many pairs end that their rows are dealt into parts."""
+    return pairs.groupBy(end).agg(F.count("*").alias("n")).where(F.col("n") >= HOT_ROWS).select(end)
+
+
 def confirmed(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, layout: Layout) -> DataFrame:
     """Of the ``pairs`` (a, b) of nodes those whose full sets are similar enough, stored."""
     side = lambda x: nodes.select(F.col("node").alias(x), F.col("n").alias(f"n_{x}"), F.col("registers").alias(f"r_{x}"))
     s = layout.percent / 100
     least = s - SIGMAS * math.sqrt(s * (1 - s) / layout.registers)
-    close = pairs.join(side("a"), "a").join(side("b"), "b").where(F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * layout.percent)
+    hot = hot_ends(pairs, "b")
+    close = dealt_join(pairs.join(side("a"), "a"), side("b"), ["b"], F.xxhash64("a"), hot).where(F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * layout.percent)
     close = stored(close.where(estimator(layout)(F.col("r_a"), F.col("r_b"), F.col("n_a"), F.col("n_b")) >= least).select("a", "b"), "close", SKETCH_ROWS)
     if close.isEmpty():
         return close
     used = close.select(F.col("a").alias("node")).unionByName(close.select(F.col("b").alias("node"))).distinct()
     sets = whole_sets(stored(nodes.join(used, "node").select("node", "digest", "first"), "used"), texts, layout)
     of = lambda x: sets.select(F.col("node").alias(x), F.col("shingles").alias(f"s_{x}"))
-    both = close.join(of("a"), "a").join(of("b"), "b").select("a", "b", (F.octet_length("s_a") / 8 + F.octet_length("s_b") / 8).cast("bigint").alias("n"), shared("s_a", "s_b").alias("both"))
+    both = dealt_join(close.join(of("a"), "a"), of("b"), ["b"], F.xxhash64("a"), hot).select("a", "b", (F.octet_length("s_a") / 8 + F.octet_length("s_b") / 8).cast("bigint").alias("n"), shared("s_a", "s_b").alias("both"))
     return stored(both.where(F.col("both") * 100 >= (F.col("n") - F.col("both")) * layout.percent).select("a", "b").distinct(), "links", PAIR_ROWS)
 
 
@@ -324,16 +330,18 @@ def relabelled(labels: DataFrame, links: DataFrame) -> DataFrame:
     if links.isEmpty():
         return labels
     end = lambda x: labels.select(F.col("node").alias(x), F.col("comp").alias(f"c_{x}"))
-    edges = links.join(end("a"), "a").join(end("b"), "b").select(F.col("c_a").alias("a"), F.col("c_b").alias("b"))
+    edges = dealt_join(links.join(end("a"), "a"), end("b"), ["b"], F.xxhash64("a"), hot_ends(links, "b")).select(F.col("c_a").alias("a"), F.col("c_b").alias("b"))
     roots = components(edges).select(F.col("node").alias("comp"), "root")
-    return stored(labels.join(roots, "comp", "left").select("node", F.coalesce("root", "comp").alias("comp")), "labels")
+    return stored(dealt_join(labels, roots, ["comp"], F.xxhash64("node"), hot_ends(labels, "comp"), "left").select("node", F.coalesce("root", "comp").alias("comp")), "labels")
 
 
 def linked_nodes(nodes: DataFrame, texts: DataFrame, layout: Layout) -> DataFrame:
     """(node, comp) of all nodes that share a bucket with another."""
     keyed = nodes.select("node", F.explode(band_keys(layout)(F.col("registers"))).alias("key"))
-    groups = keyed.groupBy("key").agg(F.min("node").alias("leader"), F.max("node").alias("last")).where("leader <> last").select("key", "leader")
-    buckets = stored(keyed.join(groups, "key").select("key", "node", "leader"), "buckets", SKETCH_ROWS)
+    groups = keyed.groupBy("key").agg(F.min("node").alias("leader"), F.max("node").alias("last"), F.count("*").alias("n")).where("leader <> last")
+    groups = stored(groups.select("key", "leader", "n"), "groups", SKETCH_ROWS)
+    shared_by = dealt_join(keyed, groups.drop("n"), ["key"], F.xxhash64("node"), groups.where(F.col("n") >= HOT_ROWS))
+    buckets = stored(shared_by.select("key", "node", "leader"), "buckets", SKETCH_ROWS)
     votes = buckets.where("node <> leader").groupBy("node", "leader").agg(F.count("*").alias("n"))
     pairs = votes.groupBy("node").agg(F.max_by("leader", F.struct("n", -F.col("leader"))).alias("b")).select(F.col("node").alias("a"), "b")
     labels = stored(buckets.select("node", F.col("node").alias("comp")).distinct(), "labels")
@@ -355,14 +363,15 @@ def spread_buckets(buckets: DataFrame, labels: DataFrame) -> DataFrame:
     """(key, node, comp, size) of the buckets whose nodes are in several components, stored."""
     placed = buckets.join(labels, "node")
     spread = placed.groupBy("key").agg(F.min("comp").alias("x"), F.max("comp").alias("y"), F.count("*").alias("size")).where("x <> y").select("key", "size")
-    return stored(placed.join(spread, "key"), "placed")
+    spread = stored(spread, "spread")
+    return stored(dealt_join(placed, spread, ["key"], F.xxhash64("node"), spread.where(F.col("size") >= HOT_ROWS)), "placed")
 
 
 def across_components(placed: DataFrame) -> DataFrame:
     """In each bucket one node of each component against one of the component with most nodes there."""
     ends = placed.groupBy("key", "comp").agg(F.min("node").alias("end"), F.count("*").alias("n"))
-    most = ends.groupBy("key").agg(F.max_by(F.struct("comp", "end"), F.struct("n", -F.col("end"))).alias("most"))
-    met = ends.join(most, "key").where(F.col("comp") != F.col("most.comp"))
+    most = stored(ends.groupBy("key").agg(F.max_by(F.struct("comp", "end"), F.struct("n", -F.col("end"))).alias("most"), F.count("*").alias("comps")), "most")
+    met = dealt_join(ends, most.drop("comps"), ["key"], F.xxhash64("comp"), most.where(F.col("comps") >= HOT_ROWS)).where(F.col("comp") != F.col("most.comp"))
     return stored(met.select(F.greatest("end", "most.end").alias("a"), F.least("end", "most.end").alias("b")).distinct(), "pairs")
 
 
@@ -380,14 +389,14 @@ def near_components(docs: DataFrame, *, percent: int = 80, size: int = 5, doc_id
     texts = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.col(text).alias("text"))
     rows = stored(texts.select("doc_id", F.xxhash64("text").alias("t"), sketcher(layout)(F.col("text")).alias("s")).select("doc_id", "t", "s.*"), "sketches", TEXT_ROWS)
     some = rows.where("n > 0")
-    nodes = some.groupBy("digest").agg(F.min("doc_id").alias("first"), F.max("n").alias("n"), F.first("registers").alias("registers"))
+    nodes = some.groupBy("digest").agg(F.min("doc_id").alias("first"), F.max("n").alias("n"), F.first("registers").alias("registers"), F.count("*").alias("copies"))
     nodes = stored(nodes.select(F.monotonically_increasing_id().alias("node"), "*"), "nodes")
     labels = linked_nodes(nodes, texts, layout)
     told = nodes.select("node", "digest", "first").join(labels, "node", "left").select("digest", "first", F.coalesce("comp", "node").alias("comp"))
     told = stored(told, "told")
     least = told.groupBy("comp").agg(F.min("first").alias("component_id"))
-    ids = told.join(least, "comp").select(F.col("digest").alias("d"), "component_id")
-    out = rows.select("doc_id", "t", "n", "digest").join(ids, F.col("digest") == F.col("d"), "left")
+    ids = dealt_join(told, least, ["comp"], F.xxhash64("digest"), hot_ends(told, "comp")).select("digest", "component_id")
+    out = dealt_join(rows.select("doc_id", "t", "n", "digest"), ids, ["digest"], F.xxhash64("doc_id"), nodes.where(F.col("copies") >= HOT_ROWS), "left")
     component = F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", "t", F.col("n").alias("n_shingles"), component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
 
@@ -395,5 +404,6 @@ def near_components(docs: DataFrame, *, percent: int = 80, size: int = 5, doc_id
 def drop_near_copies(docs: DataFrame, *, percent: int = 80, size: int = 5, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` with one document of each component, the one with the smallest id; rows that repeat it stay."""
     found = near_components(docs, percent=percent, size=size, doc_id=doc_id, text=text)
-    kept = stored(found.where("kept").select(F.col("doc_id").alias("_id"), F.col("t").alias("_t")).distinct(), "kept")
-    return docs.join(kept, F.col(doc_id).cast("bigint").eqNullSafe(F.col("_id")) & (F.xxhash64(F.col(text)) == F.col("_t")), "left_semi")
+    one, two = free_names(docs, "id", "t")
+    kept = stored(found.where("kept").select(F.col("doc_id").alias(one), F.col("t").alias(two)).distinct(), "kept")
+    return docs.join(kept, F.col(doc_id).cast("bigint").eqNullSafe(F.col(one)) & (F.xxhash64(F.col(text)) == F.col(two)), "left_semi")

@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from spillway.llm.native_spans import FOUND, SPAN, found_in, let
-from spillway.llm.shared import BITMAP_BITS, bitmap_of, stored
+from spillway.llm.shared import passes, sieve, stored
 
 KINDS = ("email", "ip", "card", "phone")
 
@@ -35,8 +35,6 @@ PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
 TURNS, LEAST_SEEDS, LEAST_CONFIDENCE, LEAST_SHARE = 3, 4, 0.8, 0.5
 #: Parts into which the candidates of one pattern are dealt when patterns are joined to them.
 SALTS = 16
-#: Bits in a row that Spark's bitmap functions make.
-BUCKET_BITS = 1 << 15
 #: An identifier-like token from its first digit or @ on: groups of digits that signs and blanks join (a dotted quad stands
 #: alone), else the rest of the word. And how far its head and context reach (characters).
 QUAD = r"[0-9]++\.[0-9]++\.[0-9]++\.[0-9]"
@@ -160,22 +158,6 @@ def scored(links: DataFrame, degree: DataFrame, known: DataFrame) -> DataFrame:
     return patterns
 
 
-def sieve(names: DataFrame, column: str) -> Column:
-    """The bitmap of ``column`` as one constant of at most 2 MB: an array of its buckets, whatever the number of names."""
-    held = F.map_from_entries(F.collect_list(F.struct("bucket", "bits")))
-    buckets = F.sequence(F.lit(1), F.lit(BITMAP_BITS // BUCKET_BITS))
-    return bitmap_of(names, column).agg(F.transform(buckets, lambda b: F.try_element_at(held, b.cast("bigint")))).scalar()
-
-
-def passes(column: str, through: Column) -> Column:
-    """Whether a value may be among the sieve's names: true for all that are."""
-    bit = F.pmod(F.xxhash64(column), F.lit(BITMAP_BITS))
-    place = F.bitmap_bit_position(bit)
-    bits = F.get(through, (F.bitmap_bucket_number(bit) - 1).cast("int"))
-    byte = F.conv(F.hex(F.substring(bits, (F.floor(place / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
-    return F.coalesce(F.call_function("shiftright", byte, (place % 8).cast("int")).bitwiseAND(1) == 1, F.lit(False))
-
-
 def announcing(texts: DataFrame, edges: DataFrame, words: DataFrame, text: str) -> DataFrame:
     """Those of ``words`` (one row each) whose places in the corpus are mostly followed by a candidate.
 

@@ -58,8 +58,8 @@ def op4_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op5_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Exact fingerprints of every text and its edited text, and their likeness to each other and to the next document."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    pairs = fingerprint.with_neighbour(docs)
-    clashes = fingerprint.collided(docs.select("text"))
+    pairs = stored(fingerprint.with_neighbour(docs), "pairs")
+    clashes = stored(fingerprint.all_clashes(pairs, docs.select("text")), "clashes")
     out = pairs.join(clashes, pairs.digest == clashes.clash, "left").withColumn("fingerprint", fingerprint.named(F.col("digest"), F.col("sha"), F.col("clash"))).drop("clash")
     out = out.join(clashes, out.edited_digest == clashes.clash, "left").withColumn("edited_fingerprint", fingerprint.named(F.col("edited_digest"), F.col("edited_sha"), F.col("clash")))
     return out.select("doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", F.col("same_edited").cast("double").alias("near_edited"), F.col("same_next").cast("double").alias("near_next"))
@@ -97,7 +97,7 @@ def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Lines of each document and what is left without those that other documents share."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    marked = line_dedup.with_bitmaps(docs, stored(line_dedup.keep_bitmaps(docs), "keep"))
+    marked = line_dedup.with_bitmaps(docs, stored(line_dedup.keep_bitmaps(docs), "keep"), "_keep")
     n_lines = F.size(line_dedup.lines_of(F.col("text"))).cast("bigint")
     return marked.select("doc_id", n_lines.alias("n_lines"), line_dedup.n_lost(F.col("_keep")).alias("n_dropped"), F.sha2(line_dedup.kept_text(F.col("text"), F.col("_keep")), 256).alias("kept_sha256"))
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from spillway.sources.store import fresh as fresh_path
@@ -15,6 +15,10 @@ from spillway.sources.store import root as checkpoint_root
 SLICE_BYTES = 1 << 19
 #: Bits of a bitmap that stands for a set of values, 2 MB: its one broadcast has this bound whatever the input.
 BITMAP_BITS = 1 << 24
+#: Bits in a row that Spark's bitmap functions make.
+BUCKET_BITS = 1 << 15
+#: A key of so many rows is hot: its rows are dealt into so many parts where they are joined.
+HOT_ROWS, SALTS = 2_000, 32
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -175,3 +179,45 @@ def in_bitmap(df: DataFrame, column: str, bitmap: DataFrame) -> DataFrame:
     joined = df.withColumn("_place", place).join(small, F.bitmap_bucket_number(bit) == F.col("_bucket"))
     found = joined.where(F.call_function("shiftright", byte, (F.col("_place") % 8).cast("int")).bitwiseAND(1) == 1)
     return found.select(*df.columns)
+
+
+def sieve(names: DataFrame, column: str) -> Column:
+    """The bitmap of ``column`` as one constant of at most 2 MB: an array of its buckets, whatever the number of names."""
+    held = F.map_from_entries(F.collect_list(F.struct("bucket", "bits")))
+    buckets = F.sequence(F.lit(1), F.lit(BITMAP_BITS // BUCKET_BITS))
+    return bitmap_of(names, column).agg(F.transform(buckets, lambda b: F.try_element_at(held, b.cast("bigint")))).scalar()
+
+
+def passes(column: str, through: Column) -> Column:
+    """Whether a value may be among the sieve's names: true for all that are."""
+    bit = F.pmod(F.xxhash64(column), F.lit(BITMAP_BITS))
+    place = F.bitmap_bit_position(bit)
+    bits = F.get(through, (F.bitmap_bucket_number(bit) - 1).cast("int"))
+    byte = F.conv(F.hex(F.substring(bits, (F.floor(place / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    return F.coalesce(F.call_function("shiftright", byte, (place % 8).cast("int")).bitwiseAND(1) == 1, F.lit(False))
+
+
+def dealt_join(many: DataFrame, few: DataFrame, on: list[str], by: Column, hot: DataFrame, how: str = "inner") -> DataFrame:
+    """``many.join(few, on, how)`` for an inner or left join, where some keys may hold a large share of ``many``.
+
+    ``hot`` has the hot keys' values of the first column in ``on``. Their rows
+    are dealt into ``SALTS`` parts by the hash ``by``, and the rows of ``few``
+    under them are repeated for each part; with ``HOT_ROWS`` rows to a hot key
+    those copies are a small share of ``many``. A bitmap of fixed size says
+    which keys are hot, the same on both sides; a key taken for hot by mistake only costs copies.
+    """
+    is_hot = passes(on[0], sieve(hot.select(on[0]), on[0]))
+    left = many.withColumn("_part", F.when(is_hot, F.pmod(by, F.lit(SALTS)).cast("int")).otherwise(F.lit(0)))
+    right = few.withColumn("_part", F.explode(F.when(is_hot, F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))))
+    return left.join(right, [*on, "_part"], how).drop("_part")
+
+
+def free_names(df: DataFrame, *names: str) -> list[str]:
+    """``names``, each made longer until ``df`` has no such column in either case."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
