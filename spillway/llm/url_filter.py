@@ -6,12 +6,15 @@ size is fixed by ``BUCKETS``; scoring is a map without any shuffle.
 
 from __future__ import annotations
 
+import re
+
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from spillway.llm.shared import plain, raw
+from spillway.llm.shared import plain
 
 BUCKETS, SIZES = 1 << 15, (3, 4, 5)
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -63,9 +66,9 @@ def matching_rule(host: Column, path: Column, rules: list[tuple[str, str, str]])
 
 
 def gram_buckets(text: pa.Array, salt: int) -> tuple[np.ndarray, np.ndarray]:
-    """Buckets of all character n-grams (bytes, with an end mark on each side) and the row of each."""
-    data, at = raw(text)
-    n = np.diff(at)
+    """Buckets of all character n-grams (of code points, with an end mark on each side) and the row of each."""
+    data = np.frombuffer("".join(text.to_pylist()).encode("utf-32-le"), "<u4")
+    n = pc.utf8_length(text).to_numpy().astype(np.int64)
     padded = np.full(len(data) + 2 * len(n), 1, np.uint64)  # each text between two marks
     row = np.repeat(np.arange(len(n)), n)
     padded[np.arange(len(data)) + 2 * row + 1] = data
@@ -94,15 +97,38 @@ def features(host: pa.Array, path: pa.Array) -> tuple[np.ndarray, np.ndarray, np
     return bucket, row, 1 / np.sqrt(count[row])
 
 
+ADDRESS = re.compile(r"[^/?#]*")
+PATH = re.compile(r"[^?#]*")
+
+
+def split_address(url: str) -> tuple[str, str]:
+    """The same as :func:`host_and_path` for one address."""
+    _, mark, rest = url.partition("://")
+    host = ADDRESS.match(rest if mark else "")[0]
+    return host.translate(str.maketrans(UPPER, LOWER)), PATH.match(rest[len(host) :] if mark else "")[0]
+
+
+def probabilities(weights: np.ndarray, host: pa.Array, path: pa.Array) -> np.ndarray:
+    bucket, row, value = features(host, path)
+    return 1 / (1 + np.exp(-np.bincount(row, value * weights[bucket], len(host)) - weights[-1]))
+
+
+def evaluate(weights: np.ndarray, labelled, threshold: float = 0.5) -> dict[str, float]:
+    """Accuracy, precision and recall of blocking on a labelled table of addresses."""
+    host, path = zip(*(split_address(u) for u, _ in labelled), strict=True)
+    told = probabilities(weights, pa.array(host), pa.array(path)) >= threshold
+    true = np.array([bool(y) for _, y in labelled])
+    both = (told & true).sum()
+    return {"accuracy": float((told == true).mean()), "precision": float(both / max(1, told.sum())), "recall": float(both / max(1, true.sum()))}
+
+
 def train(labelled=LABELLED, rounds: int = 400, rate: float = 2.0, penalty: float = 1e-3) -> np.ndarray:
     """Weights by full-batch gradient descent, the bias last. Deterministic; no labels give weights of zero."""
-    from urllib.parse import urlsplit
-
     w = np.zeros(BUCKETS + 1)
     if not labelled:
         return w
-    split = [urlsplit(u) for u, _ in labelled]
-    bucket, row, value = features(pa.array([s.netloc.lower() for s in split]), pa.array([s.path for s in split]))
+    host, path = zip(*(split_address(u) for u, _ in labelled), strict=True)
+    bucket, row, value = features(pa.array(host), pa.array(path))
     y = np.array([float(label) for _, label in labelled])
     for _ in range(rounds):
         z = np.bincount(row, value * w[bucket], len(y)) + w[-1]
@@ -118,9 +144,7 @@ def scorer(spark, weights: np.ndarray):
 
     @F.arrow_udf("double")
     def score(host: pa.Array, path: pa.Array) -> pa.Array:
-        w = held.value
-        bucket, row, value = features(host, path)
-        return pa.array(1 / (1 + np.exp(-np.bincount(row, value * w[bucket], len(host)) - w[-1])))
+        return pa.array(probabilities(held.value, host, path))
 
     return score
 
