@@ -1,10 +1,12 @@
 """Secret scanning through a trigram index.
 
-Each rule's regular expression gives a Boolean query over the trigrams that
-any match must hold. Posting rows (trigram, document) are made for the
-trigrams that queries name, lists are intersected as bit sets per document,
-and only candidates are searched with the rule itself. Rules without
-mandatory trigrams search every text.
+Each rule's regular expression gives a Boolean query over trigrams that any
+match must hold; of a long word the first and the last are enough. The index
+is a stored table of posting rows (trigram, document) in the order of
+trigrams, for the trigrams that a set of rules names; it serves any rules
+whose trigrams it has. Lists are intersected as bit sets per document, and
+only candidates are searched with the rule itself. Rules without mandatory
+trigrams search every text.
 """
 
 from __future__ import annotations
@@ -38,6 +40,8 @@ KINDS = tuple(r[0] for r in BASE_RULES)
 #: Literal alternatives are followed up to this number; beyond it the expression ends there and a new one begins.
 MOST_STRINGS = 64
 WORD_BITS = 60
+#: Trigrams that a query takes of one string, and parts in which the postings of one trigram are written.
+MOST_TRIGRAMS, SALTS = 2, 16
 
 
 def parsed(pattern: str):
@@ -45,6 +49,11 @@ def parsed(pattern: str):
     return sre_parse.parse(pattern)
 
 
+def spaced(n: int) -> list[int]:
+    """At most ``MOST_TRIGRAMS`` of ``n`` places, the first and the last among them."""
+    return list(range(n)) if n <= MOST_TRIGRAMS else [(n - 1) * i // (MOST_TRIGRAMS - 1) for i in range(MOST_TRIGRAMS)]
+
+
 def trigram_query(pattern: str) -> list[list[frozenset[str]]]:
     """The mandatory trigrams of a regular expression, lower-cased.
 
@@ -54,7 +63,7 @@ def trigram_query(pattern: str) -> list[list[frozenset[str]]]:
     needs: list[list[frozenset[str]]] = []
 
     def flush(strings: set[str]) -> set[str]:
-        alternatives = {frozenset(s[i : i + 3] for i in range(len(s) - 2)) for s in strings}
+        alternatives = {frozenset(s[i : i + 3] for i in spaced(len(s) - 2)) for s in strings}
         if alternatives and all(alternatives):
             needs.append([a for a in alternatives if not any(b < a for b in alternatives)])
         return {""}
@@ -102,20 +111,36 @@ def trigram_query(pattern: str) -> list[list[frozenset[str]]]:
     return needs
 
 
-def postings(texts: DataFrame, trigrams: list[str]) -> DataFrame:
-    """(doc_id, t): document ``doc_id`` holds the trigram with number ``t`` in either case."""
-    held = let(F.lower("t"), lambda low: F.array_compact(F.array(*(F.when(F.contains(low, F.lit(g)), F.lit(i)) for i, g in enumerate(trigrams)))))
-    return texts.select("doc_id", F.explode(held).alias("t"))
+def queries_of(rules) -> tuple[dict[int, list], list[str]]:
+    """The trigram queries of the rules that have one, by number, and all trigrams that they name."""
+    queries = {i: q for i, r in enumerate(rules) if (q := trigram_query(r[1]))}
+    return queries, sorted({g for q in queries.values() for need in q for alternative in need for g in alternative})
 
 
-def candidates(texts: DataFrame, rules) -> DataFrame:
+def trigram_index(docs: DataFrame, rules, *, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """(trigram, doc_id): which documents hold each trigram that ``rules`` name, in either case; stored in the order of trigrams.
+
+    Null text holds none; rows that share an id share postings. The postings
+    of a frequent trigram are dealt into parts by document.
+    """
+    _, trigrams = queries_of(rules)
+    texts = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("t"))
+    held = let(F.lower("t"), lambda low: F.array_compact(F.array(*(F.when(F.contains(low, F.lit(g)), F.lit(g)) for g in trigrams))) if trigrams else F.array().cast("array<string>"))
+    rows = texts.select(F.explode(held).alias("trigram"), "doc_id")
+    dealt = rows.repartition("trigram", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS))).sortWithinPartitions("trigram", "doc_id")
+    return stored(dealt, "postings")
+
+
+def candidates(index: DataFrame, rules) -> DataFrame:
     """(doc_id, rules): the numbers of the rules whose trigram query a document satisfies, as bits of ``rules``."""
-    queries = {i: q for i, r in enumerate(rules) if (q := trigram_query(r[1]))}
-    trigrams = sorted({g for q in queries.values() for need in q for alternative in need for g in alternative})
+    queries, trigrams = queries_of(rules)
+    if not queries:
+        return index.select("doc_id", F.lit(0).alias("rules")).where("false")
     number = {g: i for i, g in enumerate(trigrams)}
+    numbered = index.where(F.col("trigram").isin(trigrams)).withColumn("t", F.array_position(F.array(*map(F.lit, trigrams)), F.col("trigram")) - 1)
     words = range(-(-len(trigrams) // WORD_BITS))
     bit = F.call_function("shiftleft", F.lit(1).cast("bigint"), (F.col("t") % WORD_BITS).cast("int"))
-    sets = postings(texts, trigrams).groupBy("doc_id").agg(*(F.coalesce(F.bit_or(F.when(F.floor(F.col("t") / WORD_BITS) == w, bit)), F.lit(0)).alias(f"w{w}") for w in words))
+    sets = numbered.groupBy("doc_id").agg(*(F.coalesce(F.bit_or(F.when(F.floor(F.col("t") / WORD_BITS) == w, bit)), F.lit(0)).alias(f"w{w}") for w in words))
 
     def holds(alternative: frozenset[str]) -> Column:
         out = F.lit(True)
@@ -142,15 +167,19 @@ def rule_spans(text: Column, rule, order: int) -> Column:
     return as_kind(F.filter(found_in(text, pattern, group), lambda s: F.length(s["shown"]) >= least), kind, order)
 
 
-def spans(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", rules=BASE_RULES + ADDED_RULES) -> DataFrame:
+def spans(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", rules=BASE_RULES + ADDED_RULES, index: DataFrame | None = None) -> DataFrame:
     """One row per document row: ``doc_id, found``, an array of (start, order, end, kind); order is the rule's number.
 
     Null text is empty; a null id is looked up like any other. Rows that share
-    an id share candidates, which only costs time. The candidates are stored
-    first, so that they are broadcast only if they are known to be small.
+    an id share candidates, which only costs time. Spans of different rules may
+    overlap and start together; they stay in the order of rules. ``index`` is a
+    :func:`trigram_index` of the same documents whose trigrams cover the rules'
+    (made here if there is none). The candidates are stored first, so that they
+    are broadcast only if they are known to be small.
     """
     texts = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("t"))
-    listed = stored(candidates(texts, rules).select(F.col("doc_id").alias("c"), "rules"), "secrets")
+    index = trigram_index(docs, rules, doc_id=doc_id, text=text) if index is None else index
+    listed = stored(candidates(index, rules).select(F.col("doc_id").alias("c"), "rules"), "secrets")
     joined = texts.join(listed, F.col("doc_id").eqNullSafe(F.col("c")), "left").drop("c")
     none = F.array().cast(SPAN)
     every = []
