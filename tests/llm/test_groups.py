@@ -17,7 +17,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from spillway.llm import decontaminate, line_dedup, near_dup, queries, warc
+from spillway.llm import decontaminate, line_dedup, near_dup, queries, shared, warc
 from spillway.llm.shared import SPACE_WORDS, WordHasher
 
 WORDS = [f"w{i}" for i in range(400)]
@@ -171,6 +171,38 @@ def test_repeated_rows_share_bitmaps(docs):
     assert out == [(1, ""), (1, ""), (1, "other"), (2, ""), (3, LINE)]
 
 
+def test_hot_lines_and_copies_are_dealt_into_parts(docs, monkeypatch):
+    """Keys count as hot from a few rows on: the results stay, and no part of a join has more than a share of a hot key's rows."""
+    monkeypatch.setattr("spillway.llm.line_dedup.HOT_ROWS", 3)
+    monkeypatch.setattr("spillway.llm.near_dup.HOT_ROWS", 3)
+    out = {r.doc_id: r.text for r in line_dedup.drop_shared_lines(docs(LINE_ROWS)).collect()}
+    assert all((out[i] or "") == kept for i, _, kept in brute_lines(LINE_ROWS))
+    rows = corpus(21) + [(50_000 + i, "the same words stand here again and again") for i in range(40)]
+    got = near_dup.near_components(docs(rows), percent=85, size=3).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == brute_components(rows, 85, 3)
+
+
+def test_a_dealt_join_has_no_large_task(spark):
+    """One key in every row: its rows reach all tasks alike."""
+    many = spark.range(64_000).select(F.lit(7).cast("bigint").alias("k"), "id")
+    few = spark.createDataFrame([(7, "x"), (8, "y")], "k bigint, v string")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        out = shared.dealt_join(many, few, ["k"], F.xxhash64("id"), few.where("k = 7"))
+        tasks = [r["count"] for r in out.groupBy(F.spark_partition_id().alias("p")).count().collect()]
+        assert out.count() == 64_000 and len(tasks) == 4 and max(tasks) <= 2 * sorted(tasks)[len(tasks) // 2]
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+        spark.conf.unset("spark.sql.adaptive.enabled")
+
+
+def test_the_keeper_is_the_first_occurrence(docs):
+    rows = line_dedup.occurrences(docs([(1, LINE), (2, f"{LINE}"), (3, f"x\n\n{LINE}\n{LINE}")]), doc_id="doc_id", text="text", least_chars=20)
+    (r,) = line_dedup.shared_keys(rows, least_docs=3).collect()
+    assert (r.keeper, r.first_line, r.docs) == (3, 2, 3)
+
+
 def test_long_bitmaps(docs):
     rows = [(i, "\n".join(f"{LINE} {k}" if k % 3 else f"own {i} {k}" for k in range(700))) for i in range(4)]
     out = {r.doc_id: r.text for r in line_dedup.drop_shared_lines(docs(rows)).collect()}
@@ -359,6 +391,8 @@ def test_op8_on_the_table(spark, sf):
 def test_pipeline(spark, sf):
     assert [n for n, _ in corpus_pipeline.STAGES] == ["language", "line_dedup", "near_dedup", "decontaminate", "tokens"]
     docs = spark.read.parquet(f"{sf}/documents.parquet")
+    for _, stage in corpus_pipeline.STAGES:
+        assert stage(spark, docs.limit(0), sf).count() == 0
     items = [(r.item_id, r.text) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()]
     now = docs
     for name, stage in corpus_pipeline.STAGES:

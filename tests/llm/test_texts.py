@@ -90,6 +90,26 @@ def test_language_of_odd_texts(spark, docs):
     assert langid.train(docs([])) == {}
 
 
+def test_languages_in_blocks(spark, docs, monkeypatch):
+    """More languages than are opened at once: every text is compared with all of them."""
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    words = {f"l{k:02}": [f"{letters[k]}{a}{letters[(k * 7) % 26]}{a}" for a in letters] for k in range(20)}
+    d = {n: " ".join(w * 20).encode() for n, w in words.items()}
+    rows = [(k, " ".join(w[::-1] * 3)) for k, w in enumerate(words.values())]
+    want = sorted((r.doc_id, *r.r) for r in docs(rows).select("doc_id", langid.classifier(spark, d)(F.col("text")).alias("r")).collect())
+    assert [x[1] for x in want] == sorted(words)
+    held = [3]
+    monkeypatch.setattr(langid, "OPEN_LANGUAGES", held[0])
+    blocks = langid.classifier(spark, d)
+    assert sorted((r.doc_id, *r.r) for r in docs(rows).select("doc_id", blocks(F.col("text")).alias("r")).collect()) == want
+
+
+def test_every_language_is_learned(docs):
+    rows = [(i, f"text {i} of it") for i in range(900)]
+    many = docs(rows).withColumn("lang", F.concat(F.lit("l"), F.col("doc_id") % 450))
+    assert len(langid.train(many)) == 450
+
+
 def test_training_is_bounded(docs):
     rows = [(i, f"text number {i} " * 300) for i in range(600)] + [(9_999, None)]
     (name, data), = langid.train(docs(rows)).items()
@@ -131,6 +151,24 @@ def test_canonical_copies(docs):
     assert "t" in fingerprint.fingerprints(docs(rows)).columns
 
 
+def test_clashes_of_edited_texts(spark, docs):
+    pairs = spark.createDataFrame([("d1", "s1", "d2", "s2"), ("d2", "s3", "d4", "s4"), ("d5", "s5", "d5", "s5")], "digest string, sha string, edited_digest string, edited_sha string")
+    assert [r.clash for r in fingerprint.all_clashes(pairs, docs([(1, "a"), (2, "b")]).select("text")).collect()] == ["d2"]
+
+
+def test_op5_on_the_table(spark, sf):
+    rows = [(r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    want = reference_pairs(rows)
+    out = queries.op5_fingerprint(spark, sf).collect()
+    assert len(out) == len(rows)
+    for r in out:
+        t, edited, nxt = want[r.doc_id]
+        own, new, after = (fingerprint.canonical(x) for x in (t, edited, nxt))
+        assert (r.n_chars, r.edited_sha256) == (len(t), hashlib.sha256(edited.encode()).hexdigest())
+        assert (r.fingerprint, r.edited_fingerprint) == tuple(xxhash.xxh3_128_hexdigest(x.encode()) for x in (own, new))
+        assert (r.near_edited, r.near_next) == (float(own == new), float(own == after))
+
+
 def test_collisions_are_told_apart(docs, monkeypatch, spark):
     monkeypatch.setattr(fingerprint, "digest", lambda canon: "same")
     out = {r.doc_id: r.fingerprint for r in fingerprint.fingerprints(docs([(1, "a"), (2, "b"), (3, "A")])).collect()}
@@ -174,7 +212,7 @@ def test_url_rules(spark):
 def plain_probability(host, path, w):
     seen = set()
     for salt, text in enumerate((host, path)):
-        data = b"\x01" + text.encode() + b"\x01"
+        data = [1, *map(ord, text), 1]
         for k in url_filter.SIZES:
             for i in range(len(data) - k + 1):
                 h = salt * 8 + k
@@ -185,12 +223,38 @@ def plain_probability(host, path, w):
     return 1 / (1 + np.exp(-z))
 
 
-def test_url_model_learns_its_table():
-    from urllib.parse import urlsplit
+#: Addresses whose names the table of the module doesn't have.
+HELD_OUT = (
+    *((u, 1) for u in ("http://discount-pills.shop/buy/9", "https://super-casino-bonus.net/spin", "http://poker-jackpot.example.org/en/5", "https://cheap-watches-replica.biz/", "http://fast-cash-loans.info/apply", "https://spam-network.example.com/links", "http://free-crack-keygen.net/download", "https://xxx-cams-free.org/live", "http://prize-winner-click.com/free", "https://diet-pills-cheap.example.net/fr/1")),
+    *((u, 0) for u in ("https://www.gallery.example.org/en/rooms", "http://news.thther.example.net/de/88", "https://library.city.org/catalogue/7", "http://garden.example.com/en/roses", "https://weather.example.org/de/heute", "http://school.thering.net/en/classes", "https://recipes.home.com/fr/pain", "http://docs.project.net/guide/install.html", "https://forum.music.org/en/thread/11", "http://museum.example.net/es/obras/3")),
+)
 
+
+def test_url_model_on_addresses_it_has_not_seen():
+    found = url_filter.evaluate(url_filter.train(), HELD_OUT)
+    assert not {plain_url(u)[0] for u, _ in HELD_OUT} & {plain_url(u)[0] for u, _ in url_filter.LABELLED}
+    assert found["accuracy"] >= 0.85 and found["precision"] >= 0.8, found
+
+
+def test_op3_on_the_table(spark):
+    """Every row of the query against plain Python, the model's probability included."""
+    sf, w = "/root/testdata/sf0.01", url_filter.train()
+    urls = {r.page_id: r.url for r in spark.read.parquet(f"{sf}/pages.parquet").collect()}
+    out = queries.op3_url_filter(spark, sf).collect()
+    assert len(out) == len(urls) and {r.verdict for r in out} == {"allow", "block"}
+    for r in out:
+        host, path = plain_url(urls[r.page_id])
+        rule, action = plain_rule(host, path)
+        p = plain_probability(host, path, w)
+        assert (r.host, r.path, r.rule) == (host, path, rule) and abs(r.probability - p) < 1e-9
+        assert r.verdict == (action or ("block" if r.probability >= 0.5 else "allow"))
+
+
+def test_url_model_learns_its_table():
     w = url_filter.train()
-    right = [(plain_probability(urlsplit(u).netloc.lower(), urlsplit(u).path, w) >= 0.5) == bool(y) for u, y in url_filter.LABELLED]
+    right = [(plain_probability(*plain_url(u), w) >= 0.5) == bool(y) for u, y in url_filter.LABELLED]
     assert sum(right) >= len(right) - 1
+    assert all(url_filter.split_address(u) == plain_url(u) for u in URLS if u is not None)
     assert plain_probability("www.cheap-pills.example.com", "/en/680", w) > 0.5 and plain_probability("spam-farm.example.org", "/en/728", w) > 0.5
     assert plain_probability("therat.example.net", "/en/231", w) < 0.5
 
