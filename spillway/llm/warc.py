@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from spillway.llm.native_spans import let
-from spillway.llm.shared import bounded_batches
+from spillway.llm.shared import bounded_batches, passes, sieve, stored
 
 #: Bytes of a message in a record, and of a payload in a chunk. A page of the given tables has three records in the middle.
 SEGMENT_BYTES, CHUNK_BYTES = 1 << 10, 512
@@ -62,15 +62,19 @@ def with_roles(pages: DataFrame, *, page_id: str, url: str, html: str, least_byt
 
     The smallest ids are found on digests alone and brought back by page, so
     neither a payload that thousands of pages share nor its group meets in a
-    task. Only digests that stand for several pages are joined, in salted parts.
+    task. Only digests that stand for several pages are joined, in salted
+    parts, and only pages that may refer to another are shuffled with their payloads.
     """
     base = pages.select(F.col(page_id).alias("page_id"), F.coalesce(F.col(url), F.lit("")).alias("url"), F.encode(F.coalesce(F.col(html), F.lit("")), "utf-8").alias("payload"))
     base = base.withColumn("digest", base32_sha1(F.col("payload")))
     ids = base.where(F.octet_length("payload") >= least_bytes).select("page_id", "digest").distinct()
     firsts = ids.groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").select("digest", "first")
     roles = dealt_join(ids, firsts, ["digest"], F.xxhash64("page_id")).where(~F.col("page_id").eqNullSafe(F.col("first"))).select(F.col("page_id").alias("p"), F.col("digest").alias("d"), "first")
-    joined = base.join(roles, F.col("page_id").eqNullSafe(F.col("p")) & (F.col("digest") == F.col("d")), "left")
-    return joined.select("page_id", "url", "payload", "digest", F.coalesce("first", "page_id").alias("first"), F.col("first").isNotNull().alias("again"))
+    roles = stored(roles, "roles")
+    may_refer = passes("page_id", sieve(roles.select(F.col("p").alias("page_id")), "page_id"))
+    joined = base.where(may_refer).join(roles, F.col("page_id").eqNullSafe(F.col("p")) & (F.col("digest") == F.col("d")), "left")
+    referring = joined.select("page_id", "url", "payload", "digest", F.coalesce("first", "page_id").alias("first"), F.col("first").isNotNull().alias("again"))
+    return base.where(~may_refer).select("page_id", "url", "payload", "digest", F.col("page_id").alias("first"), F.lit(False).alias("again")).unionByName(referring)
 
 
 def dealt_join(many: DataFrame, few: DataFrame, on: list[str], by: Column, how: str = "inner") -> DataFrame:
