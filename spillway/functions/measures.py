@@ -65,6 +65,45 @@ class PhaseTimer:
         return spark.createDataFrame(rows, "phase string, seconds double, mb double").withColumn("mb_s", phase_bandwidth(F.col("mb"), F.col("seconds")))
 
 
+def last_stage(spark: SparkSession) -> int:
+    """The number of the newest stage, from which :func:`stage_metrics` may begin."""
+    return max((s["stage"] for s in stage_metrics(spark)), default=-1)
+
+
+def stage_metrics(spark: SparkSession, after: int = -1) -> list[dict]:
+    """Tasks, seconds, records and bytes of the finished stages after one, as the driver keeps them: one row a stage."""
+    sc = spark.sparkContext
+    sc._jsc.sc().listenerBus().waitUntilEmpty()
+    none = sc._gateway.new_array(spark._jvm.double, 0)
+    stages = sc._jsc.sc().statusStore().stageList(None, False, False, none, spark._jvm.java.util.ArrayList())
+    out = []
+    for s in (stages.apply(i) for i in range(stages.size())):
+        if s.stageId() > after and s.status().toString() == "COMPLETE":
+            out.append({
+                "stage": s.stageId(), "tasks": s.numTasks(), "run_s": s.executorRunTime() / 1e3, "cpu_s": s.executorCpuTime() / 1e9, "input_records": s.inputRecords(),
+                "shuffle_read": s.shuffleReadBytes(), "shuffle_write": s.shuffleWriteBytes(), "output_bytes": s.outputBytes(), "spill_bytes": s.diskBytesSpilled(),
+            })
+    return sorted(out, key=lambda s: s["stage"])
+
+
+def measured(spark: SparkSession, action) -> tuple[float, list[dict]]:
+    """Seconds of ``action()`` and the figures of the stages that it ran (and of others that ran meanwhile)."""
+    before, began = last_stage(spark), time.perf_counter()
+    action()
+    return time.perf_counter() - began, stage_metrics(spark, before)
+
+
+def put(df: DataFrame) -> None:
+    """Computes all rows of ``df`` and keeps none."""
+    df.write.format("noop").mode("overwrite").save()
+
+
+def utilisation(seconds: float, stages: list[dict], cores: int) -> dict:
+    """CPU seconds against what tasks ran and against what the cores could have given, and bytes shuffled and spilled."""
+    run, cpu = sum(s["run_s"] for s in stages), sum(s["cpu_s"] for s in stages)
+    return {"seconds": seconds, "run_s": run, "cpu_s": cpu, "of_tasks": cpu / run if run else 0.0, "of_cores": cpu / (seconds * cores) if seconds else 0.0, "shuffle_bytes": sum(s["shuffle_write"] for s in stages), "spill_bytes": sum(s["spill_bytes"] for s in stages)}
+
+
 def startup_seconds(spark: SparkSession, tasks: int) -> float:
     """What launching that many empty tasks takes."""
     began = time.perf_counter()

@@ -39,9 +39,9 @@ def global_rank(ordered: DataFrame, counts: DataFrame, dest: str = "dest", name:
     """
     before = offsets([(r[dest], r["n"]) for r in counts.collect()])
     spark = ordered.sparkSession
-    table = spark.createDataFrame(list(before.items()) or [(0, 0)], "d int, before bigint")
+    table = spark.createDataFrame(list(before.items()) or [(0, 0)], "_dest_of int, _rows_before bigint")
     local = ordered.withColumn("_at", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1))
-    return local.join(F.broadcast(table), F.col(dest) == F.col("d")).withColumn(name, F.col("before") + F.col("_at") + 1).drop("_at", "d", "before")
+    return local.join(F.broadcast(table), F.col(dest) == F.col("_dest_of")).withColumn(name, F.col("_rows_before") + F.col("_at") + 1).drop("_at", "_dest_of", "_rows_before")
 
 
 def rebalance_input(df: DataFrame, slots: int) -> DataFrame:
@@ -50,8 +50,10 @@ def rebalance_input(df: DataFrame, slots: int) -> DataFrame:
 
 
 def balance_report(df: DataFrame, dest: str = "dest") -> DataFrame:
-    """Records per destination and the largest share against the mean."""
-    return dest_counts(df, dest)
+    """Records per destination, and each against the mean over all that have some; the greatest is the sort's balance."""
+    counts = dest_counts(df, dest)
+    mean = counts.agg(F.avg("n").alias("mean"))  # one row
+    return counts.crossJoin(F.broadcast(mean)).select(dest, "n", F.round(F.col("n") / F.col("mean"), 6).alias("of_mean"))
 
 
 def imbalance(df: DataFrame, p_count: int, dest: str = "dest") -> float:

@@ -1,6 +1,7 @@
 """In-memory kernels: what happens to a partition's rows after the exchange.
 
-``global`` and ``bucket`` are native sorts. ``radix`` sorts (partial key, row
+``prefix``, ``global`` and ``bucket`` are native sorts: by a selective 56-bit
+prefix first, by whole keys alone, and by buckets of partial keys. ``radix`` sorts (partial key, row
 number) pairs of one bucket at a time in numpy: two stable counting passes of
 11 bits, lowest digit first, then a clean-up of rows that agree in all bits
 sorted by. ``rowswap`` moves whole rows at each step and is there to be
@@ -22,8 +23,10 @@ DIGIT_BITS, PASSES = 11, 2
 
 def sort_kernel(df: DataFrame, kernel: str, ties: tuple[str, ...], *, digit: int = DIGIT_BITS, passes: int = PASSES) -> DataFrame:
     """Each partition of ``df`` (p56, key, bucket, prefix32 and ties) in order of key and ties."""
-    if kernel == "global":
+    if kernel == "prefix":
         return df.sortWithinPartitions("p56", "key", *ties)
+    if kernel == "global":
+        return df.sortWithinPartitions("key", *ties)
     if kernel == "bucket":
         return df.sortWithinPartitions("bucket", "prefix32", "key", *ties)
     if kernel == "radix":

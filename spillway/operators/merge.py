@@ -3,8 +3,8 @@
 The frontier merge keeps a few batches of each run. The frontier is the least
 of the last buffered rows among runs that have more to read; everything up to
 it is emitted in one vectorised step, then the run that set it is refilled. So
-memory is bounded by runs x batches x batch size. Rows are compared by key and
-all tie-break columns. Files are opened by URI through pyarrow; for stores it
+memory is bounded by runs x batches x bytes in a batch; above a stated memory
+runs are merged in levels. Rows are compared by key and all tie-break columns. Files are opened by URI through pyarrow; for stores it
 can't open, the ``resort`` kernel merges with Spark's own readers.
 """
 
@@ -24,15 +24,20 @@ from pyspark.sql import functions as F
 
 from spillway.operators.exchange import global_rank, send
 from spillway.operators.runs import manifest as listed
+from spillway.plans.budget import CHUNK_BYTES
 from spillway.sources.store import fresh
 
-CHUNK_ROWS = 8_192
+#: Rows that the heap emits at once.
+EMIT_ROWS = 8_192
 
 
-def batches_of(path: str, rows: int) -> Iterator[pa.RecordBatch]:
+def batches_of(path: str, chunk_bytes: int) -> Iterator[pa.RecordBatch]:
+    """The file's rows in batches of about ``chunk_bytes``, by the width that its footer tells."""
     where, name = fs.FileSystem.from_uri(path)
     with where.open_input_file(name) as f:
-        yield from pq.ParquetFile(f).iter_batches(batch_size=rows)
+        file = pq.ParquetFile(f)
+        size = sum(file.metadata.row_group(i).total_byte_size for i in range(file.metadata.num_row_groups))
+        yield from file.iter_batches(batch_size=max(1, chunk_bytes * max(1, file.metadata.num_rows) // max(1, size)))
 
 
 def prefetched(batches: Iterator[pa.RecordBatch], depth: int) -> Iterator[pa.RecordBatch]:
@@ -123,35 +128,45 @@ def heap_merge(sources: list[Iterator[pa.RecordBatch]], by: list[str]) -> Iterat
     held: list[pa.RecordBatch] = []
     for _, _, row in heapq.merge(*(rows(s, i) for i, s in enumerate(sources)), key=lambda r: r[:2]):
         held.append(row)
-        if len(held) == CHUNK_ROWS:
+        if len(held) == EMIT_ROWS:
             yield pa.Table.from_batches(held)
             held = []
     if held:
         yield pa.Table.from_batches(held)
 
 
-def merged_rows(manifest: DataFrame, schema, by: list[str], slots: int, slot, *, kernel: str, b_m: int, chunk_rows: int) -> DataFrame:
-    """Each slot's runs merged in its own partition; columns of ``schema`` and ``pos``, the 0-based place in the slot."""
+def merged_rows(manifest: DataFrame, schema, by: list[str], slots: int, slot, *, kernel: str, b_m: int, chunk_bytes: int) -> DataFrame:
+    """Each slot's runs merged in its own partition; columns of ``schema`` and ``_pos``, the 0-based place in the slot."""
     work = manifest.select(slot.cast("int").alias("slot"), F.struct("run_id", "path").alias("f")).groupBy("slot").agg(F.array_sort(F.collect_list("f")).alias("files"))
     names = [f.name for f in schema.fields]
 
     def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for files in batch.column("files"):
-                sources = [batches_of(f["path"], chunk_rows) for f in files.as_py()]
+                sources = [batches_of(f["path"], chunk_bytes) for f in files.as_py()]
                 if b_m > 1:
                     sources = [prefetched(s, b_m - 1) for s in sources]
                 at = 0
                 for table in (heap_merge if kernel == "heap" else frontier_merge)(sources, by):
-                    table = table.select(names).append_column("pos", pa.array(range(at, at + len(table)), pa.int64()))
+                    table = table.select(names).append_column("_pos", pa.array(range(at, at + len(table)), pa.int64()))
                     at += len(table)
                     yield from table.to_batches()
 
-    return send(work, slots, "slot").select("files").mapInArrow(merge, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in schema.fields) + ", pos bigint")
+    return send(work, slots, "slot").select("files").mapInArrow(merge, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in schema.fields) + ", _pos bigint")
 
 
-def merge_runs(manifest: DataFrame, ties: tuple[str, ...], p_count: int, *, kernel: str = "frontier", b_m: int = 1, chunk_rows: int = CHUNK_ROWS) -> DataFrame:
-    """All runs of the manifest in total order with ``rank``; its partitions are the destinations."""
+def merge_runs(manifest: DataFrame, ties: tuple[str, ...], p_count: int, *, kernel: str = "frontier", b_m: int = 1, chunk_bytes: int = CHUNK_BYTES, by: tuple[str, ...] | None = None, memory: int | None = None) -> DataFrame:
+    """All runs of the manifest in total order with ``rank``; its partitions are the destinations.
+
+    The order is key and ties, or the columns ``by``. With ``memory`` bytes a
+    task a merge that needs more (runs x ``b_m`` x ``chunk_bytes``) is made in
+    levels. The ``resort`` kernel leaves order and memory to Spark's own sort.
+    """
+    order = list(by or ("key", *ties))
+    if memory and kernel != "resort":
+        fan_in = max(2, (memory - 1) // (chunk_bytes * b_m))
+        if manifest.agg(F.count_distinct("run_id")).first()[0] > fan_in:
+            return merge_cascade(manifest, ties, p_count, fan_in, chunk_bytes=chunk_bytes, by=by)
     spark = manifest.sparkSession
     paths = [r["path"] for r in manifest.select("path").collect()]  # one per run and destination, never rows
     schema = spark.read.parquet(paths[0]).schema if paths else None
@@ -160,17 +175,17 @@ def merge_runs(manifest: DataFrame, ties: tuple[str, ...], p_count: int, *, kern
         raise ValueError("the manifest lists no files")
     if kernel == "resort":
         rows = spark.read.parquet(*paths)
-        return global_rank(send(rows, p_count).sortWithinPartitions("p56", "key", *ties), counts)
-    rows = merged_rows(manifest, schema, ["key", *ties], p_count, F.col("dest"), kernel=kernel, b_m=b_m, chunk_rows=chunk_rows)
+        return global_rank(send(rows, p_count).sortWithinPartitions(*(["p56"] if by is None else []), *order), counts)
+    rows = merged_rows(manifest, schema, order, p_count, F.col("dest"), kernel=kernel, b_m=b_m, chunk_bytes=chunk_bytes)
     before, total = [], 0
     for r in sorted(counts.collect(), key=lambda r: r["dest"]):
         before.append((r["dest"], total))
         total += r["n"]
-    table = spark.createDataFrame(before, "d int, before bigint")
-    return rows.join(F.broadcast(table), F.col("dest") == F.col("d")).withColumn("rank", F.col("before") + F.col("pos") + 1).drop("pos", "d", "before")
+    table = spark.createDataFrame(before, "_dest_of int, _rows_before bigint")
+    return rows.join(F.broadcast(table), F.col("dest") == F.col("_dest_of")).withColumn("rank", F.col("_rows_before") + F.col("_pos") + 1).drop("_pos", "_dest_of", "_rows_before")
 
 
-def merge_cascade(manifest: DataFrame, ties: tuple[str, ...], p_count: int, fan_in: int, *, chunk_rows: int = CHUNK_ROWS) -> DataFrame:
+def merge_cascade(manifest: DataFrame, ties: tuple[str, ...], p_count: int, fan_in: int, *, chunk_bytes: int = CHUNK_BYTES, by: tuple[str, ...] | None = None) -> DataFrame:
     """Merges at most ``fan_in`` runs at a time into longer runs until one merge can take them all."""
     spark = manifest.sparkSession
     runs = manifest.agg(F.max("run_id")).first()[0] + 1
@@ -179,6 +194,7 @@ def merge_cascade(manifest: DataFrame, ties: tuple[str, ...], p_count: int, fan_
         path = fresh(spark, "cascade")
         schema = spark.read.parquet(manifest.first()["path"]).schema
         slot = F.floor(F.col("run_id") / fan_in) * p_count + F.col("dest")
-        merged_rows(manifest, schema, ["key", *ties], groups * p_count, slot, kernel="frontier", b_m=1, chunk_rows=chunk_rows).drop("pos").write.parquet(f"{path}/wave=0")
-        manifest, runs = listed(spark, path, p_count, 1), groups
-    return merge_runs(manifest, ties, p_count, chunk_rows=chunk_rows)
+        order = list(by or ("key", *ties))
+        merged_rows(manifest, schema, order, groups * p_count, slot, kernel="frontier", b_m=1, chunk_bytes=chunk_bytes).drop("_pos").write.parquet(f"{path}/wave=0")
+        manifest, runs = listed(spark, path, p_count, groups, order[0]), groups
+    return merge_runs(manifest, ties, p_count, chunk_bytes=chunk_bytes, by=by)

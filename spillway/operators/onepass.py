@@ -9,8 +9,12 @@ from pyspark.sql import functions as F
 from spillway.functions import keys
 from spillway.operators.exchange import dest_counts, global_rank, send
 from spillway.operators.kernels import sort_kernel
+from spillway.operators.merge import prefetched
 from spillway.plans.stripes import StripeLayout, read_striped, write_striped
-from spillway.sources.store import fresh, stored
+from spillway.sources.store import fresh, held
+
+#: Batches that the threaded sort reads ahead of what it sends.
+BUFFER_SETS = 2
 
 
 def addressed(df: DataFrame, p_count: int, b: int = 4) -> DataFrame:
@@ -30,28 +34,32 @@ def one_pass_local(df: DataFrame, ties: tuple[str, ...], *, kernel: str = "bucke
     return one_pass_parallel(df, ties, 1, kernel=kernel, b=b, mode="synchronous" if overlap == "none" else "interleaved")
 
 
-def one_pass_parallel(df: DataFrame, ties: tuple[str, ...], p_count: int, *, b: int = 4, mode: str = "interleaved", kernel: str = "global", layout: StripeLayout | None = None, ranked: bool = True) -> DataFrame:
+def one_pass_parallel(df: DataFrame, ties: tuple[str, ...], p_count: int, *, b: int = 4, mode: str = "interleaved", kernel: str = "prefix", layout: StripeLayout | None = None, read_members: tuple[int, ...] = (1,), ranked: bool = True) -> DataFrame:
     """``df`` (key, p56 and ties) in total order over ``p_count`` partitions, with ``rank``.
 
     Modes: ``interleaved`` reads, addresses and sends in one stage;
     ``synchronous`` puts each step's result down before the next begins;
-    ``threaded`` sends slices of the input at the same time and merges them;
-    ``hybrid`` writes over all members of ``layout`` and reads the result back.
+    ``threaded`` reads ahead in a thread of its own, with two sets of buffers,
+    while the task addresses and sends; ``hybrid`` has its input on the members
+    ``read_members`` of ``layout``, writes over all and reads the result back.
     Partition i holds smaller keys than partition i + 1.
     """
+    if mode == "hybrid":
+        roots = fresh(df.sparkSession, "stripes")
+        layout = layout or StripeLayout(1000, ((f"{roots}/slow", 2), (f"{roots}/fast", 3)))
+        df = placed_on(df, StripeLayout(layout.rows, tuple((f"{layout.members[i][0]}/input", layout.members[i][1]) for i in read_members)))
     rows = addressed(df, p_count, b)
     counts = dest_counts(rows)
     if mode == "synchronous":
         rows = rows.persist(StorageLevel.DISK_ONLY)
         rows.count()
-        moved = send(rows, p_count).persist(StorageLevel.DISK_ONLY)
+        moved = held(send(rows, p_count))
         moved.count()
         rows.unpersist()
         ordered = sort_kernel(moved, kernel, ties)
     elif mode == "threaded":
-        from spillway.operators.twopass import two_pass_parallel
-
-        return two_pass_parallel(df, ties, p_count, runs=2, overlap=frozenset({"read_send", "read_write"}), b=b)
+        ahead = df.mapInArrow(lambda batches: prefetched(batches, BUFFER_SETS), df.schema)
+        ordered = sort_kernel(send(addressed(ahead, p_count, b), p_count), kernel, ties)
     elif mode in ("interleaved", "hybrid"):
         ordered = sort_kernel(send(rows, p_count), kernel, ties)
     else:
@@ -60,18 +68,22 @@ def one_pass_parallel(df: DataFrame, ties: tuple[str, ...], p_count: int, *, b:
         return ordered
     result = global_rank(ordered, counts)
     if mode == "hybrid":
-        roots = fresh(df.sparkSession, "stripes")
-        layout = layout or StripeLayout(1000, ((f"{roots}/slow", 2), (f"{roots}/fast", 3)))
-        write_striped(stored(result, "sorted"), layout)
+        write_striped(result, layout)
         result = read_striped(df.sparkSession, layout)
     return result
 
 
+def placed_on(df: DataFrame, layout: StripeLayout) -> DataFrame:
+    """``df`` striped over the members of ``layout`` by its rows' places in the input, and read from there."""
+    write_striped(df.withColumn("_place", F.monotonically_increasing_id() + 1), layout, "_place")
+    return read_striped(df.sparkSession, layout).drop("_place")
+
+
 def scan_plan(df: DataFrame, io: str) -> DataFrame:
     """The three ways of reading, by analogy: ``buffered_rows`` keeps a copy of what it reads, ``rows`` hands
     rows through Python one batch at a time, ``columnar_stream`` is the vectorised scan as it is."""
     if io == "buffered_rows":
-        return df.persist(StorageLevel.MEMORY_AND_DISK)
+        return held(df, StorageLevel.MEMORY_AND_DISK)
     if io == "rows":
         return df.mapInArrow(lambda batches: batches, df.schema)
     if io == "columnar_stream":

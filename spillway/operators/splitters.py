@@ -23,19 +23,55 @@ def row_key(by: list[str]) -> Column:
     return F.struct(*by)
 
 
+def sample_size(p_count: int, oversample: int | None = None) -> int:
+    return p_count * (oversample or math.ceil(OVERSAMPLE * max(1.0, math.log(max(2, p_count)))))
+
+
+def balanced_destination(df: DataFrame, by: list[str], p_count: int, turns: int = 3) -> tuple[DataFrame, DataFrame]:
+    """``df`` with ``dest``, and the records per destination; the sample is drawn anew at double rate while the fullest exceeds the mean by ``SLACK``.
+
+    One key may be more than its share only if rows agree in all of ``by``.
+    """
+    rate = math.ceil(OVERSAMPLE * max(1.0, math.log(max(2, p_count))))
+    for turn in range(turns):
+        placed = range_destination(df, by, sample_splitters(df, by, p_count, oversample=rate << turn, seed=7 + turn))
+        counts = [(r["dest"], r["n"]) for r in exchange.dest_counts(placed).collect()]  # one row a destination
+        if max((n for _, n in counts), default=0) * p_count <= (1 + SLACK) * sum(n for _, n in counts):
+            break
+    return placed, df.sparkSession.createDataFrame(counts, "dest int, n bigint")
+
+
+def text_order(text: str, tie: str, chars: int = 64) -> list[Column]:
+    """Columns of bounded size that agree with the order by text and tie: the head, whether more follows, and the tie of texts that the head is all of.
+
+    Long texts that share a head go together; equal short texts may be dealt out by their ties.
+    """
+    more = F.coalesce(F.length(text) > chars, F.lit(False))
+    return [F.substring(text, 1, chars).alias("head"), more.alias("more"), F.when(~more, F.col(tie)).alias("tie")]
+
+
 def sample_splitters(df: DataFrame, by: list[str], p_count: int, *, oversample: int | None = None, seed: int = 7) -> DataFrame:
     """P-1 splitters (``splitter`` struct of ``by``) at even steps of a sorted sample of bounded size."""
-    wanted = p_count * (oversample or math.ceil(OVERSAMPLE * max(1.0, math.log(max(2, p_count)))))
+    wanted = sample_size(p_count, oversample)
     keys_ = df.select(*by)
     n = keys_.count()
     drawn = keys_ if n <= wanted else keys_.sample(fraction=min(1.0, 1.3 * wanted / n), seed=seed)
     return even_steps(drawn.withColumn("w", F.lit(1)), by, p_count)
 
 
-def weighted_splitters(df: DataFrame, by: list[str], weight: str, p_count: int, *, fraction: float = 1.0, seed: int = 7) -> DataFrame:
-    """Splitters that deal out equal sums of ``weight`` (bytes, for rows of uneven width)."""
-    drawn = df.select(*by, F.col(weight).alias("w"))
-    return even_steps(drawn.sample(fraction=fraction, seed=seed) if fraction < 1 else drawn, by, p_count)
+def weighted_sample(df: DataFrame, by: list[str], weight: str, wanted: int, seed: int = 7) -> DataFrame:
+    """A sample (``by``, w) of about ``wanted`` rows, at most twice that: a row is drawn by its share of the whole weight and then stands for what it makes up for."""
+    rows = df.select(*by, F.coalesce(F.col(weight), F.lit(0)).cast("double").alias("v")).where("v > 0")
+    total = rows.agg(F.sum("v")).first()[0] or 1.0
+    share = F.least(F.lit(1.0), F.col("v") * wanted / total)
+    return rows.where(F.rand(seed) < share).select(*by, (F.col("v") / share).alias("w"))
+
+
+def weighted_splitters(df: DataFrame, by: list[str], weight: str, p_count: int, *, oversample: int | None = None, seed: int = 7) -> DataFrame:
+    """Splitters that deal out about equal sums of ``weight`` (bytes, for rows of uneven width), from a sample of bounded size."""
+    wanted = sample_size(p_count, oversample)
+    drawn = weighted_sample(df, by, weight, wanted, seed)
+    return even_steps(drawn, by, p_count) if not drawn.isEmpty() else sample_splitters(df, by, p_count, oversample=oversample, seed=seed)
 
 
 def even_steps(drawn: DataFrame, by: list[str], p_count: int) -> DataFrame:

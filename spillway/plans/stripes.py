@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import itertools
+import json
 import time
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
@@ -10,6 +11,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from spillway.sources.striped import MEMBER, StripedSource, listed
+
 
 @dataclass(frozen=True)
 class StripeLayout:
@@ -22,6 +25,14 @@ class StripeLayout:
     def equal(cls, roots: list[str], rows: int) -> StripeLayout:
         return cls(rows, tuple((r, 1) for r in roots))
 
+    @property
+    def roots(self) -> list[str]:
+        return [r for r, _ in self.members]
+
+    def of(self, places: list[int]) -> StripeLayout:
+        """The layout over some of the members: input may stand on the fast ones while output goes to all."""
+        return StripeLayout(self.rows, tuple(self.members[i] for i in places))
+
     @property
     def cycle(self) -> list[int]:
         return [i for i, (_, f) in enumerate(self.members) for _ in range(f)]
@@ -67,14 +78,16 @@ def effective_rates(solo: list[float], groups: list[list[int]], together: list[f
 
 
 def write_striped(ranked: DataFrame, layout: StripeLayout, rank: str = "rank") -> None:
-    """Writes each member's stripes under its root, one job per root; rank orders rows inside."""
-    placed = ranked.withColumn("_member", layout.member(F.col(rank)))
-    for i, (root, _) in enumerate(layout.members):
-        placed.where(F.col("_member") == i).drop("_member").write.mode("overwrite").parquet(root)
+    """Writes all members' stripes in one job; what stood there is replaced when the new manifest is in place."""
+    ranked.sparkSession.dataSource.register(StripedSource)
+    placed = ranked.withColumn(MEMBER, layout.member(F.col(rank)))
+    placed.write.format("striped").option("roots", json.dumps(layout.roots)).mode("append").save()
 
 
 def read_striped(spark: SparkSession, layout: StripeLayout) -> DataFrame:
-    return spark.read.parquet(*(root for root, _ in layout.members))
+    """The rows that the layout's manifest lists, by Spark's own reader."""
+    files = [p for member in listed(layout.roots) for p in member]
+    return spark.read.parquet(*files)
 
 
 def timed_scan(spark: SparkSession, root: str) -> float:
@@ -83,14 +96,30 @@ def timed_scan(spark: SparkSession, root: str) -> float:
     return time.perf_counter() - began
 
 
-def calibrate_roots(spark: SparkSession, roots: list[str], groups: list[list[int]], sizes: list[int]) -> dict:
-    """Measured rates of each root alone and of each group at once, saturation, and the factors that follow."""
-    solo = [n / timed_scan(spark, r) for r, n in zip(roots, sizes, strict=True)]
+def timed_write(rows: DataFrame, root: str) -> float:
+    began = time.perf_counter()
+    rows.write.mode("overwrite").parquet(f"{root}/calibration")
+    return time.perf_counter() - began
+
+
+def calibrate_roots(spark: SparkSession, roots: list[str], groups: list[list[int]], sizes: list[int], mode: str = "read", rows: DataFrame | None = None) -> dict:
+    """Measured rates of each root alone and of each group at once, saturation, and the factors that follow.
+
+    ``read`` scans what stands under the roots, ``write`` puts ``rows`` under
+    each; the two may give different factors, so each direction keeps its own.
+    """
+    if mode not in ("read", "write") or (mode == "write" and rows is None):
+        raise ValueError("mode is read, or write with rows to be written")
+
+    def timed(root: str) -> float:
+        return timed_scan(spark, root) if mode == "read" else timed_write(rows, root)
+
+    solo = [n / timed(r) for r, n in zip(roots, sizes, strict=True)]
     together = []
     for members in groups:
         began = time.perf_counter()
         with ThreadPoolExecutor(len(members)) as pool:
-            list(pool.map(lambda i: timed_scan(spark, roots[i]), members))
+            list(pool.map(lambda i: timed(roots[i]), members))
         together.append(sum(sizes[i] for i in members) / (time.perf_counter() - began))
     rates = effective_rates(solo, groups, together)
     return {"solo": solo, "together": together, "rates": rates, "factors": solve_factors([round(r, 6) for r in rates], target=0.9)}

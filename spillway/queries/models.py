@@ -11,13 +11,14 @@ from spillway.operators import exchange
 from spillway.operators.merge import merge_runs
 from spillway.operators.onepass import addressed, one_pass_parallel
 from spillway.operators.runs import create_runs
-from spillway.operators.twopass import sliced
+from spillway.operators.twopass import two_pass_parallel
 from spillway.plans import budget as b
 from spillway.plans import stripes
+from spillway.queries import workloads
 from spillway.queries.sorting import lineitem
 from spillway.sources import literals
 from spillway.sources.store import fresh
-from spillway.sources.tables import INPUTS, LINEITEM, load
+from spillway.sources.tables import INPUTS, LINEITEM, input_slices, load
 
 QUERIES: dict = {}
 ORACLE: dict[str, str] = {}
@@ -252,7 +253,7 @@ def phase_times(spark, sf_dir):
     timer, rows = m.PhaseTimer(), lineitem(spark, sf_dir)
     megabytes = rows.count() * b.RECORD_BYTES / b.MB
     with timer.phase("create"):
-        listed = create_runs(addressed(sliced(rows, 4), 4), LINEITEM, 4, 4, fresh(spark, "runs"), waves=2)
+        listed = create_runs(addressed(rows, 4), LINEITEM, 4, 4, fresh(spark, "runs"))
     with timer.phase("merge"):
         merge_runs(listed, LINEITEM, 4).write.format("noop").mode("overwrite").save()
     return timer.table(spark, megabytes)
@@ -266,7 +267,8 @@ def one_minute_search(spark, sf_dir):
 
     def seconds_for(k: int) -> float:
         began = time.perf_counter()
-        share = rows.where(F.col("p56") < F.lit((1 << 56) * k // n)) if k < n else rows
+        spare = F.conv(F.substring("key", 15, 6), 16, 10).cast("bigint")  # digits that don't choose the destination
+        share = rows.where(spare < F.lit((1 << 24) * k // n)) if k < n else rows
         one_pass_parallel(share, LINEITEM, 8, ranked=False).write.format("noop").mode("overwrite").save()
         return time.perf_counter() - began
 
@@ -281,11 +283,71 @@ def startup_share(spark, sf_dir):
 
 @query("run_report")
 def run_report(spark, sf_dir):
-    """Balance of destinations after a sort, with the seconds it took."""
-    began = time.perf_counter()
-    ordered = one_pass_parallel(lineitem(spark, sf_dir), LINEITEM, 8, ranked=False)
-    out = exchange.balance_report(ordered)
-    return out.withColumn("planned_s", F.lit(time.perf_counter() - began))
+    """Balance, seconds, CPU, shuffled and spilled bytes and tie rate of a sort that was run to its end."""
+    rows = lineitem(spark, sf_dir)
+    ordered = one_pass_parallel(rows, LINEITEM, 8, ranked=False)
+    seconds, stages = m.measured(spark, lambda: m.put(ordered))
+    found = m.utilisation(seconds, stages, spark.sparkContext.defaultParallelism)
+    ties = m.tie_rate(rows, "key").select((F.col("tied") / F.col("n_rows")).alias("tie_rate"))  # one row
+    balance = exchange.balance_report(addressed(rows, 8)).crossJoin(F.broadcast(ties))
+    return balance.select("*", *(F.lit(v).alias(k) for k, v in found.items()))
+
+
+@query("executor_budget")
+def executor_budget(spark, sf_dir):
+    """Bytes that a core's sort may use in this session, before and after the safety factor, and by a probe that sorts until it spills (to 64 MB here)."""
+    own = b.executor_budget(spark)
+    found, trace = b.estimate_budget(b.spill_probe(spark), lo=16 * b.MB, hi=64 * b.MB, tolerance=16 * b.MB)
+    return spark.createDataFrame([(own, int(b.usable(own)), found, len(trace))], "budget bigint, used bigint, probed bigint, probes int")
+
+
+@query("phase_breakdown")
+def phase_breakdown(spark, sf_dir):
+    """Reading, communicating, sorting and writing of each one-pass variant: seconds of the steps where they are apart, of tasks where they overlap."""
+    return spark.createDataFrame(workloads.phase_rows(spark, lineitem(spark, sf_dir)), "mode string, phase string, seconds double, task_s double, cpu_s double")
+
+
+@query("cpu_by_overlap")
+def cpu_by_overlap(spark, sf_dir):
+    """CPU shares of the two-pass sort under each set of overlaps."""
+    out = []
+    for name, overlap in workloads.OVERLAPS.items():
+        ordered = []
+
+        def run(overlap=overlap, ordered=ordered):
+            ordered.append(two_pass_parallel(input_slices(spark, sf_dir, "lineitem", 3), LINEITEM, 4, runs=3, overlap=frozenset(overlap)))
+            m.put(ordered[0])
+
+        seconds, stages = m.measured(spark, run)
+        found = m.utilisation(seconds, stages, spark.sparkContext.defaultParallelism)
+        out.append((name, found["seconds"], found["cpu_s"], found["of_tasks"], found["of_cores"]))
+    return spark.createDataFrame(out, "overlap string, seconds double, cpu_s double, of_tasks double, of_cores double")
+
+
+@query("memory_knee")
+def memory_knee(spark, sf_dir):
+    """The largest share of the table whose time is still linear, for each scan, from a measured sweep."""
+    out = []
+    for variant in ("buffered_rows", "rows", "columnar_stream"):
+        points = [(n, s) for v, _, n, s in workloads.timed(spark, sf_dir, "interface_sweep", [variant])]
+        out.append((variant, int(m.knee(points)), max(s for _, s in points)))
+    return spark.createDataFrame(out, "variant string, knee_records bigint, seconds double")
+
+
+@query("sweep_times")
+def sweep_times(spark, sf_dir):
+    """Seconds of speed-up and scale-up sorts by the number of destinations."""
+    rows = [(name, *r) for name in ("speedup_sweep", "scaleup_sweep") for r in workloads.timed(spark, sf_dir, name)]
+    return spark.createDataFrame(rows, "experiment string, variant string, size string, records bigint, seconds double")
+
+
+@query("stripe_calibrate_writes")
+def stripe_calibrate_writes(spark, sf_dir):
+    """Factors of one direction, from writes to each root alone and to groups at once."""
+    base = fresh(spark, "calibrate")
+    rows = load(spark, sf_dir, "orders")
+    found = stripes.calibrate_roots(spark, [f"{base}/root{i}" for i in range(4)], [[0, 1], [2, 3]], [rows.count()] * 4, mode="write", rows=rows)
+    return spark.createDataFrame([(i, s, r, f) for i, (s, r, f) in enumerate(zip(found["solo"], found["rates"], found["factors"], strict=True))], "member int, solo double, rate double, factor int")
 
 
 @query("tie_rate", "select sum(n)::bigint as n_rows, sum(case when n > 1 then n else 0 end)::bigint as tied, max(n)::bigint as largest from (select l_orderkey, l_linenumber, count(*) as n from lineitem group by all)")

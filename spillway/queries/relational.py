@@ -12,7 +12,7 @@ from spillway.operators.onepass import addressed
 from spillway.operators.runs import create_runs
 from spillway.queries.sorting import P, keyed_sql, sampled
 from spillway.sources.store import fresh, stored
-from spillway.sources.tables import load, sort_input
+from spillway.sources.tables import INPUTS, LINEITEM, load, sort_input
 
 QUERIES: dict = {}
 ORACLE: dict[str, str] = {}
@@ -377,14 +377,14 @@ def op_udtf(spark, sf_dir):
     return Rotation(F.lit(4))
 
 
-@query("op_key_range", f"select o_orderkey, key from {keyed_sql('orders')} where key >= '40' and key < '48'")
+@query("op_key_range", f"select l_orderkey, l_linenumber, l_partkey, l_suppkey, key from {keyed_sql('lineitem')} where key >= '40' and key < '48'")
 def op_key_range(spark, sf_dir):
     """A key range read from sorted runs: only files whose least and greatest keys meet it are opened."""
-    df = sort_input(spark, sf_dir, "orders").withColumn("run_id", F.lit(0))
-    listed = create_runs(addressed(df, P), ("o_orderkey",), P, 1, fresh(spark, "runs"))
+    df = sort_input(spark, sf_dir, "lineitem")
+    listed = create_runs(addressed(df, P), LINEITEM, P, 1, fresh(spark, "runs"))
     paths = [r["path"] for r in listed.where("max_key >= '40' and min_key < '48'").select("path").collect()]
     rows = spark.read.parquet(*paths) if paths else df
-    return rows.where("key >= '40' and key < '48'").select("o_orderkey", "key")
+    return rows.where("key >= '40' and key < '48'").select(*INPUTS["lineitem"].shown, "key")
 
 
 @query("op_tablesample")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -10,12 +11,11 @@ from pyspark.sql import functions as F
 from spillway.functions import keys
 from spillway.operators import exchange, kernels, merge, runs, splitters, validate
 from spillway.operators.onepass import addressed, one_pass_local, one_pass_parallel, range_builtin, scan_plan
-from spillway.operators.twopass import sliced, two_pass_local, two_pass_parallel
+from spillway.operators.twopass import one_exchange, sliced, two_pass_local, two_pass_parallel
 from spillway.plans.sortplan import SortPlan
 from spillway.plans.stripes import StripeLayout, read_striped, write_striped
-from spillway.sources.store import fresh
-from spillway.sources.striped import StripedSource
-from spillway.sources.tables import INPUTS, LINEITEM, load, sort_input
+from spillway.sources.store import fresh, held
+from spillway.sources.tables import INPUTS, LINEITEM, input_slices, load, sort_input
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -98,6 +98,16 @@ def bucket_hist(spark, sf_dir):
 TABLES = ("lineitem", "orders", "events", "documents", "customer", "part")
 
 
+@query(
+    "bucket_cap",
+    " union all ".join(f"select {cap} as most, least({cap.bit_length() - 1}, greatest(0, ceil(log2(greatest(count(*), 1) * 64.0 * 16 / 524288))))::int as bits from lineitem" for cap in (4, 16, 64)),
+)
+def bucket_cap(spark, sf_dir):
+    """Bucket bits of 64 times the table when the number of buckets is capped by the entries of an address cache."""
+    n = load(spark, sf_dir, "lineitem").count() * 64
+    return spark.createDataFrame([(cap, keys.choose_bucket_bits(n, copies=2, max_buckets=cap)) for cap in (4, 16, 64)], "most int, bits int")
+
+
 @query("bucket_bits", " union all ".join(f"select '{t}' as name, {c} as copies, greatest(0, ceil(log2(greatest(count(*), 1) * 8.0 * {c} / 524288)))::int as bits from {t}" for t in TABLES for c in (1, 2)))
 def bucket_bits(spark, sf_dir):
     rows = [(t, c, keys.choose_bucket_bits(load(spark, sf_dir, t).count(), copies=c)) for t in TABLES for c in (1, 2)]
@@ -188,14 +198,14 @@ def one_pass_local_steps(spark, sf_dir):
     return shown(one_pass_local(lineitem(spark, sf_dir), LINEITEM, overlap="none"))
 
 
-for _io in ("buffered_rows", "rows", "columnar_stream"):
+for _io in ("buffered_rows", "rows"):  # the columnar stream is what one_pass_interleaved reads
 
     def _scanned(spark, sf_dir, io=_io):
         return shown(one_pass_parallel(scan_plan(lineitem(spark, sf_dir), io), LINEITEM, P))
 
-    query({"columnar_stream": "scan_columnar"}.get(_io, f"scan_{_io}"), LINE_RANK)(_scanned)
+    query(f"scan_{_io}", LINE_RANK)(_scanned)
 
-for _mode in ("synchronous", "interleaved", "threaded", "hybrid"):
+for _mode in ("synchronous", "interleaved", "threaded"):
 
     def _passed(spark, sf_dir, mode=_mode):
         return shown(one_pass_parallel(lineitem(spark, sf_dir), LINEITEM, P, mode=mode))
@@ -203,6 +213,13 @@ for _mode in ("synchronous", "interleaved", "threaded", "hybrid"):
     query(f"one_pass_{_mode}", LINE_RANK)(_passed)
 
 
+@query("one_pass_hybrid", LINE_RANK)
+def one_pass_hybrid(spark, sf_dir):
+    """Input on the two fast members of four, output over all."""
+    layout = four_roots(fresh(spark, "stripes"))
+    return shown(one_pass_parallel(lineitem(spark, sf_dir), LINEITEM, P, mode="hybrid", layout=layout, read_members=(2, 3)))
+
+
 @query("one_pass_general_p", LINE_RANK)
 def one_pass_general_p(spark, sf_dir):
     return shown(one_pass_parallel(lineitem(spark, sf_dir), LINEITEM, 6))
@@ -259,9 +276,7 @@ def dest_balance(spark, sf_dir):
 
 
 def sampled(df: DataFrame, by: list[str], out: list[str]) -> DataFrame:
-    placed = splitters.range_destination(df, by, splitters.sample_splitters(df, by, P))
-    ordered = exchange.send(placed, P).sortWithinPartitions(*by)
-    return exchange.global_rank(ordered, exchange.dest_counts(placed)).select(*out, "rank")
+    return one_exchange(df, tuple(by), P).select(*out, "rank")
 
 
 @query("sample_sort_orders", "select o_orderkey, row_number() over (order by o_orderkey)::bigint as rank from orders")
@@ -281,17 +296,25 @@ def sample_sort_docs(spark, sf_dir):
 
 @query("sample_sort_text", "select doc_id, row_number() over (order by text, doc_id)::bigint as rank from documents")
 def sample_sort_text(spark, sf_dir):
-    return sampled(load(spark, sf_dir, "documents").select("doc_id", "text"), ["text", "doc_id"], ["doc_id"])
+    """Splitters have a bounded head of the text; what reaches the driver doesn't grow with the texts."""
+    df = load(spark, sf_dir, "documents").select("doc_id", "text")
+    return text_sorted(df, splitters.sample_splitters(df.select(*splitters.text_order("text", "doc_id")), TEXT_KEY, P))
+
+
+TEXT_KEY = ["head", "more", "tie"]
+
+
+def text_sorted(df: DataFrame, cuts: DataFrame) -> DataFrame:
+    placed = splitters.range_destination(df.select("doc_id", "text", *splitters.text_order("text", "doc_id")), TEXT_KEY, cuts)
+    ordered = exchange.send(placed.drop(*TEXT_KEY), P).sortWithinPartitions("text", "doc_id")
+    return exchange.global_rank(ordered, exchange.dest_counts(placed)).select("doc_id", "rank")
 
 
 @query("sample_sort_bytes", "select doc_id, row_number() over (order by text, doc_id)::bigint as rank from documents")
 def sample_sort_bytes(spark, sf_dir):
-    """Splitters that deal out equal bytes; the sort key of the splitters is the text's first characters and its id."""
-    df = load(spark, sf_dir, "documents").select("doc_id", "text", "n_chars").withColumn("head", F.substring("text", 1, 64))
-    cuts = splitters.weighted_splitters(df, ["head"], "n_chars", P)
-    placed = splitters.range_destination(df, ["head"], cuts)
-    ordered = exchange.send(placed, P).sortWithinPartitions("text", "doc_id")
-    return exchange.global_rank(ordered, exchange.dest_counts(placed)).select("doc_id", "rank")
+    """Splitters that deal out about equal bytes, from a sample drawn by bytes."""
+    df = load(spark, sf_dir, "documents").select("doc_id", "text", "n_chars")
+    return text_sorted(df, splitters.weighted_splitters(df.select(*splitters.text_order("text", "doc_id"), "n_chars"), TEXT_KEY, "n_chars", P))
 
 
 @query(
@@ -305,14 +328,14 @@ def splitter_exact(spark, sf_dir):
 
 @query("splitter_balance")
 def splitter_balance(spark, sf_dir):
+    """Records per destination and against the mean, after as many samples as it takes."""
     df = load(spark, sf_dir, "events").select("user_id", "event_id")
-    placed = splitters.range_destination(df, ["user_id", "event_id"], splitters.sample_splitters(df, ["user_id", "event_id"], P))
-    return exchange.balance_report(placed)
+    return exchange.balance_report(splitters.balanced_destination(df, ["user_id", "event_id"], P)[0])
 
 
 @query("range_builtin", LINE_RANK)
 def range_builtin_query(spark, sf_dir):
-    ordered = range_builtin(lineitem(spark, sf_dir), ["key", *LINEITEM], P).persist()
+    ordered = held(range_builtin(lineitem(spark, sf_dir), ["key", *LINEITEM], P))
     return shown(exchange.global_rank(ordered, exchange.dest_counts(ordered)))
 
 
@@ -323,6 +346,12 @@ def uneven_placement(spark, sf_dir):
     return shown(one_pass_parallel(df, INPUTS["orders"].ties, P), "orders")
 
 
+@query("uneven_placement_kept", ranked_sql("orders"))
+def uneven_placement_kept(spark, sf_dir):
+    """The same without spreading: one task reads and sends all; what follows the exchange is as before."""
+    return shown(one_pass_parallel(sort_input(spark, sf_dir, "orders").coalesce(1), INPUTS["orders"].ties, P), "orders")
+
+
 ORDER_RUNS = f"(select o_orderkey, key, p56, floor(o_orderkey * 12 / (select count(*) from orders))::int as run_id from {keyed_sql('orders')})"
 
 
@@ -331,14 +360,14 @@ def order_runs(spark, sf_dir):
     return df.withColumn("run_id", runs.slice_by_rank(F.col("o_orderkey"), df.count(), 12))
 
 
-def written_runs(spark, df, ties, p_count, n, waves):
-    return runs.create_runs(addressed(df, p_count), ties, p_count, n, fresh(spark, "runs"), waves=waves)
+def written_runs(spark, df, ties, p_count, n):
+    return runs.create_runs(addressed(df, p_count), ties, p_count, n, fresh(spark, "runs"))
 
 
 @query("run_summary", f"select run_id, count(*)::bigint as n, min(key) as min_key, max(key) as max_key from {ORDER_RUNS} group by run_id")
 def run_summary(spark, sf_dir):
     """From the manifest of runs as written."""
-    listed = written_runs(spark, order_runs(spark, sf_dir), ("o_orderkey",), 1, 12, 3)
+    listed = written_runs(spark, order_runs(spark, sf_dir), ("o_orderkey",), 1, 12)
     return listed.groupBy("run_id").agg(F.sum("n").alias("n"), F.min("min_key").alias("min_key"), F.max("max_key").alias("max_key"))
 
 
@@ -352,11 +381,11 @@ def run_first_last(spark, sf_dir):
 
 @query("run_dest_counts", f"select run_id, (p56 >> 53)::int as dest, count(*)::bigint as n from {ORDER_RUNS} group by all")
 def run_dest_counts(spark, sf_dir):
-    return written_runs(spark, order_runs(spark, sf_dir), ("o_orderkey",), P, 12, 2).select("run_id", "dest", "n")
+    return written_runs(spark, order_runs(spark, sf_dir), ("o_orderkey",), P, 12).select("run_id", "dest", "n")
 
 
-def merged(spark, sf_dir, n=5, waves=2, **options):
-    listed = written_runs(spark, sliced(lineitem(spark, sf_dir), n), LINEITEM, 4, n, waves)
+def merged(spark, sf_dir, n=5, **options):
+    listed = written_runs(spark, sliced(lineitem(spark, sf_dir), n), LINEITEM, 4, n)
     return shown(merge.merge_runs(listed, LINEITEM, 4, **options))
 
 
@@ -377,33 +406,33 @@ def merge_resort(spark, sf_dir):
 
 @query("merge_double_buffer", LINE_RANK)
 def merge_double_buffer(spark, sf_dir):
-    return merged(spark, sf_dir, b_m=2, chunk_rows=256)
+    return merged(spark, sf_dir, b_m=2, chunk_bytes=32 << 10)
 
 
 @query("merge_cascade", LINE_RANK)
 def merge_cascade(spark, sf_dir):
-    listed = written_runs(spark, sliced(lineitem(spark, sf_dir), 24), LINEITEM, 4, 24, 1)
-    return shown(merge.merge_cascade(listed, LINEITEM, 4, 6))
+    """24 runs under a memory that holds six chunks: the merge is made in levels."""
+    return merged(spark, sf_dir, n=24, memory=6 * 65_536 + 1, chunk_bytes=65_536)
 
 
-for _r in (1, 2, 4, 8, 12, 17, 24, 32):
+for _r in (1, 2, 4, 5, 8, 12, 17, 24, 32):
 
     def _swept(spark, sf_dir, r=_r):
-        return merged(spark, sf_dir, n=r, waves=1)
+        return merged(spark, sf_dir, n=r)
 
     query(f"run_sweep_{_r}", LINE_RANK)(_swept)
 
 for _c, _m in (("synchronous", "synchronous"), ("pipelined", "pipelined"), ("synchronous", "pipelined"), ("pipelined", "synchronous")):
 
     def _local(spark, sf_dir, c=_c, m=_m):
-        return shown(two_pass_local(lineitem(spark, sf_dir), LINEITEM, runs=4, create=c, merge=m))
+        return shown(two_pass_local(input_slices(spark, sf_dir, "lineitem", 12), LINEITEM, runs=12, create=c, merge=m))
 
     query(f"two_pass_local_{_c[0]}{_m[0]}", LINE_RANK)(_local)
 
 for _name, _set in (("none", ()), ("rs", ("read_send",)), ("rw", ("read_write",)), ("all", ("read_send", "read_write"))):
 
     def _parallel(spark, sf_dir, s=frozenset(_set)):
-        return shown(two_pass_parallel(lineitem(spark, sf_dir), LINEITEM, 4, runs=3, overlap=s))
+        return shown(two_pass_parallel(input_slices(spark, sf_dir, "lineitem", 3), LINEITEM, 4, runs=3, overlap=s))
 
     query(f"two_pass_parallel_{_name}", LINE_RANK)(_parallel)
 
@@ -434,8 +463,7 @@ def stripe_datasource(spark, sf_dir):
     layout = four_roots(fresh(spark, "stripes"))
     rows = shown(one_pass_parallel(sort_input(spark, sf_dir, "orders"), ("o_orderkey",), P), "orders")
     write_striped(rows, layout)
-    spark.dataSource.register(StripedSource)
-    return spark.read.format("striped").schema(rows.schema).option("roots", ",".join(r for r, _ in layout.members)).load()
+    return spark.read.format("striped").schema(rows.schema).option("roots", json.dumps(layout.roots)).load()
 
 
 @query("sort_plan_uniform", LINE_RANK)
@@ -446,26 +474,50 @@ def sort_plan_uniform(spark, sf_dir):
     return shown(plan.run(df))
 
 
+@query("sort_plan_cascade", LINE_RANK)
+def sort_plan_cascade(spark, sf_dir):
+    """A budget that needs many runs and allows few in a merge."""
+    df = lineitem(spark, sf_dir)
+    plan = SortPlan.choose(df, ["key"], list(LINEITEM), budget=max(20_000, df.count() * 100 // 4 // 70), p_count=4, uniform=True, b_m=2, b_c=2)
+    return shown(plan.run(df))
+
+
+@query("sort_plan_typed_two_pass", "select event_id, row_number() over (order by event_type, ts, event_id)::bigint as rank from events")
+def sort_plan_typed_two_pass(spark, sf_dir):
+    """Skewed typed keys that need runs: sampled splitters, runs, a merge by the columns themselves."""
+    df = load(spark, sf_dir, "events").select("event_id", "event_type", "ts")
+    plan = SortPlan.choose(df, ["event_type", "ts"], ["event_id"], budget=df.count() * 100 // 4 // 6, p_count=4)
+    return plan.run(df).select("event_id", "rank")
+
+
+@query("sort_plan_typed_doubles", "select o_orderkey, row_number() over (order by o_totalprice, o_orderkey)::bigint as rank from orders")
+def sort_plan_typed_doubles(spark, sf_dir):
+    """The same for keys whose order only Spark has: runs are merged by its own sort."""
+    df = load(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice")
+    plan = SortPlan.choose(df, ["o_totalprice"], ["o_orderkey"], budget=df.count() * 100 // 4 // 3, p_count=4)
+    return plan.run(df).select("o_orderkey", "rank")
+
+
 @query("sort_plan_typed", "select o_orderkey, row_number() over (order by o_orderdate, o_orderkey)::bigint as rank from orders")
 def sort_plan_typed(spark, sf_dir):
     df = load(spark, sf_dir, "orders").select("o_orderkey", "o_orderdate")
     return SortPlan.choose(df, ["o_orderdate"], ["o_orderkey"], p_count=P).run(df).select("o_orderkey", "rank")
 
 
-def sorted_orders(spark, sf_dir):
-    return one_pass_parallel(sort_input(spark, sf_dir, "orders"), ("o_orderkey",), P)
+def sorted_lines(spark, sf_dir):
+    return one_pass_parallel(lineitem(spark, sf_dir), LINEITEM, P)
 
 
 @query("sorted_check", "select 0::bigint as inside, 0::bigint as across")
 def sorted_check(spark, sf_dir):
-    return validate.order_violations(sorted_orders(spark, sf_dir), ["key", "o_orderkey"])
+    return validate.order_violations(sorted_lines(spark, sf_dir), ["key", *LINEITEM])
 
 
-@query("multiset_check", "select count(*)::bigint as n, true as same from orders")
+@query("multiset_check", "select count(*)::bigint as n, true as same from lineitem")
 def multiset_check(spark, sf_dir):
-    columns = ["o_orderkey", "key"]
-    before = validate.multiset(sort_input(spark, sf_dir, "orders"), columns).withColumnRenamed("fingerprint", "f")
-    after = validate.multiset(sorted_orders(spark, sf_dir), columns)
+    columns = [*LINEITEM, "key"]
+    before = validate.multiset(lineitem(spark, sf_dir), columns).withColumnRenamed("fingerprint", "f")
+    after = validate.multiset(sorted_lines(spark, sf_dir), columns)
     return after.join(before, "n").select("n", (F.col("f") == F.col("fingerprint")).alias("same"))
 
 

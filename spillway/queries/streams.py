@@ -29,8 +29,9 @@ def naive(c: str):
 
 @query("op_stream_runs", "select event_id, row_number() over (order by ts, event_id)::bigint as rank from events")
 def op_stream_runs(spark, sf_dir):
-    """Micro-batches become runs keyed by time (20 digits), then one merge. The top bits of all times are alike, so bits can't deal them out: one destination."""
-    stream = streams.event_stream(spark, sf_dir).select("event_id", "ts")
+    """Three micro-batches become runs keyed by time (20 digits), then one merge. The top bits of all times are alike, so bits can't deal them out: one destination."""
+    events = load(spark, sf_dir, "events").select("event_id", "ts")
+    stream = streams.arriving(spark, [events.where(F.col("event_id") % 3 == i) for i in range(3)])
     micros = keys.from_timestamp("ts")
     keyed = stream.select("event_id", F.lpad(F.lower(F.hex(micros)), 20, "0").alias("key")).withColumn("p56", keys.p56("key"))
     path = fresh(spark, "stream-runs")
@@ -58,11 +59,27 @@ def op_stream_session(spark, sf_dir):
     return streams.to_table(streams.sessions(streams.event_stream(spark, sf_dir), "12 hours"), "session").select("user_id", naive("start"), "n")
 
 
-@query("op_stream_late", "select count(*)::bigint as n from events where event_type = 'click'")
+@query(
+    "op_stream_late",
+    """with e as (select event_id, ts, case when 2 * event_id < n then 0 when 4 * event_id < 3 * n then 3 else 1 end as part from events, (select count(*) as n from events)),
+        mark as (select max(ts) - interval 1 hour as w from e where part < 3)
+        select date_trunc('day', ts) as start, count(*)::bigint as n from e, mark
+        where (part < 3 or date_trunc('day', ts) + interval 1 day > w) and date_trunc('day', ts) + interval 1 day <= w group by 1""",
+)
 def op_stream_late(spark, sf_dir):
-    """With a watermark; a single pass over the table has no row behind it, so every click counts."""
-    stream = streams.event_stream(spark, sf_dir).withWatermark("ts", "1 hour").where("event_type = 'click'")
-    return streams.to_table(stream.groupBy().agg(F.count("*").alias("n")), "late")
+    """The third quarter of the events comes after the fourth, and behind the watermark: days that are closed by then lose its rows.
+
+    A row is late by the watermark of the batch before its own, so a batch of
+    one row stands between. Append mode gives the days that are closed at the end.
+    """
+    events = load(spark, sf_dir, "events").select("event_id", "ts")
+    n = events.count()
+    quarter = F.floor(F.col("event_id") * 4 / n)
+    last = events.where(quarter == 3)
+    parts = [events.where(quarter < 2), last.where(F.col("event_id") != n - 1), last.where(F.col("event_id") == n - 1), events.where(quarter == 2)]
+    stream = streams.arriving(spark, parts).withWatermark("ts", "1 hour")
+    days = stream.groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "n")
+    return streams.to_table(days, "late", "append").select(naive("start"), "n")
 
 
 @query("op_stream_dedup", "select distinct event_id, event_type from events")

@@ -25,6 +25,21 @@ def event_stream(spark: SparkSession, sf_dir: str, name: str = "events", files:
     return stream.withColumn("ts", F.col("ts").cast("timestamp")) if "ts" in schema.names else stream
 
 
+def staged(spark: SparkSession, parts: list[DataFrame]) -> str:
+    """``parts`` as files that a stream meets one after another: a file source takes files in the order in which they came."""
+    path = fresh(spark, "arrivals")
+    for i, p in enumerate(parts):
+        p.coalesce(1).write.mode("append").parquet(path)
+        time.sleep(0.02 if i + 1 < len(parts) else 0)  # files are ordered by the millisecond of their last change
+    return path
+
+
+def arriving(spark: SparkSession, parts: list[DataFrame]) -> DataFrame:
+    """A stream with one micro-batch for each part; ``ts`` has a zone, as watermarks need."""
+    stream = spark.readStream.schema(parts[0].schema).option("maxFilesPerTrigger", 1).parquet(staged(spark, parts))
+    return stream.withColumn("ts", F.col("ts").cast("timestamp")) if "ts" in stream.columns else stream
+
+
 def list_parquet(spark: SparkSession, path: str) -> bool:
     """Whether the table is a folder of files rather than one file."""
     p = spark._jvm.org.apache.hadoop.fs.Path(path)

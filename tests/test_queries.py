@@ -3,9 +3,9 @@
 import pytest
 
 from oracle import check
-from spillway.queries import models, relational, sorting, streams
+from spillway.queries import models, relational, sorting, streams, workloads
 
-MODULES = (sorting, models, relational, streams)
+MODULES = (sorting, models, relational, streams, workloads)
 QUERIES = {k: f for m in MODULES for k, f in m.QUERIES.items()}
 ORACLE = {k: f for m in MODULES for k, f in m.ORACLE.items()}
 

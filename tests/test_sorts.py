@@ -8,13 +8,17 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from spillway.functions import keys
+from spillway.functions import keys, measures
 from spillway.operators import exchange, kernels, merge, runs, splitters, validate
 from spillway.operators.onepass import addressed, one_pass_parallel
-from spillway.operators.twopass import sliced, two_pass_local, two_pass_parallel
+from spillway.operators.twopass import sliced, two_pass_local, two_pass_parallel, two_pass_typed
 from spillway.plans import budget, stripes
+from spillway.plans.sortplan import SortPlan
+from spillway.queries import workloads
+from spillway.sources import store
 from spillway.sources.store import fresh
-from spillway.sources.tables import INPUTS, LINEITEM, sort_input
+from spillway.sources.striped import listed
+from spillway.sources.tables import INPUTS, LINEITEM, input_slices, sort_input
 
 
 def rows_of(spark, values):
@@ -41,7 +45,7 @@ CASES = {
 
 
 @pytest.mark.parametrize("case", sorted(CASES))
-@pytest.mark.parametrize("kernel", ["global", "bucket", "radix", "rowswap"])
+@pytest.mark.parametrize("kernel", ["prefix", "global", "bucket", "radix", "rowswap"])
 def test_kernels_on_edge_cases(spark, case, kernel):
     values = CASES[case]
     got, places = ranks(one_pass_parallel(rows_of(spark, values), ("tie",), 4, kernel=kernel))
@@ -69,8 +73,8 @@ def test_modes_agree(spark, mode):
 def test_merges(spark, n, kernel, case):
     values = CASES[case]
     df = addressed(rows_of(spark, values).withColumn("run_id", F.pmod("tie", F.lit(n)).cast("int")), 2)
-    listed = runs.create_runs(df, ("tie",), 2, n, fresh(spark, "t"), waves=1)
-    got, places = ranks(merge.merge_runs(listed, ("tie",), 2, kernel=kernel, chunk_rows=7))
+    listed = runs.create_runs(df, ("tie",), 2, n, fresh(spark, "t"))
+    got, places = ranks(merge.merge_runs(listed, ("tie",), 2, kernel=kernel, chunk_bytes=300))
     assert got == sorted((k, i) for i, k in enumerate(values)) and places == list(range(1, len(values) + 1))
     assert listed.agg(F.sum("n")).first()[0] == len(values)
 
@@ -78,8 +82,8 @@ def test_merges(spark, n, kernel, case):
 def test_cascade(spark):
     values = CASES["random"]
     df = addressed(rows_of(spark, values).withColumn("run_id", F.pmod("tie", F.lit(23)).cast("int")), 2)
-    listed = runs.create_runs(df, ("tie",), 2, 23, fresh(spark, "t"), waves=1)
-    got, _ = ranks(merge.merge_cascade(listed, ("tie",), 2, 3, chunk_rows=5))
+    listed = runs.create_runs(df, ("tie",), 2, 23, fresh(spark, "t"))
+    got, _ = ranks(merge.merge_cascade(listed, ("tie",), 2, 3, chunk_bytes=200))
     assert got == sorted((k, i) for i, k in enumerate(values))
 
 
@@ -92,6 +96,93 @@ def test_frontier_memory_and_ties():
     assert out == sorted(x for t in tables for x in t)
 
 
+def test_batches_have_bytes(spark):
+    path = fresh(spark, "t")
+    spark.range(20_000).select("id", F.repeat(F.md5(F.col("id").cast("string")), 4).alias("v")).coalesce(1).write.parquet(path)
+    (file,) = [r.path for r in spark.read.format("binaryFile").option("pathGlobFilter", "*.parquet").load(path).select("path").collect()]
+    batches = list(merge.batches_of(file, 64 << 10))
+    assert sum(b.num_rows for b in batches) == 20_000 and len(batches) > 20
+    assert max(b.nbytes for b in batches) < 2 * (64 << 10)
+
+
+def counted(df, seen):
+    """``df``, counting the rows that are read."""
+
+    def count(batches):
+        for b in batches:
+            seen.add(b.num_rows)
+            yield b
+
+    return df.mapInArrow(count, df.schema)
+
+
+@pytest.mark.parametrize("r", [1, 4, 17, 300])
+@pytest.mark.parametrize("overlap", [frozenset(), frozenset({"read_send"})])
+def test_each_record_is_read_once_to_make_runs(spark, sf, r, overlap):
+    df, seen = sort_input(spark, sf, "orders"), spark.sparkContext.accumulator(0)
+    listed = runs.create_runs(addressed(counted(df, seen), 2), ("o_orderkey",), 2, r, fresh(spark, "t"), pipelined=bool(overlap))
+    assert seen.value == df.count() == listed.agg(F.sum("n")).first()[0]
+    per = [x.n for x in listed.groupBy("run_id").agg(F.sum("n").alias("n")).collect()]
+    assert len(per) >= 0.98 * r and max(per) <= 3 * 1_500 / r + 12
+
+
+def test_slices_are_read_once_and_apart(spark, sf):
+    seen = [spark.sparkContext.accumulator(0) for _ in range(4)]
+    slices = input_slices(spark, sf, "orders", 4)
+    assert len(slices) == 4 and sum(s.count() for s in slices) == 1_500
+    listed = runs.create_runs([addressed(counted(s, a), 2) for s, a in zip(slices, seen, strict=True)], ("o_orderkey",), 2, 8, fresh(spark, "t"), at_once=2)
+    assert [a.value for a in seen] == [s.count() for s in slices] and listed.select("run_id").distinct().count() == 8
+    got = merge.merge_runs(listed, ("o_orderkey",), 2).select("o_orderkey", "rank")
+    assert got.exceptAll(one_pass_parallel(sort_input(spark, sf, "orders"), ("o_orderkey",), 2).select("o_orderkey", "rank")).isEmpty()
+
+
+def test_file_groups():
+    assert runs.input_slices([(c, 10) for c in "abcdef"], 3) == [["a", "b"], ["c", "d"], ["e", "f"]]
+    assert runs.input_slices([("a", 1)], 5) == [["a"]] and runs.input_slices([], 3) == []
+    assert sum(runs.input_slices([(c, ord(c)) for c in "abcdefghij"], 4), []) == list("abcdefghij")
+
+
+def test_the_manifest_comes_from_footers(spark):
+    df = addressed(rows_of(spark, RANDOM).withColumn("run_id", F.pmod("tie", F.lit(3)).cast("int")), 2)
+    path = fresh(spark, "t")
+    listed = runs.create_runs(df, ("tie",), 2, 3, path)
+    want = df.groupBy("run_id", "dest").agg(F.count("*").alias("n"), F.min("key").alias("a"), F.max("key").alias("z")).collect()
+    assert sorted((r.run_id, r.dest, r.n, r.min_key, r.max_key) for r in listed.collect()) == sorted(map(tuple, want))
+    assert sorted(listed.collect()) == sorted(runs.manifest(spark, path, 2, 3).collect())
+
+
+def test_merges_in_levels_when_memory_is_short(spark, monkeypatch):
+    taken = []
+    whole = merge.merge_cascade
+    monkeypatch.setattr(merge, "merge_cascade", lambda *a, **k: taken.append(a[3]) or whole(*a, **k))
+    df = addressed(rows_of(spark, RANDOM), 2)
+    listed = runs.create_runs(df, ("tie",), 2, 20, fresh(spark, "t"))
+    for memory, fan_in in ((1_201, [4]), (30_000, [])):
+        taken.clear()
+        got, places = ranks(merge.merge_runs(listed, ("tie",), 2, chunk_bytes=300, memory=memory))
+        assert got == sorted((k, i) for i, k in enumerate(RANDOM)) and places == list(range(1, len(RANDOM) + 1)) and taken == fan_in
+
+
+def test_a_plan_does_what_it_prints(spark, sf, monkeypatch):
+    df = sort_input(spark, sf, "orders")
+    plan = SortPlan.choose(df, ["key"], ["o_orderkey"], budget=600, p_count=2, uniform=True, b_m=2, b_c=2)
+    assert plan.passes == 2 and plan.runs > plan.fan_in and "levels" in plan.explain()
+    taken = []
+    whole = merge.merge_cascade
+    monkeypatch.setattr(merge, "merge_cascade", lambda *a, **k: taken.append(a[3]) or whole(*a, **k))
+    assert plan.run(df).select("o_orderkey", "rank").exceptAll(one_pass_parallel(df, ("o_orderkey",), 2).select("o_orderkey", "rank")).isEmpty()
+    assert taken == [plan.fan_in]
+    assert budget.merge_levels(40, 6) == 3 and budget.merge_levels(6, 6) == 1
+
+
+def test_typed_two_pass_with_nulls_and_ties(spark):
+    rows = [(None if i % 7 == 0 else f"k{i % 5}", float("nan") if i % 11 == 0 else i % 3 / 2, i) for i in range(400)]
+    df = spark.createDataFrame(rows, "k string, d double, i int").repartition(3)
+    for by in (("k", "i"), ("d", "i"), ("k", "d", "i")):
+        got = [r.i for r in two_pass_typed(df, by, 3, runs=5, chunk_bytes=200).orderBy("rank").collect()]
+        assert got == [r.i for r in df.orderBy(*by).collect()]
+
+
 def test_prefetching_hands_errors_on():
     def bad():
         yield pa.record_batch({"key": [1]})
@@ -130,7 +221,7 @@ def test_one_exchange_and_no_single_partition(spark, sf):
 def test_merge_moves_names_only(spark, sf):
     """Below the merge there is one exchange, of file lists; above it nothing moves but the broadcast offsets."""
     df = addressed(sliced(sort_input(spark, sf, "orders"), 2), 2)
-    listed = runs.create_runs(df, ("o_orderkey",), 2, 2, fresh(spark, "t"), waves=1)
+    listed = runs.create_runs(df, ("o_orderkey",), 2, 2, fresh(spark, "t"))
     above, _, below = plan_of(merge.merge_runs(listed, ("o_orderkey",), 2)).partition("MapInArrow")
     assert "Exchange shuffle" not in above and "hashpartitioning" not in above and "files" in below
 
@@ -193,6 +284,33 @@ def test_splitters_of_small_inputs(spark):
         assert sorted(r.id for r in exchange.send(placed, 8).collect()) == list(range(n))
 
 
+def test_samples_are_bounded(spark):
+    df = spark.range(200_000).select("id", F.when(F.col("id") % 1_000 == 0, 10_000).otherwise(1).alias("w"), F.lit(0).alias("none"))
+    wanted = splitters.sample_size(8)
+    drawn = splitters.weighted_sample(df, ["id"], "w", wanted)
+    assert drawn.count() <= 2 * wanted and abs(drawn.agg(F.sum("w")).first()[0] / df.agg(F.sum("w")).first()[0] - 1) < 0.2
+    placed = splitters.range_destination(df, ["id"], splitters.weighted_splitters(df, ["id"], "none", 8))
+    assert exchange.imbalance(placed, 8) <= 1.3
+
+
+def test_unbalanced_samples_are_drawn_again(spark, monkeypatch):
+    df = spark.range(50_000)
+    monkeypatch.setattr(splitters, "OVERSAMPLE", 1)
+    placed, counts = splitters.balanced_destination(df, ["id"], 8, turns=7)
+    assert exchange.imbalance(placed, 8) <= 1.2 and counts.agg(F.sum("n")).first()[0] == 50_000
+
+
+def test_text_order_agrees_with_the_texts(spark):
+    texts = [None, "", "a", "a", "ab", "a" * 10, "a" * 10 + "b", "a" * 10 + "a", "b", "ab" * 9, "é" * 12, "a" * 10]
+    df = spark.createDataFrame(list(enumerate(texts)), "id int, text string")
+    first = [r.id for r in df.orderBy("text", "id").collect()]
+    keyed = df.select("id", F.struct(*splitters.text_order("text", "id", 10)).alias("k"))
+    place = {r.id: i for i, r in enumerate(keyed.orderBy("k").collect())}
+    k = {r.id: r.k for r in keyed.collect()}
+    for x, y in zip(first[:-1], first[1:], strict=True):
+        assert k[x] == k[y] or place[x] < place[y]
+
+
 def test_byte_balance(spark):
     df = spark.range(1_000).select("id", F.when(F.col("id") < 100, 1_000).otherwise(1).alias("w"))
     placed = splitters.range_destination(df, ["id"], splitters.weighted_splitters(df, ["id"], "w", 4))
@@ -254,8 +372,77 @@ def test_stripes(spark, tmp_path):
     assert stripes.solve_factors([5.0, 5.0]) == [1, 1]
     assert abs(stripes.predicted([2, 2, 3, 3], rates) - 20.75) < 1e-9 and abs(stripes.predicted([1] * 4, rates) - 16.6) < 1e-9
     layout = stripes.StripeLayout(10, ((f"{tmp_path}/a", 1), (f"{tmp_path}/b", 2)))
-    stripes.write_striped(spark.range(1, 101).withColumnRenamed("id", "rank"), layout)
-    assert spark.read.parquet(f"{tmp_path}/a").count() == 40 and sorted(r["rank"] for r in stripes.read_striped(spark, layout).collect()) == list(range(1, 101))
+    for _ in range(2):  # the second write takes the first one's place
+        stripes.write_striped(spark.range(1, 101).withColumnRenamed("id", "rank"), layout)
+    assert [spark.read.parquet(*f).count() for f in listed(layout.roots)] == [40, 60] and len(list((tmp_path / "a").glob("*.parquet"))) == len(listed(layout.roots)[0])
+    assert sorted(r["rank"] for r in stripes.read_striped(spark, layout).collect()) == list(range(1, 101))
+
+
+def test_a_failed_striped_write_keeps_what_stood_there(spark, tmp_path):
+    layout = stripes.StripeLayout(10, ((f"{tmp_path}/a", 1), (f"{tmp_path}/b", 1)))
+    stripes.write_striped(spark.range(1, 41).withColumnRenamed("id", "rank"), layout)
+    bad = spark.range(1, 41).withColumn("rank", F.when(F.col("id") == 40, F.raise_error(F.lit("lost")).cast("bigint")).otherwise(F.col("id"))).drop("id")
+    with pytest.raises(Exception, match="lost"):
+        stripes.write_striped(bad, layout)
+    assert stripes.read_striped(spark, layout).count() == 40
+
+
+def test_striped_output_is_written_in_one_job(spark, sf, tmp_path):
+    seen = spark.sparkContext.accumulator(0)
+    df = counted(sort_input(spark, sf, "orders"), seen).withColumn("rank", F.col("o_orderkey") + 1)
+    stripes.write_striped(df, stripes.StripeLayout(10, tuple((f"{tmp_path}/{i}", 1) for i in range(4))))
+    assert seen.value == 1_500
+
+
+def test_calibration_of_writes(spark, tmp_path):
+    found = stripes.calibrate_roots(spark, [f"{tmp_path}/{i}" for i in range(2)], [[0, 1]], [10, 10], mode="write", rows=spark.range(10))
+    assert len(found["factors"]) == 2 and spark.read.parquet(f"{tmp_path}/0/calibration").count() == 10
+    with pytest.raises(ValueError):
+        stripes.calibrate_roots(spark, [], [], [], mode="write")
+
+
+def test_stored_tables_are_cleared(spark):
+    at = store.mark(spark)
+    df = store.stored(spark.range(5), "t")
+    kept = store.held(spark.range(3))
+    assert kept.count() == 3 and kept.is_cached
+    assert store.clear(spark, at) == 2 and not kept.is_cached
+    with pytest.raises(Exception):
+        spark.read.parquet(df.inputFiles()[0]).count()
+
+
+def test_a_cluster_needs_a_shared_folder():
+    class Jsc:
+        def sc(self):
+            return self
+
+        def getCheckpointDir(self):
+            return self
+
+        def isDefined(self):
+            return False
+
+    class Context:
+        _jsc, master = Jsc(), "spark://a:7077"
+
+        def getConf(self):
+            return {}
+
+    with pytest.raises(ValueError, match="spark.checkpoint.dir"):
+        store.root(type("S", (), {"sparkContext": Context()})())
+
+
+def test_stage_figures(spark):
+    seconds, stages = measures.measured(spark, lambda: measures.put(spark.range(1_000).repartition(3)))
+    found = measures.utilisation(seconds, stages, 4)
+    assert found["shuffle_bytes"] > 0 and found["spill_bytes"] == 0 and 0 < found["of_cores"] <= 1.5
+    assert budget.spill_probe(spark)(budget.MB) > 0.85
+
+
+def test_phases_of_each_mode(spark, sf):
+    rows = workloads.phase_rows(spark, sort_input(spark, sf, "lineitem"))
+    assert [(m, p) for m, p, *_ in rows][:4] == [("synchronous", p) for p in ("read", "communicate", "sort", "write")]
+    assert {(m, p) for m, p, *_ in rows[4:]} == {(m, p) for m in ("interleaved", "threaded") for p in ("read_communicate", "sort_write")} and all(r[3] > 0 for r in rows)
 
 
 def test_validation_finds_faults(spark):
