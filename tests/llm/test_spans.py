@@ -1,6 +1,7 @@
 """Personal data and secrets against plain regular expressions."""
 
 import hashlib
+import random
 import re
 
 import pytest
@@ -145,6 +146,34 @@ def test_discovered_identifiers_bring_in_patterns_and_unseen_forms(docs):
     assert not out[40] and not any(out[i] for i in (*range(8), *range(50, 56)))
 
 
+def test_precision_and_recall_of_masked_identifiers(spark, sf):
+    """Identifiers planted in the table's own texts: half in forms that the base patterns match, half masked; and masked ones in no context."""
+    r = random.Random(7)
+    texts = [x.text or "" for x in spark.read.parquet(f"{sf}/documents.parquet").orderBy("doc_id").collect()]
+    forms = {
+        "email": ("write mailbox", lambda i: f"user{i}@mail{i % 7}.org", lambda i: f"user{i}@intranet{i % 5}"),
+        "ip": ("gateway node", lambda i: f"10.{i % 250}.3.{i % 200}", lambda i: f"10.{300 + i}.3.{i % 200}"),
+        "phone": ("service desk", lambda i: f"+1 (743) 555-{1000 + i}", lambda i: f"743 555-{1000 + i}"),
+    }
+    rows, masked = [], set()
+    for i, text in enumerate(texts * 2):
+        words = text.split() or ["x"]
+        kind = sorted(forms)[i % 3]
+        left, known, unseen = forms[kind]
+        if i % 8 == 7:
+            left, value = " ".join(r.choice(words) for _ in range(2)), unseen(i)  # announced by nothing
+        else:
+            value = known(i) if i % 2 else unseen(i)
+        before = f"{text} {r.choice(words)} {left} "
+        if value == unseen(i) and i % 8 != 7:
+            masked.add((i, kind, len(before), len(before) + len(value)))
+        rows.append((i, f"{before}{value} {r.choice(words)}"))
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    found = {(x.doc_id, s["kind"], s["start"], s["end"]) for x in pii.spans(df).select("doc_id", "added").collect() for s in x.added}
+    precision, recall = len(found & masked) / max(1, len(found)), len(found & masked) / len(masked)
+    assert len(masked) > 150 and precision >= 0.95 and recall >= 0.95, (len(found), precision, recall)
+
+
 def test_redaction(spark):
     row = spark.createDataFrame([("write to ann@x.org now",)], "t string").select(pii.redacted(F.col("t"), pii.base_spans(F.col("t"))).alias("r")).first()
     assert row.r == "write to <email> now"
