@@ -11,8 +11,7 @@ trigrams search every text.
 
 from __future__ import annotations
 
-from re import _constants as sre
-from re import _parser as sre_parse
+import re
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -44,9 +43,108 @@ WORD_BITS = 60
 MOST_TRIGRAMS, SALTS = 2, 16
 
 
-def parsed(pattern: str):
-    """The syntax tree; Python's reader lacks \\G but has possessive repeats."""
-    return sre_parse.parse(pattern)
+class Reader:
+    """Reads a regular expression into a tree: lists of ("one", characters or None), ("any of", trees), ("repeat", least, most, tree) and ("empty",).
+
+    Knows literals, escapes, classes, groups, alternatives, repeats of all
+    kinds, anchors and assertions; a class that isn't a few literals is None.
+    """
+
+    FEW = 5
+
+    def __init__(self, pattern: str):
+        self.p, self.at = pattern, 0
+
+    def take(self, n: int = 1) -> str:
+        out = self.p[self.at : self.at + n]
+        if len(out) < n:
+            raise ValueError(f"the expression ends too early: {self.p}")
+        self.at += n
+        return out
+
+    def next_is(self, s: str) -> bool:
+        if self.p.startswith(s, self.at):
+            self.at += len(s)
+            return True
+        return False
+
+    def tree(self) -> list:
+        trees = [[]]
+        while self.at < len(self.p) and self.p[self.at] != ")":
+            if self.next_is("|"):
+                trees.append([])
+            else:
+                trees[-1].append(self.repeated(self.item()))
+        return trees[0] if len(trees) == 1 else [("any of", trees)]
+
+    def whole(self) -> list:
+        out = self.tree()
+        if self.at < len(self.p):
+            raise ValueError(f"a bracket too many: {self.p}")
+        return out
+
+    def item(self) -> tuple:
+        c = self.take()
+        if c == "(":
+            aside = False
+            if self.next_is("?"):
+                aside = any(map(self.next_is, ("=", "!", "<=", "<!")))
+                if not aside and not self.next_is(">"):
+                    while self.p[self.at : self.at + 1] != ")" and self.take() not in ":>":  # flags or a name
+                        pass
+            inner = self.tree()
+            if self.take() != ")":
+                raise ValueError(f"an open bracket: {self.p}")
+            return ("empty",) if aside else ("any of", [inner])
+        if c == "[":
+            return ("one", self.members())
+        if c in "^$":
+            return ("empty",)
+        if c == ".":
+            return ("one", None)
+        return self.escape() if c == "\\" else ("one", {c})
+
+    def escape(self) -> tuple:
+        c = self.take()
+        if c == "x":
+            return ("one", {chr(int(self.take(2), 16))})
+        if c in "bBAzZG":
+            return ("empty",)
+        if c in "pP":
+            self.at = self.p.index("}", self.at) + 1
+        return ("one", {{"n": "\n", "t": "\t", "r": "\r"}.get(c, c)}) if not c.isalnum() or c in "ntr" else ("one", None)
+
+    def members(self) -> set[str] | None:
+        out, wide, first = set(), self.next_is("^"), True
+        while first or self.p[self.at] != "]":
+            first, c = False, self.take()
+            kind = self.escape() if c == "\\" else ("one", {c})
+            if kind[0] == "empty" or kind[1] is None:
+                wide = True
+            elif self.p[self.at] == "-" and self.p[self.at + 1] != "]":
+                self.take()
+                if self.take() == "\\":
+                    self.escape()
+                wide = True
+            else:
+                out |= kind[1]
+        self.take()
+        return None if wide or len(out) > self.FEW else out
+
+    def repeated(self, item: tuple) -> tuple:
+        m = REPEAT.match(self.p, self.at)
+        if not m:
+            return item
+        self.at = m.end()
+        sign = m[0][0]
+        if sign == "{":
+            least, most = int(m["least"]), int(m["most"] or 1 << 30) if m["to"] else int(m["least"])
+        else:
+            least, most = {"*": (0, 1 << 30), "+": (1, 1 << 30), "?": (0, 1)}[sign]
+        return ("repeat", least, most, [item])
+
+
+REPEAT = re.compile(r"(?:[*+?]|\{(?P<least>[0-9]+)(?P<to>,(?P<most>[0-9]*))?\})[?+]?")
 
 
 def spaced(n: int) -> list[int]:
@@ -71,20 +169,16 @@ def trigram_query(pattern: str) -> list[list[frozenset[str]]]:
     def exact(tree) -> set[str] | None:
         """All strings that a subtree matches, if they are few."""
         out = {""}
-        for op, arg in tree:
-            if op is sre.LITERAL:
-                new = {chr(arg).lower()}
-            elif op is sre.IN and len(arg) <= 5 and all(o is sre.LITERAL for o, _ in arg):
-                new = {chr(a).lower() for _, a in arg}
-            elif op is sre.SUBPATTERN:
-                new = exact(arg[-1])
-            elif op is sre.BRANCH:
-                parts = [exact(b) for b in arg[1]]
+        for kind, *arg in tree:
+            if kind == "one":
+                new = {c.lower() for c in arg[0]} if arg[0] is not None else None
+            elif kind == "any of":
+                parts = [exact(b) for b in arg[0]]
                 new = None if None in parts else set().union(*parts)
-            elif op in (sre.MAX_REPEAT, sre.MIN_REPEAT, sre.POSSESSIVE_REPEAT) and arg[1] == 1:
+            elif kind == "repeat" and arg[1] == 1:
                 new = exact(arg[2])
                 new = new if new is None or arg[0] else new | {""}
-            elif op in (sre.AT, sre.ASSERT, sre.ASSERT_NOT):
+            elif kind == "empty":
                 new = {""}
             else:
                 return None
@@ -95,19 +189,19 @@ def trigram_query(pattern: str) -> list[list[frozenset[str]]]:
 
     def walk(tree, now: set[str]) -> set[str]:
         for item in tree:
-            op, arg = item
+            kind, *arg = item
             few = exact([item])
             if few is not None and len(now) * len(few) <= MOST_STRINGS:
                 now = {a + b for a in now for b in few}
-            elif op is sre.SUBPATTERN:
-                now = walk(arg[-1], now)
-            elif op in (sre.MAX_REPEAT, sre.MIN_REPEAT, sre.POSSESSIVE_REPEAT) and arg[0] >= 1:
+            elif kind == "any of" and len(arg[0]) == 1:
+                now = walk(arg[0][0], now)
+            elif kind == "repeat" and arg[0] >= 1:
                 now = flush(walk(arg[2], now))
             else:
                 now = flush(now)
         return now
 
-    flush(walk(parsed(pattern), {""}))
+    flush(walk(Reader(pattern).whole(), {""}))
     return needs
 
 

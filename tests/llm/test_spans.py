@@ -80,6 +80,13 @@ def test_trigram_queries():
     assert secret_scan.trigram_query("[0-9a-f]+") == []
     assert secret_scan.trigram_query("ab?c") == []  # "ac" and "abc": one has no trigram
     assert secret_scan.trigram_query("abc.*def") == [[frozenset({"abc"})], [frozenset({"def"})]]
+    for pattern, words in (("(?:abc){2,3}x", ["abc"]), ("a[bc]d", ["abd acd"]), (r"a\.bcd", ["a.b bcd"]), ("(?<!x)hello(?=y)", ["hel llo"]), ("foo[^a]bar", ["foo", "bar"]), ("(?i:HeL)p", ["hel elp"]), ("x{0,2}abc", ["abc"]), (r"\bwor(?P<n>d)", ["wor ord"]), (r"a\x41bc", ["aab abc"]), ("(?i)abc", ["abc"]), ("[a-z]{3}", [])):
+        found = secret_scan.trigram_query(pattern)
+        flat = [" ".join(sorted(g for a in need for g in a)) for need in found]
+        assert flat == [" ".join(sorted(w.split())) for w in words], (pattern, found)
+    for bad in ("(abc", "abc)", "[ab", "a\\"):
+        with pytest.raises((ValueError, IndexError)):
+            secret_scan.trigram_query(bad)
     for _, pattern, _, _ in secret_scan.BASE_RULES[:2] + secret_scan.ADDED_RULES:
         assert secret_scan.trigram_query(pattern)
 
