@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 
 from spillway.functions import keys
-from spillway.sources.store import fresh
+from spillway.sources.store import root
 
 LINEITEM = ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate")
 
@@ -66,7 +67,7 @@ def input_slices(spark: SparkSession, sf_dir: str, name: str, n: int) -> list[Da
     if len(files) < n:
         at = (spark.sparkContext.applicationId, path, n)
         if at not in _STAGED:
-            _STAGED[at] = fresh(spark, "input")
+            _STAGED[at] = f"{root(spark)}/input-{uuid.uuid4().hex}"  # stays for the session, whatever else is cleared
             load(spark, sf_dir, name).repartition(n).write.parquet(_STAGED[at])
         files = file_sizes(spark, _STAGED[at])
     return [keyed(spark.read.parquet(*group), name) for group in grouped(files, n)]
