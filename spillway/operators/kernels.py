@@ -21,8 +21,13 @@ from pyspark.sql import functions as F
 DIGIT_BITS, PASSES = 11, 2
 
 
-def sort_kernel(df: DataFrame, kernel: str, ties: tuple[str, ...], *, digit: int = DIGIT_BITS, passes: int = PASSES) -> DataFrame:
-    """Each partition of ``df`` (p56, key, bucket, prefix32 and ties) in order of key and ties."""
+def sort_kernel(df: DataFrame, kernel: str, ties: tuple[str, ...], *, digit: int = DIGIT_BITS, passes: int = PASSES, overlap_write: bool = True) -> DataFrame:
+    """Each partition of ``df`` (p56, key, bucket, prefix32 and ties) in order of key and ties.
+
+    With ``overlap_write`` the radix and row-swapping kernels hand on each
+    bucket as soon as it is sorted, so it is written while the next is sorted;
+    without it a partition's buckets are all sorted first.
+    """
     if kernel == "prefix":
         return df.sortWithinPartitions("p56", "key", *ties)
     if kernel == "global":
@@ -30,16 +35,16 @@ def sort_kernel(df: DataFrame, kernel: str, ties: tuple[str, ...], *, digit: int
     if kernel == "bucket":
         return df.sortWithinPartitions("bucket", "prefix32", "key", *ties)
     if kernel == "radix":
-        return df.sortWithinPartitions("bucket").mapInArrow(bucket_stream(lambda t: radix_order(t, ties, digit, passes)), df.schema)
+        return df.sortWithinPartitions("bucket").mapInArrow(bucket_stream(lambda t: radix_order(t, ties, digit, passes), overlap_write), df.schema)
     if kernel == "rowswap":
-        return df.sortWithinPartitions("bucket").mapInArrow(bucket_stream(lambda t: swapped(t, ties)), df.schema)
+        return df.sortWithinPartitions("bucket").mapInArrow(bucket_stream(lambda t: swapped(t, ties), overlap_write), df.schema)
     raise ValueError(f"no such kernel: {kernel}")
 
 
-def bucket_stream(order):
-    """Runs ``order`` on one bucket at a time; an unfinished bucket is carried over to the next batch."""
+def bucket_stream(order, overlap: bool = True):
+    """Runs ``order`` on one bucket at a time; an unfinished bucket is carried over to the next batch. Without ``overlap`` nothing is handed on before all are done."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def streamed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         open_: list[pa.Table] = []
         for batch in batches:
             table = pa.Table.from_batches([batch])
@@ -55,7 +60,10 @@ def bucket_stream(order):
         if open_:
             yield from order(pa.concat_tables(open_)).to_batches()
 
-    return run
+    def at_once(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from list(streamed(batches))
+
+    return streamed if overlap else at_once
 
 
 def counting_pass(digit: np.ndarray, size: int) -> np.ndarray:

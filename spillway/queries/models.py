@@ -307,6 +307,12 @@ def phase_breakdown(spark, sf_dir):
     return spark.createDataFrame(workloads.phase_rows(spark, lineitem(spark, sf_dir)), "mode string, phase string, seconds double, task_s double, cpu_s double")
 
 
+@query("incore_share_measured")
+def incore_share_measured(spark, sf_dir):
+    """The share of a sort from files to files that its kernel takes, on this machine."""
+    return spark.createDataFrame(workloads.incore_rows(spark, lineitem(spark, sf_dir)), "kernel string, seconds double, total_s double, share double")
+
+
 @query("cpu_by_overlap")
 def cpu_by_overlap(spark, sf_dir):
     """CPU shares of the two-pass sort under each set of overlaps."""

@@ -134,6 +134,13 @@ for _kernel in ("global", "bucket", "radix", "rowswap"):
     query(f"sort_{_kernel}", LINE_RANK)(_sorted)
 
 
+@query("sort_radix_apart", LINE_RANK)
+def sort_radix_apart(spark, sf_dir):
+    """The radix kernel without overlap of sorting and writing: a partition's buckets are all sorted before the first is handed on."""
+    rows = addressed(lineitem(spark, sf_dir), P)
+    return shown(exchange.global_rank(kernels.sort_kernel(exchange.send(rows, P), "radix", LINEITEM, overlap_write=False), exchange.dest_counts(rows)))
+
+
 @query("sort_ties_date", f"select {', '.join(LINEITEM)}, row_number() over (order by l_shipdate, {', '.join(LINEITEM)})::bigint as rank from lineitem")
 def sort_ties_date(spark, sf_dir):
     """2,499 or fewer distinct keys: the native radix sort orders by one BIGINT, ties are told apart by all columns."""

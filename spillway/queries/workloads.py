@@ -106,6 +106,21 @@ def timed(spark, sf_dir: str, name: str, only: list[str] | None = None, turns: i
     return out
 
 
+def incore_rows(spark, rows: DataFrame, kernels: tuple[str, ...] = ("global", "bucket", "radix")) -> list[tuple[str, float, float, float]]:
+    """(kernel, seconds in memory, seconds from files to files, share) as measured: what was sent is put down once, and a copy of it without a sort is taken off."""
+    moved = send(addressed(rows, P), P).persist(StorageLevel.DISK_ONLY)
+    moved.count()
+    least = min(m.measured(spark, lambda: m.put(moved))[0] for _ in range(2))
+    out = []
+    for kernel in kernels:
+        sort = lambda: min(m.measured(spark, lambda: m.put(sort_kernel(moved, kernel, LINEITEM)))[0] for _ in range(2))  # noqa: B023, E731
+        inside = max(0.0, sort() - least)
+        total, _ = m.measured(spark, lambda: one_pass_parallel(rows, LINEITEM, P, kernel=kernel, ranked=False).write.parquet(fresh(spark, "incore")))  # noqa: B023
+        out.append((kernel, inside, total, inside / total))
+    moved.unpersist()
+    return out
+
+
 def phase_rows(spark, rows: DataFrame) -> list[tuple[str, str, float, float, float]]:
     """(mode, phase, seconds, seconds of tasks, CPU seconds). The steps of ``synchronous`` follow each other; the other modes overlap
     reading with sending and sorting with writing, which is told from their stages."""
