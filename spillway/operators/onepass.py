@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from spillway.functions import keys
@@ -15,6 +15,7 @@ from spillway.sources.store import fresh, held
 
 #: Batches that the threaded sort reads ahead of what it sends.
 BUFFER_SETS = 2
+VECTORISED = "spark.sql.parquet.enableVectorizedReader"
 
 
 def addressed(df: DataFrame, p_count: int, b: int = 4) -> DataFrame:
@@ -79,14 +80,23 @@ def placed_on(df: DataFrame, layout: StripeLayout) -> DataFrame:
     return read_striped(df.sparkSession, layout).drop("_place")
 
 
+def record_session(spark: SparkSession) -> SparkSession:
+    """A session over the same context whose Parquet scans aren't vectorised; the other settings that plans depend on are taken over."""
+    own = spark.newSession()
+    for key in ("spark.sql.shuffle.partitions", "spark.sql.session.timeZone", "spark.sql.adaptive.enabled", "spark.sql.autoBroadcastJoinThreshold"):
+        own.conf.set(key, spark.conf.get(key))
+    own.conf.set(VECTORISED, "false")
+    return own
+
+
 def scan_plan(df: DataFrame, io: str) -> DataFrame:
-    """The three ways of reading, by analogy: ``buffered_rows`` keeps a copy of what it reads, ``rows`` hands
-    rows through Python one batch at a time, ``columnar_stream`` is the vectorised scan as it is."""
+    """The three ways of reading, by analogy: ``buffered_rows`` keeps a copy of what it reads, ``rows`` is planned by a session
+    that reads Parquet record by record (:func:`record_session`), ``columnar_stream`` is the vectorised scan as it is."""
     if io == "buffered_rows":
         return held(df, StorageLevel.MEMORY_AND_DISK)
-    if io == "rows":
-        return df.mapInArrow(lambda batches: batches, df.schema)
-    if io == "columnar_stream":
+    if io == "rows" and df.sparkSession.conf.get(VECTORISED) != "false":
+        raise ValueError("read the table in a record_session")
+    if io in ("rows", "columnar_stream"):
         return df
     raise ValueError(f"no such scan: {io}")
 

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from spillway.functions import keys
 from spillway.operators import exchange, kernels, merge, runs, splitters, validate
-from spillway.operators.onepass import addressed, one_pass_local, one_pass_parallel, range_builtin, scan_plan
+from spillway.operators.onepass import addressed, one_pass_local, one_pass_parallel, range_builtin, record_session, scan_plan
 from spillway.operators.twopass import one_exchange, sliced, two_pass_local, two_pass_parallel
 from spillway.plans.sortplan import SortPlan
 from spillway.plans.stripes import StripeLayout, read_striped, write_striped
@@ -208,7 +208,8 @@ def one_pass_local_steps(spark, sf_dir):
 for _io in ("buffered_rows", "rows"):  # the columnar stream is what one_pass_interleaved reads
 
     def _scanned(spark, sf_dir, io=_io):
-        return shown(one_pass_parallel(scan_plan(lineitem(spark, sf_dir), io), LINEITEM, P))
+        reader = record_session(spark) if io == "rows" else spark
+        return shown(one_pass_parallel(scan_plan(lineitem(reader, sf_dir), io), LINEITEM, P))
 
     query(f"scan_{_io}", LINE_RANK)(_scanned)
 

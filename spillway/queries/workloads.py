@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from spillway.functions import measures as m
 from spillway.operators.exchange import send
 from spillway.operators.kernels import sort_kernel
-from spillway.operators.onepass import addressed, one_pass_parallel, scan_plan
+from spillway.operators.onepass import addressed, one_pass_parallel, record_session, scan_plan
 from spillway.operators.twopass import two_pass_parallel
 from spillway.plans.stripes import StripeLayout, read_striped, write_striped
 from spillway.queries.sorting import LINEITEM, keyed_sql, lineitem
@@ -53,7 +53,7 @@ def over_disks(spark, sf_dir: str, mode: str, disks: int) -> DataFrame:
 
 #: Experiment -> (variants, sizes with the bound of their part, the sort of a case).
 SWEEPS = {
-    "interface_sweep": (("buffered_rows", "rows", "columnar_stream"), PARTS, lambda s, d, v, z: one_pass_parallel(scan_plan(part(s, d, PARTS[z]), v), LINEITEM, P)),
+    "interface_sweep": (("buffered_rows", "rows", "columnar_stream"), PARTS, lambda s, d, v, z: one_pass_parallel(scan_plan(part(record_session(s) if v == "rows" else s, d, PARTS[z]), v), LINEITEM, P)),
     "kernel_sweep": (("global", "prefix", "bucket", "radix", "rowswap"), PARTS, lambda s, d, v, z: one_pass_parallel(part(s, d, PARTS[z]), LINEITEM, P, kernel=v)),
     "one_node_sweep": (("2_disks", "4_disks"), PARTS, lambda s, d, v, z: striped(s, one_pass_parallel(part(s, d, PARTS[z]), LINEITEM, 1), int(v[0]))),
     "variant_sweep": (MODES, {"2_disks": 4_096, "4_disks": 4_096}, lambda s, d, v, z: over_disks(s, d, v, int(z[0]))),

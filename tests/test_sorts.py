@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from spillway.functions import keys, measures
 from spillway.operators import exchange, kernels, merge, runs, splitters, validate
-from spillway.operators.onepass import addressed, one_pass_parallel
+from spillway.operators.onepass import addressed, one_pass_parallel, record_session, scan_plan
 from spillway.operators.twopass import sliced, two_pass_local, two_pass_parallel, two_pass_typed
 from spillway.plans import budget, stripes
 from spillway.plans.sortplan import SortPlan
@@ -439,6 +439,13 @@ def test_stage_figures(spark):
     assert budget.spill_probe(spark)(budget.MB) > 0.85
 
 
+def test_ways_of_reading(spark, sf):
+    plain, rows = (sort_input(s, sf, "orders") for s in (spark, record_session(spark)))
+    assert "ColumnarToRow" in plan_of(plain) and "ColumnarToRow" not in plan_of(scan_plan(rows, "rows"))
+    with pytest.raises(ValueError):
+        scan_plan(plain, "rows")
+
+
 def test_phases_of_each_mode(spark, sf):
     rows = workloads.phase_rows(spark, sort_input(spark, sf, "lineitem"))
     assert [(m, p) for m, p, *_ in rows][:4] == [("synchronous", p) for p in ("read", "communicate", "sort", "write")]
