@@ -114,9 +114,17 @@ def copy_groups(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text")
 
 
 def range_cuts(ids: DataFrame, column: str, n: int) -> list:
-    """At most ``n - 1`` ascending cut points that deal ``column`` into about equal ranges."""
+    """At most ``n - 1`` ascending cut points that deal ``column`` into about equal ranges; a value with a large share stands several times."""
     cuts = ids.agg(F.percentile_approx(column, [i / n for i in range(1, n)], 10 * n).alias("q")).first()["q"] if n > 1 else None
-    return sorted(set(cuts or []))
+    return sorted(cuts or [])
+
+
+def range_of(key: np.ndarray, null: np.ndarray, h: np.ndarray, cuts: np.ndarray) -> np.ndarray:
+    """Each row's range, ascending by key, then by hash where a key stands at several cuts: its rows are dealt into as many ranges. Nulls: 0."""
+    low = np.searchsorted(cuts, key, "left")
+    times = np.searchsorted(cuts, key, "right") - low
+    part = ((h.astype(np.int64).view(np.uint64) ^ np.uint64(1 << 63)) >> np.uint64(32)) * times.astype(np.uint64) >> np.uint64(32)
+    return np.where(null, 0, np.where(times > 0, low + 2 + part.astype(np.int64), low + 1))
 
 
 def with_neighbour(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", partitions: int | None = None) -> DataFrame:
@@ -135,30 +143,31 @@ def with_neighbour(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text
     spark = docs.sparkSession
     n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
     rows = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
-    ids = rows.select("doc_id")
-    cuts = np.array(range_cuts(ids, "doc_id", n), np.int64)
+    cuts = np.array(range_cuts(rows.select("doc_id"), "doc_id", n), np.int64)
+    hot = len(np.unique(cuts)) < len(cuts)
+    by = F.xxhash64("text") if hot else F.lit(0).cast("bigint")  # only an id with a large share is dealt by its texts' hashes
 
-    def range_of(key: pa.Array) -> np.ndarray:
-        """0 for nulls, else one more than the number of cuts at or below the id."""
-        known = key.fill_null(0).to_numpy(zero_copy_only=False)
-        return np.where(key.is_null().to_numpy(zero_copy_only=False), 0, np.searchsorted(cuts, known, "right") + 1)
+    def ranges(key: pa.Array, h: pa.Array) -> np.ndarray:
+        known, null = key.fill_null(0).to_numpy(zero_copy_only=False), key.is_null().to_numpy(zero_copy_only=False)
+        return range_of(known, null, h.to_numpy(zero_copy_only=False), cuts)
 
     @F.arrow_udf("int")
-    def in_range(key: pa.Array) -> pa.Array:
-        return pa.array(range_of(key), pa.int32())
+    def in_range(key: pa.Array, h: pa.Array) -> pa.Array:
+        return pa.array(ranges(key, h), pa.int32())
 
-    tops = {r["p"]: r["top"] for r in ids.select("doc_id", in_range("doc_id").alias("p")).groupBy("p").agg(F.max("doc_id").alias("top")).collect()}
+    greatest = F.max(F.struct("doc_id", "by")).alias("top")
+    tops = {r["p"]: tuple(r["top"]) for r in rows.select("doc_id", by.alias("by")).select("doc_id", "by", in_range("doc_id", "by").alias("p")).groupBy("p").agg(greatest).collect()}
     filled = sorted(tops)
     after = {p: filled[(k + 1) % len(filled)] for k, p in enumerate(filled)}
 
     @F.arrow_udf("array<struct<p:int,carried:boolean>>")
-    def deal(key: pa.Array) -> pa.Array:
+    def deal(key: pa.Array, h: pa.Array) -> pa.Array:
         out = []
-        for v, p in zip(key.to_pylist(), range_of(key).tolist(), strict=True):
-            out.append([{"p": p, "carried": False}, *([{"p": after[p], "carried": True}] if v == tops[p] else [])])
+        for v, x, p in zip(key.to_pylist(), h.to_pylist(), ranges(key, h).tolist(), strict=True):
+            out.append([{"p": p, "carried": False}, *([{"p": after[p], "carried": True}] if (v, x) == tops[p] else [])])
         return pa.array(out, pa.list_(pa.struct([("p", pa.int32()), ("carried", pa.bool_())])))
 
-    placed = rows.select("doc_id", F.xxhash64("text").alias("h"), packer()(F.col("text"), F.lit(False)).alias("frame"), F.explode(deal("doc_id")).alias("to"))
+    placed = rows.select("doc_id", F.xxhash64("text").alias("h"), packer()(F.col("text"), F.lit(False)).alias("frame"), F.explode(deal("doc_id", by)).alias("to"))
     placed = placed.select("doc_id", "h", "frame", "to.p", "to.carried").repartitionById(len(cuts) + 2, "p")
     placed = placed.sortWithinPartitions("p", F.desc("carried"), F.asc_nulls_first("doc_id"), "h")
 

@@ -142,6 +142,23 @@ def test_fingerprints(docs, spark):
     assert fingerprint.with_neighbour(docs([])).count() == 0
 
 
+def test_a_repeated_id_is_dealt_by_hash(docs, spark):
+    """Two rows in five have one id: they are dealt into several ranges, and every row still meets the row before it."""
+    rows = [(7 if i % 5 < 2 else 1_000 + i if i % 2 else i - 500, f"text {i} {'x' * (i % 9)}") for i in range(400)] + [(None, "n"), (None, "m")]
+    cuts = np.array([1, 7, 7, 7, 9])
+    h = np.array([-(2**63), -1, 0, 2**63 - 1, 5, 5, 5], np.int64)
+    got = fingerprint.range_of(np.array([7, 7, 7, 7, 0, 8, 9]), np.zeros(7, bool), h, cuts)
+    assert got.tolist() == [3, 4, 4, 5, 1, 5, 6]
+    df = docs(rows)
+    ordered = [(r.doc_id, r.text) for r in df.select("doc_id", "text", F.xxhash64("text").alias("x")).orderBy(F.asc_nulls_first("doc_id"), "x").collect()]
+    want = []
+    for k, (i, t) in enumerate(ordered):
+        nxt, n = ordered[k - 1][1], len(t) // 3
+        want.append((i or -1, hashlib.sha256((t[: len(t) - n] + nxt[:n]).encode()).hexdigest()))
+    out = fingerprint.with_neighbour(df, partitions=10)
+    assert sorted((r.doc_id or -1, r.edited_sha256) for r in out.collect()) == sorted(want)
+
+
 def test_canonical_copies(docs):
     rows = [(1, "Ab  c"), (2, " aB\nC "), (3, "ab d"), (4, None), (5, ""), (5, "")]
     out = {r.doc_id: r.fingerprint for r in fingerprint.fingerprints(docs(rows)).collect()}
