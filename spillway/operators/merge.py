@@ -1,10 +1,10 @@
 """Merging sorted runs: one task per destination reads its run files, without moving rows between tasks.
 
-The frontier merge keeps a few batches of each run. The frontier is the least
+The frontier merge keeps two halves of a batch of each run. The frontier is the least
 of the last buffered rows among runs that have more to read; everything up to
-it is emitted in one vectorised step, then the run that set it is refilled. So
+it is emitted in one vectorised step, then all runs are refilled. So
 memory is bounded by runs x batches x bytes in a batch; above a stated memory
-runs are merged in levels. Rows are compared by key and all tie-break columns. Files are opened by URI through pyarrow; for stores it
+runs are merged in levels, as few as it allows and none wider than they need. Rows are compared by key and all tie-break columns. Files are opened by URI through pyarrow; for stores it
 can't open, the ``resort`` kernel merges with Spark's own readers.
 """
 
@@ -13,8 +13,10 @@ from __future__ import annotations
 import heapq
 import queue
 import threading
+from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 import pyarrow.parquet as pq
@@ -24,7 +26,7 @@ from pyspark.sql import functions as F
 
 from spillway.operators.exchange import global_rank, send
 from spillway.operators.runs import manifest as listed
-from spillway.plans.budget import CHUNK_BYTES
+from spillway.plans.budget import CHUNK_BYTES, least_fan_in
 from spillway.sources.store import fresh
 
 #: Rows that the heap emits at once.
@@ -37,7 +39,7 @@ def batches_of(path: str, chunk_bytes: int) -> Iterator[pa.RecordBatch]:
     with where.open_input_file(name) as f:
         file = pq.ParquetFile(f)
         size = sum(file.metadata.row_group(i).total_byte_size for i in range(file.metadata.num_row_groups))
-        yield from file.iter_batches(batch_size=max(1, chunk_bytes * max(1, file.metadata.num_rows) // max(1, size)))
+        yield from file.iter_batches(batch_size=max(1, chunk_bytes * max(1, file.metadata.num_rows) // max(1, size)), use_threads=False)
 
 
 def prefetched(batches: Iterator[pa.RecordBatch], depth: int) -> Iterator[pa.RecordBatch]:
@@ -60,79 +62,140 @@ def prefetched(batches: Iterator[pa.RecordBatch], depth: int) -> Iterator[pa.Rec
 
 
 class Run:
-    """One run's unread batches and the rows of it that are buffered."""
+    """One run's unread batches and the rows of it that are buffered: two batches at most.
+
+    Rows are found by the first order column; the others are looked at only where that one is equal.
+    """
 
     def __init__(self, source: Iterator[pa.RecordBatch], by: list[str]):
         self.source, self.by = source, by
-        self.table, self.more = None, True
-        self.refill()
+        self.batches: list[pa.RecordBatch] = []
+        self.firsts: list[list] = []
+        self.at, self.more, self.last = 0, True, None
 
     def refill(self) -> None:
-        new = next((b for b in self.source if b.num_rows), None)
-        if new is None:
-            self.more = False
-            return
-        table = pa.Table.from_batches([new])
-        self.table = table if self.table is None or not len(self.table) else pa.concat_tables([self.table, table])
-
-    def key(self, i: int) -> tuple:
-        row = (self.table.column(c)[i].as_py() for c in self.by)
-        return tuple((v is not None, v) for v in row)
-
-    def last(self) -> tuple | None:
-        return self.key(len(self.table) - 1) if self.table is not None and len(self.table) else None
+        while self.more and len(self.batches) < 2:
+            new = next((b for b in self.source if b.num_rows), None)
+            if new is None:
+                self.more = False
+            else:
+                self.batches.append(new)
+                self.firsts.append(new.column(self.by[0]).to_pylist())
+                self.last = key_at(new, self.by, new.num_rows - 1)
 
-    def take_to(self, frontier: tuple | None) -> pa.Table | None:
+    def take_to(self, frontier: tuple | None) -> list[pa.RecordBatch]:
         """Removes and returns the buffered rows at or below the frontier (None: all)."""
-        if self.table is None or not len(self.table):
-            return None
-        low, high = 0, len(self.table)
-        if frontier is None:
-            low = high
+        out = []
+        while self.batches:
+            batch, n = self.batches[0], self.batches[0].num_rows
+            to = n if frontier is None else self.rows_to(frontier)
+            if to > self.at:
+                out.append(batch.slice(self.at, to - self.at))
+            self.at = to
+            if to < n:
+                break
+            del self.batches[0], self.firsts[0]
+            self.at = 0
+        return out
+
+    def rows_to(self, frontier: tuple) -> int:
+        """How many rows of the first buffered batch are at or below the frontier."""
+        batch, first = self.batches[0], self.firsts[0]
+        nulls = batch.column(self.by[0]).null_count  # they stand before all others
+        has_value, value = frontier[0]
+        if has_value:
+            low = bisect_left(first, value, max(self.at, nulls))
+            high = bisect_right(first, value, low)
+        else:
+            low, high = min(self.at, nulls), nulls
         while low < high:
             middle = (low + high) // 2
-            if self.key(middle) <= frontier:
+            if key_at(batch, self.by, middle) <= frontier:
                 low = middle + 1
             else:
                 high = middle
-        out, self.table = self.table.slice(0, low), self.table.slice(low)
-        return out if low else None
+        return max(low, self.at)
+
+
+def key_at(batch: pa.RecordBatch, by: list[str], i: int) -> tuple:
+    row = (batch.column(c)[i].as_py() for c in by)
+    return tuple((v is not None, v) for v in row)
+
+
+def ordered(rows: pa.RecordBatch, by: list[str]) -> pa.RecordBatch:
+    """By the first column; by all of them if that one has equal values."""
+    if len(by) > 1:
+        out = rows.take(pc.array_sort_indices(rows.column(by[0]), null_placement="at_start"))
+        first = out.column(by[0])
+        if first.null_count < 2 and not pc.any(pc.equal(first[1:], first[:-1])).as_py():
+            return out
+    return rows.take(pc.sort_indices(rows, sort_keys=[(c, "ascending") for c in by], null_placement="at_start"))
 
 
 def frontier_merge(sources: list[Iterator[pa.RecordBatch]], by: list[str]) -> Iterator[pa.Table]:
-    """Tables in order that hold all rows of the sorted sources."""
+    """Tables in order that hold all rows of the sorted sources. Every run is read ahead to two batches, so a step emits about one of each."""
     runs = [Run(s, by) for s in sources]
-    while True:
-        open_ = [r for r in runs if r.more]
-        frontier = min((r.last() for r in open_), default=None)
-        parts = [t for r in runs if (t := r.take_to(frontier)) is not None]
-        if parts:
-            both = pa.concat_tables(parts)
-            order = pc.sort_indices(both, sort_keys=[(c, "ascending") for c in by], null_placement="at_start")
-            yield both.take(order).combine_chunks()
-        if not open_:
-            return
-        for r in open_:
-            if r.table is None or not len(r.table):
-                r.refill()
+    while runs:
+        for r in runs:
+            r.refill()
+        frontier = min((r.last for r in runs if r.more), default=None)
+        if parts := [b for r in runs for b in r.take_to(frontier)]:
+            yield pa.Table.from_batches([ordered(pa.concat_batches(parts), by)])
+        runs = [r for r in runs if r.more or r.batches]
 
 
-def heap_merge(sources: list[Iterator[pa.RecordBatch]], by: list[str]) -> Iterator[pa.Table]:
-    """The same, one record at a time from a heap of run heads: the plain form, slow in Python."""
+class Head:
+    """A run's batch and the row of it that stands in the heap; heads with equal first columns are told apart by the others."""
 
-    def rows(source: Iterator[pa.RecordBatch], i: int) -> Iterator[tuple]:
-        for b in source:
-            for at, row in enumerate(b.select(by).to_pylist()):
-                yield tuple((row[c] is not None, row[c]) for c in by), i, b.slice(at, 1)
+    def __init__(self, source: Iterator[pa.RecordBatch], by: list[str], number: int):
+        self.source, self.by, self.number = source, by, number
+        self.batch, self.first, self.at, self.begin = None, [], 0, 0
 
-    held: list[pa.RecordBatch] = []
-    for _, _, row in heapq.merge(*(rows(s, i) for i, s in enumerate(sources)), key=lambda r: r[:2]):
-        held.append(row)
-        if len(held) == EMIT_ROWS:
-            yield pa.Table.from_batches(held)
-            held = []
-    if held:
-        yield pa.Table.from_batches(held)
+    def refill(self) -> bool:
+        self.batch = next((b for b in self.source if b.num_rows), None)
+        self.first = self.batch.column(self.by[0]).to_pylist() if self.batch is not None else []
+        self.at = self.begin = 0
+        return self.batch is not None
+
+    def entry(self) -> tuple:
+        v = self.first[self.at]
+        return v is not None, v, self
+
+    def __lt__(self, other: Head) -> bool:
+        mine, others = key_at(self.batch, self.by[1:], self.at), key_at(other.batch, self.by[1:], other.at)
+        return (mine, self.number) < (others, other.number)
+
+    def passed(self) -> pa.RecordBatch:
+        """The rows that have left the heap since the last time."""
+        out, self.begin = self.batch.slice(self.begin, self.at - self.begin), self.at
+        return out
+
+
+def heap_merge(sources: list[Iterator[pa.RecordBatch]], by: list[str]) -> Iterator[pa.Table]:
+    """The same, one record at a time from a heap of run heads. The heap tells the run of each record; the records are gathered when a batch ends."""
+    heads = [Head(s, by, i) for i, s in enumerate(sources)]
+    heap = [h.entry() for h in heads if h.refill()]
+    heapq.heapify(heap)
+    while heap:
+        taken: list[int] = []
+        while True:
+            head = heap[0][2]
+            taken.append(head.number)
+            head.at += 1
+            if head.at == len(head.first):
+                break
+            v = head.first[head.at]
+            heapq.heapreplace(heap, (v is not None, v, head))
+            if len(taken) == EMIT_ROWS:
+                break
+        place = np.empty(len(taken), np.int64)
+        place[np.argsort(taken, kind="stable")] = np.arange(len(taken))  # a run's records stand in a row, in the order they were taken
+        yield pa.Table.from_batches([pa.concat_batches([h.passed() for h in heads if h.batch is not None]).take(pa.array(place))])
+        if head.at == len(head.first):
+            if head.refill():
+                heapq.heapreplace(heap, head.entry())
+            else:
+                heapq.heappop(heap)
 
 
 def merged_rows(manifest: DataFrame, schema, by: list[str], slots: int, slot, *, kernel: str, b_m: int, chunk_bytes: int) -> DataFrame:
@@ -143,9 +206,10 @@ def merged_rows(manifest: DataFrame, schema, by: list[str], slots: int, slot, *,
     def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for files in batch.column("files"):
-                sources = [batches_of(f["path"], chunk_bytes) for f in files.as_py()]
+                halves = 1 if kernel == "heap" else 2  # the frontier holds two
+                sources = [batches_of(f["path"], max(1, chunk_bytes // halves)) for f in files.as_py()]
                 if b_m > 1:
-                    sources = [prefetched(s, b_m - 1) for s in sources]
+                    sources = [prefetched(s, halves * (b_m - 1)) for s in sources]
                 at = 0
                 for table in (heap_merge if kernel == "heap" else frontier_merge)(sources, by):
                     table = table.select(names).append_column("_pos", pa.array(range(at, at + len(table)), pa.int64()))
@@ -166,7 +230,7 @@ def merge_runs(manifest: DataFrame, ties: tuple[str, ...], p_count: int, *, kern
     if memory and kernel != "resort":
         fan_in = max(2, (memory - 1) // (chunk_bytes * b_m))
         if manifest.agg(F.count_distinct("run_id")).first()[0] > fan_in:
-            return merge_cascade(manifest, ties, p_count, fan_in, chunk_bytes=chunk_bytes, by=by)
+            return merge_cascade(manifest, ties, p_count, fan_in, chunk_bytes=chunk_bytes, by=by, memory=memory)
     spark = manifest.sparkSession
     paths = [r["path"] for r in manifest.select("path").collect()]  # one per run and destination, never rows
     schema = spark.read.parquet(paths[0]).schema if paths else None
@@ -185,10 +249,17 @@ def merge_runs(manifest: DataFrame, ties: tuple[str, ...], p_count: int, *, kern
     return rows.join(F.broadcast(table), F.col("dest") == F.col("_dest_of")).withColumn("rank", F.col("_rows_before") + F.col("_pos") + 1).drop("_pos", "_dest_of", "_rows_before")
 
 
-def merge_cascade(manifest: DataFrame, ties: tuple[str, ...], p_count: int, fan_in: int, *, chunk_bytes: int = CHUNK_BYTES, by: tuple[str, ...] | None = None) -> DataFrame:
-    """Merges at most ``fan_in`` runs at a time into longer runs until one merge can take them all."""
+def merge_cascade(manifest: DataFrame, ties: tuple[str, ...], p_count: int, fan_in: int, *, chunk_bytes: int = CHUNK_BYTES, by: tuple[str, ...] | None = None, memory: int | None = None) -> DataFrame:
+    """Merges at most ``fan_in`` runs at a time into longer runs until one merge can take them all.
+
+    All levels merge about as many runs, so that none has but a few wide
+    tasks; what a narrower merge leaves of ``memory`` goes into its batches.
+    """
     spark = manifest.sparkSession
     runs = manifest.agg(F.max("run_id")).first()[0] + 1
+    fan_in = least_fan_in(runs, fan_in)
+    if memory:
+        chunk_bytes = max(chunk_bytes, min(CHUNK_BYTES, (memory - 1) // fan_in))
     while runs > fan_in:
         groups = -(-runs // fan_in)
         path = fresh(spark, "cascade")

@@ -99,7 +99,8 @@ def manifest(spark: SparkSession, path: str, p_count: int, each: int = 1, key: s
             yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], f.type) for i, f in enumerate(schema)], schema=schema)
 
     listed = spark.read.format("binaryFile").option("recursiveFileLookup", "true").option("pathGlobFilter", "*.parquet").load(path).select("path")
-    return listed.repartition(max(1, min(200, spark.sparkContext.defaultParallelism))).mapInArrow(told, MANIFEST)
+    rows = listed.repartition(max(1, min(200, spark.sparkContext.defaultParallelism))).mapInArrow(told, MANIFEST).collect()  # one per file, read once
+    return spark.createDataFrame(rows, MANIFEST)
 
 
 def footer(path: str, p_count: int, each: int, key: str) -> tuple | None:

@@ -472,3 +472,20 @@ def test_exact_splitters_above_a_million_rows(spark):
     df = spark.range(n).select(((F.col("id") * 2_654_435) % n).alias("k"))
     got = {r.part: r.splitter for r in splitters.exact_splitters(df, "k", p).collect()}
     assert got == {i - 1: -(-i * n // p) - 1 for i in range(1, p)}
+
+
+def run_sources(tables, size):
+    schema = pa.schema([("key", pa.string()), ("tie", pa.int64()), ("more", pa.float64())])
+    return [iter([pa.RecordBatch.from_pylist([dict(zip(schema.names, row, strict=True)) for row in t[a : a + size]], schema) for a in range(0, len(t), size)]) for t in tables]
+
+
+@pytest.mark.parametrize("merger", [merge.heap_merge, merge.frontier_merge])
+@pytest.mark.parametrize("size", [1, 3, 50])
+def test_merges_gather_whole_batches(merger, size):
+    """Nulls first, ties in the first column across runs and batches, empty runs; no emitted table is made of single rows."""
+    r = random.Random(3)
+    nulls_first = lambda row: tuple((v is not None, v) for v in row)
+    tables = [sorted(((r.choice([None, "a", "b", f"{r.random()}"]), r.choice([None, r.randrange(4)]), float(i * 1_000 + j)) for j in range(n)), key=nulls_first) for i, n in enumerate((40, 0, 7, 61, 1))]
+    out = list(merger(run_sources(tables, size), ["key", "tie", "more"]))
+    assert [tuple(row.values()) for t in out for row in t.to_pylist()] == sorted((x for t in tables for x in t), key=nulls_first)
+    assert all(t.column(0).num_chunks == 1 for t in out)
