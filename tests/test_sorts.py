@@ -489,3 +489,19 @@ def test_merges_gather_whole_batches(merger, size):
     out = list(merger(run_sources(tables, size), ["key", "tie", "more"]))
     assert [tuple(row.values()) for t in out for row in t.to_pylist()] == sorted((x for t in tables for x in t), key=nulls_first)
     assert all(t.column(0).num_chunks == 1 for t in out)
+
+
+def test_levels_are_even_and_the_manifest_is_read_once(spark, monkeypatch):
+    """20 runs by 15 take two levels, and so do 20 by 5: the first level has four wide tasks to a destination in place of two, and larger batches from the same memory."""
+    assert [budget.least_fan_in(r, f) for r, f in ((20, 15), (4_737, 63), (5, 9), (3, 2), (1, 4))] == [5, 17, 5, 2, 2]
+    df = addressed(rows_of(spark, RANDOM), 2)
+    path = fresh(spark, "t")
+    listed = runs.create_runs(df, ("tie",), 2, 20, path)
+    made, whole = [], merge.merged_rows
+    monkeypatch.setattr(merge, "merged_rows", lambda *a, **k: made.append((a[3], k["chunk_bytes"])) or whole(*a, **k))
+    got, places = ranks(merge.merge_runs(listed, ("tie",), 2, chunk_bytes=300, memory=15 * 300 + 1))
+    assert got == sorted((k, i) for i, k in enumerate(RANDOM)) and places == list(range(1, len(RANDOM) + 1))
+    assert made == [(8, 900), (2, 900)]
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+    assert listed.agg(F.sum("n")).first()[0] == len(RANDOM)
