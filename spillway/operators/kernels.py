@@ -83,6 +83,7 @@ def tie_groups(sorted_bits: np.ndarray) -> list[tuple[int, int]]:
 
 
 def radix_order(table: pa.Table, ties: tuple[str, ...], digit: int, passes: int) -> pa.Table:
+    table = table.combine_chunks()
     prefix = table.column("prefix32").to_numpy()
     bits = prefix >> (32 - digit * passes)
     order = np.arange(len(bits))
@@ -91,10 +92,17 @@ def radix_order(table: pa.Table, ties: tuple[str, ...], digit: int, passes: int)
         moved = np.empty_like(order)
         moved[counting_pass(now, 1 << digit)] = order
         order = moved
-    for a, b in tie_groups(bits[order]):
-        group = table.take(order[a:b])
-        order[a:b] = order[a:b][full_order(group, ties)]
-    return table.take(order)
+    return table.take(pa.array(cleaned_up(table, order, bits[order], ties)))
+
+
+def cleaned_up(table: pa.Table, order: np.ndarray, sorted_bits: np.ndarray, ties: tuple[str, ...]) -> np.ndarray:
+    """``order`` with the rows that agree in the bits sorted by in full order: all groups at once, as keys follow their top bits."""
+    same = sorted_bits[1:] == sorted_bits[:-1]
+    tied = np.flatnonzero(np.concatenate((same, [False])) | np.concatenate(([False], same)))
+    if len(tied):
+        rows = table.select(["key", *ties]).take(pa.array(order[tied]))
+        order[tied] = order[tied][full_order(rows, ties)]
+    return order
 
 
 def full_order(table: pa.Table, ties: tuple[str, ...]) -> np.ndarray:
@@ -102,13 +110,19 @@ def full_order(table: pa.Table, ties: tuple[str, ...]) -> np.ndarray:
     return pc.sort_indices(table, sort_keys=by, null_placement="at_start").to_numpy()
 
 
-def swapped(table: pa.Table, ties: tuple[str, ...]) -> pa.Table:
-    """A merge sort that copies whole rows at every level."""
-    if len(table) <= 64:
-        return table.take(full_order(table, ties))
-    half = len(table) // 2
-    both = pa.concat_tables([swapped(table.slice(0, half), ties), swapped(table.slice(half), ties)])
-    return both.take(full_order(both, ties))
+def swapped(table: pa.Table, ties: tuple[str, ...], width: int = 64) -> pa.Table:
+    """A merge sort that copies whole rows at every level; all pairs of a level are merged in one step."""
+    table = table.combine_chunks()
+    p56, n = table.column("p56").to_numpy(), len(table)
+    while True:
+        blocks = np.full(-(-n // width) * width, np.iinfo(np.int64).max)  # the last block is filled up with what stays behind
+        blocks[:n] = p56
+        within = np.argsort(blocks.reshape(-1, width), axis=1, kind="stable")  # finds the two sorted halves of a block and merges them
+        order = (within + np.arange(0, len(blocks), width)[:, None]).ravel()[:n]
+        table, p56 = table.take(pa.array(order)), p56[order]
+        if width >= n:
+            return table.take(pa.array(cleaned_up(table, np.arange(n), p56, ties)))
+        width *= 2
 
 
 def digit_histogram(df: DataFrame, pass_no: int, *, digit: int = DIGIT_BITS, passes: int = PASSES) -> DataFrame:

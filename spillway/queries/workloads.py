@@ -10,13 +10,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from spillway.functions import measures as m
-from spillway.operators.exchange import send
+from spillway.operators.exchange import global_rank, send
 from spillway.operators.kernels import sort_kernel
 from spillway.operators.onepass import addressed, one_pass_parallel, record_session, scan_plan
 from spillway.operators.twopass import two_pass_parallel
 from spillway.plans.stripes import StripeLayout, read_striped, write_striped
 from spillway.queries.sorting import LINEITEM, keyed_sql, lineitem
-from spillway.sources.store import clear, fresh, mark
+from spillway.sources.store import clear, fresh, held, mark
 from spillway.sources.tables import input_slices
 
 QUERIES: dict = {}
@@ -29,8 +29,11 @@ MODES = ("synchronous", "interleaved", "threaded", "hybrid")
 
 
 def part(spark, sf_dir: str, below: int) -> DataFrame:
-    rows = lineitem(spark, sf_dir)
-    return rows if below >= 4_096 else rows.where(F.conv(F.substring("key", 15, 3), 16, 10).cast("int") < below)
+    return part_of(lineitem(spark, sf_dir), below)
+
+
+def part_of(rows: DataFrame, below: int) -> DataFrame:
+    return rows if below >= 4_096 else rows.where(F.substring("key", 15, 3) < f"{below:03x}")
 
 
 def layout_of(spark, disks: int) -> StripeLayout:
@@ -63,11 +66,30 @@ SWEEPS = {
 }
 
 
+def kernel_cases(spark, sf_dir: str):
+    """The kernels start from the same rows in the same places, so the table is read, sent and counted once for all of a sweep's cases."""
+    moved = held(send(addressed(lineitem(spark, sf_dir), P), P))
+    sizes = SWEEPS["kernel_sweep"][1]
+    some = [z for z in sizes if sizes[z] < 4_096]
+    counted = moved.groupBy("dest").agg(F.count("*").alias("whole"), *(F.count_if(F.substring("key", 15, 3) < f"{sizes[z]:03x}").alias(z) for z in some)).collect()  # one row a destination
+
+    def sort(spark, sf_dir, kernel: str, size: str) -> DataFrame:
+        counts = spark.createDataFrame([(r["dest"], r[size]) for r in counted], "dest int, n bigint")
+        return global_rank(sort_kernel(part_of(moved, sizes[size]), kernel, LINEITEM), counts)
+
+    return sort
+
+
+#: Sweeps whose cases share steps when all of them are run; the bench times each case by itself.
+SHARED = {"kernel_sweep": kernel_cases}
+
+
 def swept(name: str):
-    variants, sizes, sort = SWEEPS[name]
+    variants, sizes, alone = SWEEPS[name]
 
     def run(spark, sf_dir):
         out = None
+        sort = SHARED[name](spark, sf_dir) if name in SHARED else alone
         for v in variants:
             for z in sizes:
                 told = sort(spark, sf_dir, v, z).agg(F.count("*").alias("n"), F.sum(F.col("rank") * (F.col("p56") % 997)).cast("bigint").alias("checksum"))

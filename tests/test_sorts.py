@@ -505,3 +505,27 @@ def test_levels_are_even_and_the_manifest_is_read_once(spark, monkeypatch):
     p = spark._jvm.org.apache.hadoop.fs.Path(path)
     p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
     assert listed.agg(F.sum("n")).first()[0] == len(RANDOM)
+
+
+def test_kernels_clean_up_and_merge_in_few_steps(monkeypatch):
+    """Ties of a bucket are put in order in one call and not group by group; the row swaps of a level are one step, and both give the whole order."""
+    r = random.Random(5)
+    key = [f"{r.choice((0, r.getrandbits(12))) << 68 | r.getrandbits(2):020x}" for _ in range(3_000)]
+    tie = r.sample(range(3_000), 3_000)
+    table = pa.table({"key": key, "p56": [int(k[:14], 16) for k in key], "prefix32": [int(k[:8], 16) for k in key], "tie": [None if t == 7 else t for t in tie]})
+    table = pa.concat_tables([table.slice(a, 700) for a in range(0, 3_000, 700)])
+    want = sorted(zip(key, table.column("tie").to_pylist(), strict=True), key=lambda x: (x[0], x[1] is not None, x[1] or 0))
+    calls, whole = [], kernels.full_order
+    monkeypatch.setattr(kernels, "full_order", lambda *a: calls.append(1) or whole(*a))
+    for kernel in (lambda t: kernels.radix_order(t, ("tie",), 11, 2), lambda t: kernels.swapped(t, ("tie",))):
+        out = kernel(table)
+        assert list(zip(out.column("key").to_pylist(), out.column("tie").to_pylist(), strict=True)) == want
+        assert len(calls) == 1
+        calls.clear()
+
+
+def test_the_kernel_sweep_reads_its_table_once(spark, sf, monkeypatch):
+    read, whole = [], workloads.lineitem
+    monkeypatch.setattr(workloads, "lineitem", lambda *a: read.append(1) or whole(*a))
+    out = workloads.QUERIES["kernel_sweep"](spark, sf).collect()
+    assert len(out) == 15 and len({(r["size"], r["n"], r["checksum"]) for r in out}) == 3 and len(read) == 1
